@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import mixing, token_store, url_filter
+from . import bpe, language, mixing, token_store, toxicity, url_filter
 from .common import table
 
 #: (verdict, rule) of op6.
@@ -29,6 +29,11 @@ def op3_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_store.round_trip(docs, tokenizer_path("word_bpe_49k.json"), end_id=1).select("doc_id", "start", "n_tokens", "ids_crc32")
 
 
+def op4_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Languages of all documents, learned outside the held-out fold."""
+    return language.identify(table(spark, sf_dir, "documents", "doc_id", "text", "lang"))
+
+
 def op6_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Verdicts on all pages; the list holds the pages of LISTED_SITES."""
     pages = table(spark, sf_dir, "pages", "page_id", "url")
@@ -59,6 +64,17 @@ FROM c
 """
 
 
+def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Toxicity of all documents, learned outside the held-out fold."""
+    return toxicity.predict(table(spark, sf_dir, "documents", "doc_id", "text"), table(spark, sf_dir, "labels", "doc_id", "toxic"))
+
+
+def op9_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents encoded and decoded."""
+    coded = bpe.round_trip(table(spark, sf_dir, "documents", "doc_id", "text"), tokenizer_path("byte_bpe_50k.json"))
+    return coded.select("doc_id", "n_tokens", "ids_sha256", "decoded_sha256")
+
+
 def op10_mixture(spark: SparkSession, sf_dir: str) -> DataFrame:
     """How many words the mix takes of each document."""
     docs = table(spark, sf_dir, "documents", "doc_id", "text", "source")
@@ -89,7 +105,10 @@ FROM p
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op3_token_files": op3_token_files,
+        "op4_language": op4_language,
         "op6_url_filter": op6_url_filter,
+        "op7_toxicity": op7_toxicity,
+        "op9_bpe": op9_bpe,
         "op10_mixture": op10_mixture,
     }
 
