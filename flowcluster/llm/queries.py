@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, language, mixing, token_store, toxicity, url_filter
+from . import bpe, language, mixing, near_dedup, token_store, toxicity, url_filter
 from .common import table
 
 #: (verdict, rule) of op6.
@@ -23,6 +23,11 @@ def tokenizer_path(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
+def op2_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Near-duplicate components of all documents, at 85 of 100 shared shingles."""
+    return near_dedup.classes(table(spark, sf_dir, "documents", "doc_id", "text"), percent=85)
+
+
 def op3_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Token files of all documents, written and read back."""
     docs = table(spark, sf_dir, "documents", "doc_id", "text")
@@ -104,6 +109,7 @@ FROM p
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op2_near_duplicates": op2_near_duplicates,
         "op3_token_files": op3_token_files,
         "op4_language": op4_language,
         "op6_url_filter": op6_url_filter,
