@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, language, mixing, near_dedup, token_store, toxicity, url_filter
+from . import bpe, fingerprints, language, mixing, near_dedup, suffix_dedup, token_store, toxicity, url_filter
 from .common import table
 
 #: (verdict, rule) of op6.
@@ -23,6 +23,11 @@ def tokenizer_path(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
+def op1_repeated_passages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Passages of 50 words or more that several documents share."""
+    return suffix_dedup.passages(table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
 def op2_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Near-duplicate components of all documents, at 85 of 100 shared shingles."""
     return near_dedup.classes(table(spark, sf_dir, "documents", "doc_id", "text"), percent=85)
@@ -74,6 +79,11 @@ def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.predict(table(spark, sf_dir, "documents", "doc_id", "text"), table(spark, sf_dir, "labels", "doc_id", "toxic"))
 
 
+def op8_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Fingerprints of all documents, against their edited texts and the next documents."""
+    return fingerprints.against_edits(table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
 def op9_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All documents encoded and decoded."""
     coded = bpe.round_trip(table(spark, sf_dir, "documents", "doc_id", "text"), tokenizer_path("byte_bpe_50k.json"))
@@ -109,11 +119,13 @@ FROM p
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op1_repeated_passages": op1_repeated_passages,
         "op2_near_duplicates": op2_near_duplicates,
         "op3_token_files": op3_token_files,
         "op4_language": op4_language,
         "op6_url_filter": op6_url_filter,
         "op7_toxicity": op7_toxicity,
+        "op8_fingerprints": op8_fingerprints,
         "op9_bpe": op9_bpe,
         "op10_mixture": op10_mixture,
     }
