@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, fingerprints, language, mixing, near_dedup, suffix_dedup, token_store, toxicity, url_filter
+from . import bpe, fingerprints, language, mixing, near_dedup, suffix_dedup, token_store, toxicity, url_filter, vector_index
 from .common import table
 
 #: (verdict, rule) of op6.
@@ -44,6 +44,11 @@ def op4_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return language.identify(table(spark, sf_dir, "documents", "doc_id", "text", "lang"))
 
 
+def op5_nearest_vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The 20 nearest vectors of every vector whose id is divisible by 20."""
+    return vector_index.search(table(spark, sf_dir, "embeddings", "vec_id", "embedding"), F.col("vec_id") % 20 == 0, top=20)
+
+
 def op6_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Verdicts on all pages; the list holds the pages of LISTED_SITES."""
     pages = table(spark, sf_dir, "pages", "page_id", "url")
@@ -123,6 +128,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op2_near_duplicates": op2_near_duplicates,
         "op3_token_files": op3_token_files,
         "op4_language": op4_language,
+        "op5_nearest_vectors": op5_nearest_vectors,
         "op6_url_filter": op6_url_filter,
         "op7_toxicity": op7_toxicity,
         "op8_fingerprints": op8_fingerprints,
