@@ -163,7 +163,8 @@ def fit(docs: DataFrame, labels: DataFrame, learn_rows: Column, per_label: int =
         return learn([], [])
     share = F.element_at(F.create_map(*[F.lit(x) for k, n in counts.items() for x in (k, min(1.0, per_label / n))]), F.col("toxic"))
     drawn = known.where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 20)) / F.lit(float(1 << 20)) < share)
-    got = docs.select("doc_id", "text").join(drawn, "doc_id").toPandas().sort_values(["doc_id", "text"])
+    # the drawn ids are about 2 * per_label rows, so they go to the texts
+    got = docs.select("doc_id", "text").join(F.broadcast(drawn), "doc_id").toPandas().sort_values(["doc_id", "text"])
     return learn([t if isinstance(t, str) else None for t in got["text"]], [int(x) for x in got["toxic"]])
 
 
