@@ -104,7 +104,7 @@ def band_keys(signature: np.ndarray, bands: int = BANDS) -> np.ndarray:
 
 
 def sketches(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, n_shingles, node, bands) of every whole text; node and bands are null for an empty set."""
+    """(doc_id, n_shingles, node, bands, text_hash) of every whole text; node and bands are null for an empty set."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -116,10 +116,10 @@ def sketches(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
                 bands = [next(keys) if len(s) else None for s in sets]
                 nodes = [node_of(s) if len(s) else None for s in sets]
                 cols = [part.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array(nodes, pa.int64()), pa.array(bands, pa.list_(pa.int64()))]
-                yield pa.record_batch(cols, names=["doc_id", "n_shingles", "node", "bands"])
+                yield pa.record_batch([*cols, part.column(2)], names=["doc_id", "n_shingles", "node", "bands", "text_hash"])
 
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    return rows.mapInArrow(run, "doc_id long, n_shingles long, node long, bands array<long>")
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"), F.xxhash64(text_col).alias("text_hash"))
+    return rows.mapInArrow(run, "doc_id long, n_shingles long, node long, bands array<long>, text_hash long")
 
 
 def linked(a_and_b: np.ndarray, a: int | np.ndarray, b: int | np.ndarray, percent: int) -> np.ndarray:
@@ -216,7 +216,10 @@ def components(links: DataFrame) -> DataFrame:
 
 
 def classes(docs: DataFrame, *, percent: int = 85, id_col: str = "doc_id", text_col: str = "text", chunk: int = CHUNK) -> DataFrame:
-    """(doc_id, n_shingles, component_id, kept) for every row of ``docs``."""
+    """(doc_id, n_shingles, component_id, kept, component, text_hash) for every row of ``docs``.
+
+    ``component`` numbers the components also where ids repeat; it is null for an empty set.
+    """
     found = save(sketches(docs, id_col, text_col), "sketches")
     nodes = found.where("node is not null").groupBy("node").agg(F.min("doc_id").alias("first"))
     spread = found.where("node is not null").select(F.explode("bands").alias("bucket"), "node").distinct()
@@ -244,16 +247,36 @@ def classes(docs: DataFrame, *, percent: int = 85, id_col: str = "doc_id", text_
         links = links.unionByName(save(compare(blocks(large, labels, chunk).join(texts, "node"), percent), "links-rest"))
         labels = components(links)
     least = labels.join(nodes, "node").groupBy("component").agg(F.min("first").alias("component_id"))
-    of_node = labels.join(least, "component").select("node", "component_id")
-    every = nodes.join(of_node, "node", "left").select("node", F.coalesce("component_id", "first").alias("component_id"))
+    of_node = labels.join(least, "component").select("node", "component", "component_id")
+    own = F.when(F.col("component").isNull(), F.col("first")).otherwise(F.col("component_id"))
+    every = nodes.join(of_node, "node", "left").select("node", own.alias("component_id"), F.coalesce("component", "node").alias("component"))
     return (
-        found.select("doc_id", "n_shingles", "node")
+        found.select("doc_id", "n_shingles", "node", "text_hash")
         .join(every, "node", "left")
-        .select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
+        .select("doc_id", "n_shingles", F.when(F.col("component").isNull(), F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"), "component", "text_hash")
         .withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
     )
 
 
+def representatives(docs: DataFrame, *, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The rows of ``docs``, all columns, that stand for their components: one row with the least doc_id of each.
+
+    Of rows that share that doc_id and are in one component, that with the least hash of its text stays;
+    of equal rows, one. Texts without words stay.
+    """
+    known = classes(docs, percent=percent, id_col=id_col, text_col=text_col).where("kept")
+    group = F.coalesce("component", "text_hash")
+    once = known.groupBy("doc_id", group.alias("g")).agg(F.min("text_hash").alias("_kept_hash"))
+    rows = known.groupBy("doc_id", group.alias("g"), "text_hash").agg(F.count("*").alias("_kept_rows"))
+    kept = once.alias("a").join(rows.alias("b"), F.col("a.doc_id").eqNullSafe(F.col("b.doc_id")) & (F.col("a.g") == F.col("b.g")) & (F.col("_kept_hash") == F.col("text_hash")))
+    kept = kept.select(F.col("a.doc_id").alias("_kept_id"), "_kept_hash", "_kept_rows")
+    names = [docs[c] for c in docs.columns]
+    stay = docs.join(kept, docs[id_col].cast("long").eqNullSafe(F.col("_kept_id")) & (F.xxhash64(docs[text_col]) == F.col("_kept_hash"))).select(*names, "_kept_rows")
+    stay = save(stay, "kept")
+    single, repeated = (stay.where(c).drop("_kept_rows") for c in ("_kept_rows = 1", "_kept_rows > 1"))
+    return single.unionByName(repeated.dropDuplicates([id_col, text_col]))
+
+
 def blocks(large: DataFrame, labels: DataFrame, chunk: int) -> DataFrame:
     """Groups for large buckets that hold several components: chunks of the members outside the largest, each with every chunk of all."""
     now = save(large.join(labels, "node", "left").select("bucket", "n", "node", F.coalesce("component", "node").alias("component")), "large")

@@ -30,7 +30,7 @@ def op1_repeated_passages(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op2_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Near-duplicate components of all documents, at 85 of 100 shared shingles."""
-    return near_dedup.classes(table(spark, sf_dir, "documents", "doc_id", "text"), percent=85)
+    return near_dedup.classes(table(spark, sf_dir, "documents", "doc_id", "text"), percent=85).select("doc_id", "n_shingles", "component_id", "kept")
 
 
 def op3_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -188,3 +188,16 @@ def predict(docs: DataFrame, labels: DataFrame, held_out_mod: int = 3, held_out_
     held = crc_mod("doc_id", held_out_mod) == held_out_rest
     lexicon = fit(docs, labels, ~held)
     return score(docs, lexicon).select("doc_id", held.alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
+
+
+def without_toxic(docs: DataFrame, lexicon: Lexicon, threshold: float, text_col: str = "text") -> DataFrame:
+    """The rows of ``docs``, all columns, whose text scores below ``threshold``."""
+    shared = docs.sparkSession.sparkContext.broadcast(lexicon)
+    at = docs.columns.index(text_col)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        matcher = shared.value.compile()
+        for batch in batches:
+            yield batch.filter(pa.array([matcher.score(t.as_py()) < threshold for t in batch.column(at)], pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)
