@@ -1,13 +1,74 @@
-"""From raw documents to tokens: the stages, in order, and the run over all of them."""
+"""From raw documents to tokens: five stages, each over all that the one before has kept.
+
+Every stage takes (spark, docs, sf_dir) and returns a DataFrame; all but the last return the columns of
+``docs``. A stage's result is written as Parquet and read again as the next one's input.
+"""
 
 from __future__ import annotations
 
-STAGES: list = []
+from collections.abc import Callable
 
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-def queries() -> dict:
-    return {}
+from flowcluster.llm import bpe, mixing, near_dedup, suffix_dedup, toxicity
+from flowcluster.llm.common import save, table
+from flowcluster.llm.queries import tokenizer_path
+
+#: Score from which a document counts as toxic.
+TOXIC_FROM = 0.7
+
+
+def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Without the documents that the toxicity lexicon, learned from all labels, scores at TOXIC_FROM or more."""
+    lexicon = toxicity.fit(table(spark, sf_dir, "documents", "doc_id", "text"), table(spark, sf_dir, "labels", "doc_id", "toxic"), F.lit(True))
+    return toxicity.without_toxic(docs, lexicon, TOXIC_FROM)
+
+
+def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document, that with the least doc_id, of each group at a similarity of 0.8 or more."""
+    return near_dedup.representatives(docs, percent=80)
+
+
+def cut_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Without passages of 50 words or more that an earlier document holds too."""
+    return suffix_dedup.without_repeats(docs)
+
+
+def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents as often as the mix to the target weights takes them."""
+    return mixing.mix(docs)
+
+
+def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Token ids (little-endian unsigned 32-bit integers), their digest, and the digest of the text decoded from them."""
+    coded = bpe.round_trip(docs, tokenizer_path("byte_bpe_50k.json"), keep=tuple(c for c in ("lang", "source") if c in docs.columns))
+    return coded.drop("decoded")
+
+
+STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] = [
+    ("toxicity", drop_toxic),
+    ("near_duplicates", drop_near_duplicates),
+    ("repeated_passages", cut_repeats),
+    ("mixture", mix_sources),
+    ("bpe", encode),
+]
+
+#: SQL can't express the stages; tests compare them with plain versions.
+ORACLE_SQL = None
+
+
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All stages over the documents of ``sf_dir``."""
+    docs = table(spark, sf_dir, "documents")
+    for name, stage in STAGES[:-1]:
+        docs = save(stage(spark, docs, sf_dir), f"stage-{name}")
+    return STAGES[-1][1](spark, docs, sf_dir)
+
+
+def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
+    return {"pipeline": run}
 
 
-def oracle_sql() -> dict:
+def oracle_sql() -> dict[str, str]:
     return {}
