@@ -13,8 +13,11 @@ separate entries; null ids sort first; an empty table gives empty files and an e
 
 from __future__ import annotations
 
+import json
+import re
 import uuid
 import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -27,7 +30,9 @@ from pyspark.sql import functions as F
 from .common import pieces, save, scratch_root
 
 #: Distinct white-space separated words whose ids a worker keeps; the cache starts anew when full.
-CACHE_WORDS = 400_000
+CACHE_WORDS = 700_000
+# fixed value: the pre-split rule of the word-end vocabulary
+SPLIT_RULE = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 #: Ids after which a block ends (a document is never cut).
 BLOCK_IDS = 1 << 19
 
@@ -62,11 +67,18 @@ def unpack(control: bytes, data: bytes, n: int) -> np.ndarray:
     return out
 
 
+#: Texts of these characters only, which no normal form changes, are split here by the vocabulary's rule.
+_KNOWN = re.compile(r"[\t\n\r -~À-ÖØ-öø-ÿ]*")
+# fixed values: the word-end vocabulary's split rule, with its classes written out for the characters above
+_WORDS = re.compile(r"'(?:s|t|re|ve|m|ll|d)|[a-zß-öø-ÿ]+|[0-9]|[^\sa-z0-9ß-öø-ÿ]+")
+
+
 class WordEncoder:
     """Ids of whole texts by the tokenizers library, each distinct word encoded once while cached.
 
     Only for tokenizers whose pre-split drops white space and never joins across it, which holds for
-    word-end vocabularies; words are split at ASCII white space.
+    word-end vocabularies. Plain texts are split into the words that the library would make, other texts
+    at ASCII white space; a vocabulary with another split rule than the one above is always split there.
     """
 
     def __init__(self, spec: str, room: int = CACHE_WORDS):
@@ -75,20 +87,41 @@ class WordEncoder:
         self.tokenizer, self.room, self.cache = Tokenizer.from_str(spec), room, {}
         self.tokenizer.no_truncation()
         self.tokenizer.no_padding()
+        d = json.loads(spec)
+        # the rule must be the one written out above, behind a lower-casing normalizer
+        steps = (d.get("pre_tokenizer") or {}).get("pretokenizers") or [{}]
+        self.plain = (steps[0].get("pattern") or {}).get("Regex") == SPLIT_RULE and "Lowercase" in str(d.get("normalizer"))
+        self.specials = [t["content"] for t in d.get("added_tokens", [])]
+
+    def split(self, text: str) -> list[str]:
+        if self.plain and _KNOWN.fullmatch(text) and not any(x in text for x in self.specials):
+            return _WORDS.findall(text.lower())
+        return [w.decode() for w in text.encode().split()]
 
     def ids(self, text: str | None) -> np.ndarray:
-        words = text.encode().split() if text else []
+        words = self.split(text) if text else []
         cache = self.cache
-        new = [w for w in set(words) if w not in cache]
+        new = list(set(words).difference(cache))
         if new:
             if len(cache) + len(new) > self.room:
                 cache.clear()
                 new = list(set(words))
             for i in range(0, len(new), 4096):
                 some = new[i : i + 4096]
-                for w, e in zip(some, self.tokenizer.encode_batch_fast([w.decode() for w in some], add_special_tokens=False), strict=True):
-                    cache[w] = np.array(e.ids, "<u4").tobytes()
-        return np.frombuffer(b"".join(map(cache.__getitem__, words)), "<u4")
+                cache.update(zip(some, [array("I", e.ids).tobytes() for e in self.tokenizer.encode_batch_fast(some, add_special_tokens=False)], strict=True))
+        return np.frombuffer(b"".join(map(cache.__getitem__, words)), np.uint32)
+
+
+_encoders: dict[int, WordEncoder] = {}
+
+
+def encoder_of(spec: str) -> WordEncoder:
+    """One encoder for each vocabulary in a worker process, kept over its tasks."""
+    key = zlib.crc32(spec.encode())
+    if key not in _encoders:
+        _encoders.clear()
+        _encoders[key] = WordEncoder(spec)
+    return _encoders[key]
 
 
 def encode(docs: DataFrame, tokenizer_path: str, end_id: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -101,19 +134,18 @@ def encode(docs: DataFrame, tokenizer_path: str, end_id: int, id_col: str = "doc
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        encoder, squeeze, counts = WordEncoder(spec.value), zstandard.ZstdCompressor(level=1), np.zeros(1 << 16, np.int64)
-        end = np.array([end_id], "<u4")
+        encoder, squeeze, counts = encoder_of(spec.value), zstandard.ZstdCompressor(level=1), np.zeros(1 << 16, np.int64)
+        end = np.uint32(end_id)
         for batch in batches:
             for at in range(0, batch.num_rows, 512):
-                part, n, packed = batch.slice(at, 512), [], []
-                for text in part.column(1):
-                    ids = np.concatenate([encoder.ids(text.as_py()), end])
-                    seen = np.bincount(ids)
-                    if len(seen) > len(counts):
-                        counts = np.concatenate([counts, np.zeros(len(seen) - len(counts), np.int64)])
-                    counts[: len(seen)] += seen
-                    n.append(len(ids))
-                    packed.append(squeeze.compress(ids.astype("<u4").view(np.uint8).reshape(-1, 4).T.tobytes()))
+                part = batch.slice(at, 512)
+                every = [np.append(encoder.ids(text.as_py()), end) for text in part.column(1)]
+                n = [len(ids) for ids in every]
+                seen = np.bincount(np.concatenate(every))
+                if len(seen) > len(counts):
+                    counts = np.concatenate([counts, np.zeros(len(seen) - len(counts), np.int64)])
+                counts[: len(seen)] += seen
+                packed = [closed(ids, squeeze) for ids in every]
                 yield pa.record_batch([part.column(0), pa.array(n, pa.int64()), pa.array(packed, pa.binary()), pa.nulls(len(n), pa.binary())], names=["doc_id", "n_tokens", "packed", "freq"])
         used = np.flatnonzero(counts)
         if len(used):
@@ -123,10 +155,17 @@ def encode(docs: DataFrame, tokenizer_path: str, end_id: int, id_col: str = "doc
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, ENCODED)
 
 
-def opened(packed: bytes) -> np.ndarray:
-    """The ids of one document from encode()."""
-    planes = np.frombuffer(zstandard.ZstdDecompressor().decompress(packed), np.uint8).reshape(4, -1)
-    return np.ascontiguousarray(planes.T).view("<u4").ravel()
+def closed(ids: np.ndarray, squeeze: zstandard.ZstdCompressor) -> bytes:
+    """Ids of one document, byte planes apart, compressed; behind a byte that tells their width."""
+    width = 2 if ids.max() < 1 << 16 else 4
+    planes = ids.astype(f"<u{width}").view(np.uint8).reshape(-1, width).T.tobytes()
+    return bytes([width]) + squeeze.compress(planes)
+
+
+def opened(packed: bytes, expand: zstandard.ZstdDecompressor) -> np.ndarray:
+    """The ids of closed()."""
+    planes = np.frombuffer(expand.decompress(packed[1:]), np.uint8).reshape(packed[0], -1)
+    return np.ascontiguousarray(planes.T).view(f"<u{packed[0]}").ravel()
 
 
 def ranking(encoded: DataFrame) -> np.ndarray:
@@ -156,7 +195,7 @@ def write(docs: DataFrame, path: str, tokenizer_path: str, end_id: int, **column
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shard, rank, place, block = TaskContext.get().partitionId(), shared.value, 0, 0
-        ids, names, waiting = [], [], 0
+        ids, names, waiting, expand = [], [], 0, zstandard.ZstdDecompressor()
 
         def flush() -> pa.RecordBatch:
             control, data = pack(np.concatenate(ids))
@@ -168,7 +207,7 @@ def write(docs: DataFrame, path: str, tokenizer_path: str, end_id: int, **column
 
         for batch in batches:
             for name, packed in zip(batch.column(0), batch.column(1), strict=True):
-                ids.append(rank[opened(packed.as_py())])
+                ids.append(rank[opened(packed.as_py(), expand)])
                 names.append(name.as_py())
                 waiting += len(ids[-1])
                 if waiting >= BLOCK_IDS:
