@@ -2,10 +2,295 @@
 
 from __future__ import annotations
 
+import uuid
+from collections.abc import Callable
 
-def queries() -> dict:
-    return {}
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+from pyspark.sql.window import Window as W
 
+from . import sqltext as q
+from .operators import baselines, cost, moves, quality, relops, swap
+from .operators import graph as G
+from .operators import partition as P
+from .plans import bulk, distributed, experiments, sequential
+from .sources import workloads
+from .sources.state import root, save
+from .sources.tables import adjacency, from_adjacency, table
+from .streaming import links as stream
 
-def oracle_sql() -> dict:
-    return {}
+Query = Callable[[SparkSession, str], DataFrame]
+_queries: dict[str, Query] = {}
+_sql: dict[str, str] = {}
+
+
+def add(name: str, run: Query, sql: str | None = None) -> None:
+    _queries[name] = run
+    if sql:
+        _sql[name] = sql
+
+
+def built(name: str) -> Callable[[SparkSession, str], G.FlowGraph]:
+    return lambda spark, d: experiments.graph(spark, d, name)
+
+
+def truth(name: str, spark: SparkSession, d: str) -> DataFrame:
+    """(v, module) of the known groups, named by their least member in blocks and by the nation or region in geo."""
+    t = workloads.truth(name, spark, d)
+    if name == "geo":
+        return t.select("v", F.col("truth").alias("module"))
+    return t.select("v", F.min("v").over(W.partitionBy("truth")).alias("module"))
+
+
+def rounded(df: DataFrame, *columns: str, places: int = 9) -> DataFrame:
+    return df.withColumns({c: F.round(c, places) for c in columns})
+
+
+def with_sql(*ctes: str) -> str:
+    *parts, last = ctes
+    return "WITH " + ",\n".join(parts) + ("\n" if last.startswith("SELECT") else ",\n") + last
+
+
+# graphs and flow
+for _n, _f in workloads.GRAPHS.items():
+    add(f"links_{_n}", _f, q.LINKS[_n])
+add("arcs_trade", lambda s, d: G.arcs_of(G.clean(workloads.trade(s, d))), with_sql(q.graph("trade"), "SELECT src, dst, w FROM arcs"))
+add(
+    "adjacency_trade",
+    lambda s, d: adjacency(G.arcs_of(workloads.trade(s, d))).select("v", F.array_join(F.transform("neighbours", lambda x: x.cast("string")), ",").alias("neighbours")),
+    with_sql(q.graph("trade"), "SELECT src AS v, string_agg(dst::VARCHAR, ',' ORDER BY dst) AS neighbours FROM arcs GROUP BY src"),
+)
+add("links_from_adjacency_geo", lambda s, d: from_adjacency(adjacency(G.arcs_of(workloads.geo(s, d)))).where("src < dst"), with_sql(q.graph("geo"), "SELECT src, dst, 1::BIGINT AS w FROM links"))
+for _n in ("trade", "geo", "blocks", "weblink", "partsupp", "copurchase"):
+    add(f"degrees_{_n}", lambda s, d, n=_n: G.degrees(G.arcs_of(workloads.GRAPHS[n](s, d))), with_sql(q.graph(_n), "SELECT v, deg, strength FROM vertices"))
+add("visit_rates_blocks", lambda s, d: rounded(G.visit_rates(built("blocks")(s, d)), "p", places=12), with_sql(q.graph("blocks"), "SELECT v, round(flow / t, 12) AS p FROM vertices, totals"))
+add("arc_flow_trade", lambda s, d: rounded(G.arc_flow(built("trade")(s, d)), "f", places=12), with_sql(q.graph("trade"), "SELECT src, dst, round(w / t, 12) AS f FROM arcs, totals"))
+add("directed_rates_weblink", lambda s, d: G.directed_rates(workloads.weblink(s, d)))
+
+# objective
+for _n in ("geo", "blocks"):
+    _t = f"assign AS ({q.TRUTH[_n]})"
+    add(f"module_stats_{_n}", lambda s, d, n=_n: G.module_stats(built(n)(s, d), truth(n, s, d)), with_sql(q.graph(_n), _t, q.modules(), "SELECT * FROM modules"))
+    add(
+        f"codelength_expanded_{_n}",
+        lambda s, d, n=_n: rounded(G.expanded(g := built(n)(s, d), G.module_stats(g, truth(n, s, d))), "codelength"),
+        with_sql(q.graph(_n), _t, q.modules(), q.length()),
+    )
+    add(
+        f"codelength_entropy_{_n}",
+        lambda s, d, n=_n: rounded(G.entropy_form(built(n)(s, d), truth(n, s, d)).select("codelength"), "codelength"),
+        with_sql(q.graph(_n), _t, q.modules(), f"SELECT codelength FROM ({q.length()})"),
+    )
+    add(f"contract_{_n}", lambda s, d, n=_n: G.contract(built(n)(s, d), truth(n, s, d)).arcs, with_sql(q.graph(_n), _t, q.contracted()))
+    add(
+        f"modularity_{_n}",
+        lambda s, d, n=_n: rounded(quality.modularity(g := built(n)(s, d), G.module_stats(g, truth(n, s, d))), "modularity"),
+        with_sql(q.graph(_n), _t, q.modules(), "SELECT round(sum((flow - exit) / t - (flow / t) * (flow / t)), 9) AS modularity FROM modules, totals"),
+    )
+    add(
+        f"size_histogram_{_n}",
+        lambda s, d, n=_n: quality.size_histogram(G.module_stats(built(n)(s, d), truth(n, s, d))),
+        with_sql(q.graph(_n), _t, "SELECT members, count(*)::BIGINT AS modules FROM (SELECT count(*)::BIGINT AS members FROM assign GROUP BY module) GROUP BY members"),
+    )
+for _n in ("geo", "blocks", "trade", "copurchase", "coactive"):
+    add(f"codelength_singletons_{_n}", lambda s, d, n=_n: s.createDataFrame([(round(G.singleton_length(built(n)(s, d)), 9),)], "codelength double"), with_sql(q.graph(_n), "assign AS (SELECT v, v AS module FROM vertices)", q.modules(), f"SELECT codelength FROM ({q.length()})"))
+    add(f"codelength_one_module_{_n}", lambda s, d, n=_n: s.createDataFrame([(round(G.one_module_length(built(n)(s, d)), 9),)], "codelength double"), with_sql(q.graph(_n), "SELECT round(e, 9) AS codelength FROM entropy"))
+
+
+def contract_twice(s: SparkSession, d: str) -> DataFrame:
+    """Customers into nations, nations into regions: no arcs are left; the flow of the regions is."""
+    g = G.contract(built("geo")(s, d), truth("geo", s, d))
+    up = workloads.geo(s, d).where(f"src >= {workloads.NATION}").select(F.col("src").alias("v"), F.col("dst").alias("module"))
+    return G.contract(g, up.unionByName(up.select(F.col("module").alias("v"), "module").distinct())).vertices.select("v", "strength", "flow")
+
+
+add(
+    "contract_twice_geo",
+    contract_twice,
+    with_sql(q.graph("geo"), f"up AS (SELECT src AS v, dst AS r FROM links WHERE src >= {q.N})", "near_at AS (SELECT v, v AS n FROM up UNION ALL SELECT src, dst FROM links WHERE src < 2000000000)", "SELECT r AS v, 0::BIGINT AS strength, sum(flow)::BIGINT AS flow FROM (SELECT up.r, flow FROM near_at z JOIN up ON z.n = up.v JOIN vertices ON vertices.v = z.v UNION ALL SELECT vertices.v, flow FROM vertices WHERE vertices.v IN (SELECT r FROM up)) GROUP BY r"),
+)
+
+
+# moves
+def _candidates(s: SparkSession, d: str) -> tuple[G.FlowGraph, DataFrame]:
+    g = built("blocks")(s, d)
+    m = G.module_stats(g, a := G.singletons(g))
+    return g, moves.candidates(g, a, m, int(m.agg(F.sum("exit")).first()[0]))
+
+
+_start = (q.graph("blocks"), "assign0 AS (SELECT v, v AS module FROM vertices)", q.modules("0", "assign0"), q.candidates("0", "assign0"))
+add("delta_candidates_blocks", lambda s, d: rounded(_candidates(s, d)[1].select("v", "module_from", "module_to", "w_old", "w_new", "delta"), "delta"), with_sql(*_start, "SELECT v, module_from, module_to, w_old, w_new, round(delta, 9) AS delta FROM cand0"))
+add("best_moves_blocks", lambda s, d: rounded(moves.best(_candidates(s, d)[1], guard="none"), "delta"), with_sql(*_start, q.best("0", "true"), "SELECT v, module_from, module_to, round(delta, 9) AS delta FROM best0"))
+add("best_moves_guarded_blocks", lambda s, d: rounded(moves.best(_candidates(s, d)[1]), "delta"), with_sql(*_start, q.best("0"), "SELECT v, module_from, module_to, round(delta, 9) AS delta FROM best0"))
+add("best_moves_boundary_blocks", lambda s, d: rounded(moves.best(_candidates(s, d)[1], guard="boundary_min"), "delta"), with_sql(*_start, q.best("0", "module_to < module_from"), "SELECT v, module_from, module_to, round(delta, 9) AS delta FROM best0"))
+
+
+def _swept(s: SparkSession, d: str, n: int, hubs: bool = False) -> DataFrame:
+    g = built("blocks")(s, d)
+    a = G.singletons(g)
+    for _ in range(n):
+        a = save(bulk.sweep(g, a, hubs=P.hubs(g, 15).select("v") if hubs else None), "swept")
+    return a
+
+
+for _k in (1, 2, 3):
+    add(f"bulk_sweep_{_k}_blocks", lambda s, d, k=_k: _swept(s, d, k), with_sql(q.graph("blocks"), q.swept(_k), f"SELECT v, module FROM assign{_k}"))
+add("bulk_sweep_hub_join_blocks", lambda s, d: _swept(s, d, 1, hubs=True), with_sql(q.graph("blocks"), q.swept(1), "SELECT v, module FROM assign1"))
+
+# partitions
+for _n in ("geo", "trade", "weblink", "partsupp"):
+    for _p in (8, 64):
+        _one, _del = q.parted("one_d", _p), q.parted("delegate", _p)
+        add(f"one_d_load_{_n}_p{_p}", lambda s, d, n=_n, p=_p: cost.workload(P.one_d(built(n)(s, d), p)), with_sql(q.graph(_n), _one, q.per_part(_p, "SELECT part FROM parted", "arcs")))
+        add(f"delegate_load_{_n}_p{_p}", lambda s, d, n=_n, p=_p: cost.workload(P.delegate(built(n)(s, d), p, rebalance=False)), with_sql(q.graph(_n), _del, q.per_part(_p, "SELECT part FROM parted", "arcs")))
+        add(f"rebalanced_load_{_n}_p{_p}", lambda s, d, n=_n, p=_p: cost.workload(P.delegate(built(n)(s, d), p)), with_sql(q.graph(_n), _del, q.rebalanced(_p)))
+        add(f"ghosts_1d_{_n}_p{_p}", lambda s, d, n=_n, p=_p: cost.ghosts(P.one_d(built(n)(s, d), p)), with_sql(q.graph(_n), _one, q.per_part(_p, q.ghosts(_p), "ghosts")))
+        add(f"ghosts_delegate_{_n}_p{_p}", lambda s, d, n=_n, p=_p: cost.ghosts(P.delegate(built(n)(s, d), p, rebalance=False)), with_sql(q.graph(_n), _del, q.per_part(_p, q.ghosts(_p), "ghosts")))
+    add(f"hubs_{_n}_p64", lambda s, d, n=_n: P.hubs(built(n)(s, d), 64), with_sql(q.graph(_n), "SELECT v, deg FROM vertices WHERE deg >= 64"))
+add("hub_share_trade", lambda s, d: rounded(cost.hub_share(g := built("trade")(s, d), P.hubs(g, 64)), "arc_share"), with_sql(q.graph("trade"), "SELECT count(*) FILTER (deg >= 64)::BIGINT AS hubs, (sum(deg) FILTER (deg >= 64))::BIGINT AS hub_arcs, round((sum(deg) FILTER (deg >= 64))::DOUBLE / sum(deg), 9) AS arc_share FROM vertices"))
+add("edge_split_trade", lambda s, d: P.split(g := built("trade")(s, d), P.hubs(g, 64))[0].select("src", "dst", "w"), with_sql(q.graph("trade"), q.parted("delegate", 64), "SELECT src, dst, w FROM parted WHERE src_hub"))
+add("routes_geo_p64", lambda s, d: P.routes(P.delegate(built("geo")(s, d), 64, rebalance=False)), with_sql(q.graph("geo"), q.parted("delegate", 64), "assign AS (SELECT v, v AS module FROM vertices)", q.stats(64), "SELECT * FROM routes"))
+
+
+# exchange
+def _exchange(s: SparkSession, d: str) -> tuple[DataFrame, DataFrame, DataFrame, G.FlowGraph]:
+    g = built("blocks")(s, d)
+    parted, a = P.one_d(g, 8), truth("blocks", s, d)
+    return swap.local_stats(g, parted, a), P.routes(parted), a, g
+
+
+_ex = (q.graph("blocks"), f"assign AS ({q.TRUTH['blocks']})", q.parted("one_d", 8), q.stats(8), q.MESSAGES)
+add("local_stats_blocks", lambda s, d: _exchange(s, d)[0], with_sql(*_ex[:4], "SELECT * FROM stats"))
+add("module_info_naive", lambda s, d: swap.messages(*_exchange(s, d)[:3]).drop("is_sent"), with_sql(*_ex, "SELECT from_part, to_part, v, module, flow, exit, members FROM msgs"))
+add("module_info_dedup", lambda s, d: swap.first_messages(*_exchange(s, d)[:3]), with_sql(*_ex, "SELECT from_part, to_part, module, flow, exit, members, is_sent FROM msgs WHERE NOT is_sent"))
+add("module_info_dup_counts", lambda s, d: swap.messages(*_exchange(s, d)[:3]).where("is_sent").groupBy("from_part", "to_part", "module").agg(F.count("*").alias("repeats")), with_sql(*_ex, "SELECT from_part, to_part, module, count(*)::BIGINT AS repeats FROM msgs WHERE is_sent GROUP BY 1, 2, 3"))
+add("message_volume", lambda s, d: cost.messages(swap.messages(*_exchange(s, d)[:3])), with_sql(*_ex, "SELECT from_part, to_part, count(*)::BIGINT AS records, count(*) FILTER (NOT is_sent)::BIGINT AS unsent, (33 * count(*))::BIGINT AS bytes, (33 * count(*) FILTER (NOT is_sent))::BIGINT AS unsent_bytes FROM msgs GROUP BY 1, 2"))
+for _m, _where in (("dedup", "WHERE NOT is_sent"), ("repeated", "")):
+    add(
+        f"views_{_m}",
+        lambda s, d, m=_m: swap.views((x := _exchange(s, d))[0], swap.messages(*x[:3]), dedupe=m == "dedup"),
+        with_sql(*_ex, f"SELECT part, module, sum(flow)::BIGINT AS flow, sum(exit)::BIGINT AS exit, sum(members)::BIGINT AS members FROM (SELECT part, module, flow, exit, members FROM stats UNION ALL SELECT to_part, module, flow, exit, members FROM msgs {_where}) GROUP BY 1, 2"),
+    )
+add("view_gap", lambda s, d: rounded(cost.view_gap(swap.views((x := _exchange(s, d))[0], swap.messages(*x[:3])), G.module_stats(x[3], x[2])), "mean_gap", "max_gap"))
+add("boundary_labels", lambda s, d: swap.labels((x := _exchange(s, d))[2], x[1]), with_sql(*_ex, "SELECT from_part, to_part, v, module FROM routes JOIN assign USING (v)"))
+add("border_modules", lambda s, d: swap.border_modules(g := built("blocks")(s, d), P.one_d(g, 8), truth("blocks", s, d)), with_sql(*_ex, "SELECT module FROM assign GROUP BY module HAVING count(DISTINCT v % 8) > 1"))
+
+
+def _consensus(s: SparkSession, d: str) -> DataFrame:
+    """The least cost of each customer over all partitions that propose for it, with costs made up from order prices."""
+    o = table(s, d, "orders", "o_orderkey", "o_custkey", "o_totalprice")
+    return swap.hub_consensus(o.select(F.col("o_custkey").alias("v"), (F.col("o_orderkey") % 8).alias("module_to"), F.col("o_custkey").alias("module_from"), F.round(-F.col("o_totalprice"), 2).alias("delta")))
+
+
+add("hub_consensus", _consensus, "SELECT v, module_from, module_to, delta FROM (SELECT o_custkey AS v, o_custkey AS module_from, o_orderkey % 8 AS module_to, round(-o_totalprice, 2) AS delta, row_number() OVER (PARTITION BY o_custkey ORDER BY round(-o_totalprice, 2), o_orderkey % 8) AS rn FROM orders) WHERE rn = 1")
+
+# baselines
+for _m, _agg in (("majority_vote", "count(*)"), ("max_flow", "sum(w)")):
+    add(
+        f"{_m}_blocks",
+        lambda s, d, m=_m: getattr(baselines, m)(built("blocks")(s, d), truth("blocks", s, d)),
+        with_sql(*_ex[:2], f"k AS (SELECT src, module, {_agg} AS k FROM arcs JOIN assign ON dst = v GROUP BY 1, 2)", "t AS (SELECT src, module, row_number() OVER (PARTITION BY src ORDER BY k DESC, module) AS rn FROM k)", "SELECT a.v, coalesce(t.module, a.module) AS module FROM assign a LEFT JOIN t ON t.src = a.v AND rn = 1"),
+    )
+add("components_talk", lambda s, d: baselines.components(workloads.talk(s, d)), "SELECT conv_id * 1000 + turn AS v, min(conv_id * 1000 + turn) OVER (PARTITION BY conv_id) AS component FROM conversations WHERE conv_id IN (SELECT conv_id FROM conversations GROUP BY 1 HAVING count(*) > 1)")
+add("components_geo", lambda s, d: baselines.components(workloads.geo(s, d)), with_sql(q.graph("geo"), "m AS (SELECT n_nationkey::BIGINT + 2000000000 AS n, n_regionkey::BIGINT + 3000000000 AS r FROM nation)", "x AS (SELECT src AS v, r FROM links JOIN m ON dst = n UNION ALL SELECT n, r FROM m UNION SELECT r, r FROM m)", "SELECT v, min(v) OVER (PARTITION BY r) AS component FROM x"))
+add("baselines_report", experiments.baselines_report)
+
+
+# measures
+def _nation_region(s: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
+    c = table(s, d, "customer", "c_custkey", "c_nationkey").join(F.broadcast(table(s, d, "nation", "n_nationkey", "n_regionkey")), F.col("c_nationkey") == F.col("n_nationkey"))
+    return c.select(F.col("c_custkey").alias("v"), F.col("c_nationkey").alias("module")), c.select(F.col("c_custkey").alias("v"), F.col("n_regionkey").alias("module"))
+
+
+_measures = ("nmi", "nmi_max", "nmi_sqrt", "f_pair", "f_match", "jaccard", "jaccard_match")
+add("quality_nation_region", lambda s, d: rounded(quality.measures(*_nation_region(s, d)), *_measures), with_sql("a AS (SELECT c_custkey AS v, c_nationkey AS module FROM customer)", "b AS (SELECT c_custkey AS v, n_regionkey AS module FROM customer JOIN nation ON c_nationkey = n_nationkey)", q.QUALITY))
+add(
+    "quality_vectors_labels",
+    lambda s, d: rounded(quality.measures(*[table(s, d, "embeddings").select(F.col("vec_id").alias("v"), c.alias("module")) for c in (F.col("label").cast("long"), F.col("vec_id") % 10)]), *_measures),
+    with_sql("a AS (SELECT vec_id AS v, label::BIGINT AS module FROM embeddings)", "b AS (SELECT vec_id AS v, vec_id % 10 AS module FROM embeddings)", q.QUALITY),
+)
+_times = [("g", 1, 100.0), ("g", 2, 56.0), ("g", 4, 31.0), ("h", 16, 10.0), ("h", 64, 3.5)]
+_values = ", ".join(f"('{a}', {b}, {c}::DOUBLE)" for a, b, c in _times)
+add("efficiency", lambda s, d: rounded(cost.efficiency(s.createDataFrame(_times, "graph string, p int, seconds double")), "tau"), f"SELECT graph, p::INTEGER AS p, round(first_value(p * seconds) OVER (PARTITION BY graph ORDER BY p) / (p * seconds), 9) AS tau FROM (VALUES {_values}) t(graph, p, seconds)")
+add("speedup", lambda s, d: rounded(cost.speedup((t := s.createDataFrame(_times, "graph string, p int, seconds double")).select("graph", F.col("p").cast("string").alias("method"), "seconds"), t.groupBy("graph").agg(F.max("seconds").alias("seconds"))), "ratio"), f"SELECT graph, p::VARCHAR AS method, round(max(seconds) OVER (PARTITION BY graph) / seconds, 9) AS ratio FROM (VALUES {_values}) t(graph, p, seconds)")
+_levels = [(0, 1000, 480), (1, 480, 90), (2, 90, 85)]
+add("merge_rate", lambda s, d: rounded(quality.merge_rate(s.createDataFrame(_levels, "level int, n_before long, n_after long")), "merged_frac", "remaining_frac"), f"SELECT level::INTEGER AS level, round((b - a) / 1000.0::DOUBLE, 9) AS merged_frac, round(a / 1000.0::DOUBLE, 9) AS remaining_frac FROM (VALUES {', '.join(map(str, _levels))}) t(level, b, a)")
+add("load_spread_trade", lambda s, d: rounded(cost.spread(cost.workload(P.one_d(built("trade")(s, d), 64)), "arcs"), "mean", "max_over_mean", "cv"), with_sql(q.graph("trade"), q.parted("one_d", 64), f"l AS ({q.per_part(64, 'SELECT part FROM parted', 'arcs')})", "SELECT min(arcs) AS least, max(arcs) AS most, round(avg(arcs), 9) AS mean, round(max(arcs) / avg(arcs), 9) AS max_over_mean, round(stddev_pop(arcs) / avg(arcs), 9) AS cv FROM l"))
+
+# whole runs and experiments
+add("sequential_blocks", lambda s, d: sequential.run_sequential(built("blocks")(s, d)).assign)
+add("bulk_blocks", lambda s, d: bulk.run_bulk(built("blocks")(s, d)).assign)
+add("bulk_geo", lambda s, d: bulk.run_bulk(built("geo")(s, d)).assign)
+add("bulk_warm_start_blocks", lambda s, d: bulk.run_bulk(g := built("blocks")(s, d), start=G.from_labels(g, truth("blocks", s, d).withColumnRenamed("module", "label"))).assign)
+add("distributed_blocks", lambda s, d: distributed.run_distributed(built("blocks")(s, d), d_high="auto").assign)
+add("distributed_1d_blocks", lambda s, d: distributed.run_distributed(built("blocks")(s, d), partitioning="one_d").assign)
+add("distributed_local_min_trade", lambda s, d: distributed.run_distributed(built("trade")(s, d), preset="paper", max_levels=2, max_sweeps=4).assign)
+for _x in (experiments.x1_convergence, experiments.x2_merge_rate, experiments.x3_quality, experiments.x4_workload, experiments.x5_ghosts, experiments.x6_breakdown, experiments.x7_scaling, experiments.x9_speedup, experiments.x10_threshold, experiments.x11_stage_split, experiments.x12_ablation):
+    add(_x.__name__, _x)
+add("x8_efficiency", lambda s, d: experiments.x8_efficiency(experiments.x7_scaling(s, d, max_sweeps=2)))
+
+# around the graphs
+add("community_profile_rollup", lambda s, d: relops.profile(table(s, d, "customer", "c_custkey", "c_mktsegment", "c_acctbal"), truth("geo", s, d), "c_custkey", [F.count("*").alias("n"), F.round(F.sum("c_acctbal"), 2).alias("balance")], ("module", "c_mktsegment")), "SELECT c_nationkey::BIGINT + 2000000000 AS module, c_mktsegment, count(*)::BIGINT AS n, round(sum(c_acctbal), 2) AS balance FROM customer GROUP BY ROLLUP (c_nationkey::BIGINT + 2000000000, c_mktsegment)")
+add("community_profile_cube", lambda s, d: relops.profile(table(s, d, "customer", "c_custkey", "c_mktsegment"), truth("geo", s, d), "c_custkey", [F.count("*").alias("n")], ("module", "c_mktsegment"), "cube"), "SELECT c_nationkey::BIGINT + 2000000000 AS module, c_mktsegment, count(*)::BIGINT AS n FROM customer GROUP BY CUBE (c_nationkey::BIGINT + 2000000000, c_mktsegment)")
+add("topk_modules_geo", lambda s, d: relops.topk_modules(G.module_stats(built("geo")(s, d), truth("geo", s, d)), 10), with_sql(q.graph("geo"), f"assign AS ({q.TRUTH['geo']})", q.modules(), "SELECT * FROM modules ORDER BY flow DESC, module LIMIT 10"))
+add("topk_members_blocks", lambda s, d: relops.topk_members(built("blocks")(s, d), truth("blocks", s, d), 3), with_sql(*_ex[:2], "SELECT * FROM (SELECT module, v, strength, row_number() OVER (PARTITION BY module ORDER BY strength DESC, v)::INTEGER AS rank FROM vertices JOIN assign USING (v)) WHERE rank <= 3"))
+add("large_communities_geo", lambda s, d: relops.select_communities(a := truth("geo", s, d), G.module_stats(built("geo")(s, d), a), "members > 60"), with_sql(q.graph("geo"), f"assign AS ({q.TRUTH['geo']})", "SELECT v, module FROM assign WHERE module IN (SELECT module FROM assign GROUP BY module HAVING count(*) > 60)"))
+add("two_hops_geo", lambda s, d: relops.neighbours(built("geo")(s, d), s.createDataFrame([(q.R,)], "v long"), 2), with_sql(q.graph("geo"), f"n AS (SELECT src AS v FROM links WHERE dst = {q.R})", f"SELECT {q.R}::BIGINT AS v, 0 AS hop UNION ALL SELECT v, 1 FROM n UNION ALL SELECT src, 2 FROM links WHERE dst IN (SELECT v FROM n)"))
+add("crossing_links_blocks", lambda s, d: relops.crossing_links(built("blocks")(s, d), truth("blocks", s, d)), with_sql(*_ex[:2], "SELECT src, dst, w, x.module AS src_module, y.module AS dst_module FROM links JOIN assign x ON src = x.v JOIN assign y ON dst = y.v WHERE x.module <> y.module"))
+add("inner_links_blocks", lambda s, d: relops.inner_links(built("blocks")(s, d), truth("blocks", s, d)), with_sql(*_ex[:2], "SELECT src, dst, w, x.module AS src_module, y.module AS dst_module FROM links JOIN assign x ON src = x.v JOIN assign y ON dst = y.v WHERE x.module = y.module"))
+add("module_graph_blocks", lambda s, d: relops.module_graph(built("blocks")(s, d), truth("blocks", s, d)), with_sql(*_ex[:2], "SELECT least(x.module, y.module) AS src, greatest(x.module, y.module) AS dst, sum(w)::BIGINT AS w FROM links JOIN assign x ON src = x.v JOIN assign y ON dst = y.v WHERE x.module <> y.module GROUP BY 1, 2"))
+_by10 = lambda s, d: table(s, d, "customer").select(F.col("c_custkey").alias("v"), (F.col("c_custkey") % 10).alias("module"))
+_by20 = lambda s, d: table(s, d, "customer").where("c_custkey % 7 <> 0").select(F.col("c_custkey").alias("v"), (F.col("c_custkey") % 20).alias("module"))
+add("assignment_diff", lambda s, d: relops.diff(_by10(s, d), _by20(s, d)), "SELECT a.c_custkey AS v, a.c_custkey % 10 AS before, b.c_custkey % 20 AS after FROM customer a LEFT JOIN (SELECT * FROM customer WHERE c_custkey % 7 <> 0) b USING (c_custkey) WHERE a.c_custkey % 10 IS DISTINCT FROM b.c_custkey % 20")
+add("assignment_stable", lambda s, d: relops.stable(_by10(s, d), _by20(s, d)), "SELECT c_custkey AS v, c_custkey % 10 AS module FROM customer WHERE c_custkey % 7 <> 0 AND c_custkey % 10 = c_custkey % 20")
+
+
+def _asof(s: SparkSession, d: str) -> DataFrame:
+    """Events with the module of the last snapshot of their user; a snapshot is made of every user's purchases."""
+    e = table(s, d, "events", "event_id", "user_id", "ts", "event_type")
+    snaps = e.where("event_type = 'purchase'").groupBy(F.col("user_id").alias("v"), F.col("ts").alias("snapshot_ts")).agg(F.max(F.col("event_id") % 5).alias("module"))
+    return relops.asof_module(e.select("event_id", F.col("user_id").alias("v"), "ts"), snaps).select("event_id", "module")
+
+
+add("asof_module", _asof, "WITH s AS (SELECT user_id, ts, max(event_id % 5) AS module FROM events WHERE event_type = 'purchase' GROUP BY 1, 2) SELECT event_id, s.module FROM events e ASOF LEFT JOIN s ON e.user_id = s.user_id AND e.ts >= s.ts")
+add("interval_pairs", lambda s, d: relops.interval_pairs(table(s, d, "events"), 600), "SELECT a.user_id AS a, b.user_id AS b, count(*)::BIGINT AS n FROM events a JOIN events b ON a.event_type = b.event_type AND a.user_id < b.user_id AND abs(floor(epoch(a.ts)) - floor(epoch(b.ts))) <= 600 GROUP BY 1, 2")
+add("degree_histogram_trade", lambda s, d: relops.degree_histogram(built("trade")(s, d)), with_sql(q.graph("trade"), "SELECT deg, count(*)::BIGINT AS vertices FROM vertices GROUP BY deg"))
+add("two_core_geo", lambda s, d: relops.k_core(built("geo")(s, d).arcs, 2), "SELECT 1::BIGINT AS src, 1::BIGINT AS dst, 1::BIGINT AS w WHERE false")
+add("hierarchy_path_geo", lambda s, d: relops.path(_two_levels(s, d), 2).select("v", F.array_join(F.transform("path", lambda x: x.cast("string")), ":").alias("path")), with_sql(q.graph("geo"), f"SELECT src AS v, (SELECT any_value(l.dst) FROM links l WHERE l.src = links.dst) || ':' || dst AS path FROM links WHERE src < {q.N}"))
+
+
+def _two_levels(s: SparkSession, d: str) -> DataFrame:
+    links = workloads.geo(s, d)
+    level = F.when(F.col("src") < workloads.NATION, 0).otherwise(1)
+    return links.select(level.alias("level"), F.col("src").alias("v"), F.col("dst").alias("parent"))
+
+
+add("events_json_profile", lambda s, d: table(s, d, "events", "event_type", "props").groupBy("event_type").agg(F.sum(F.get_json_object("props", "$.k").cast("long")).alias("k")), "SELECT event_type, sum(json_extract(props, '$.k')::BIGINT)::BIGINT AS k FROM events GROUP BY 1")
+add("labels_by_near_duplicates", lambda s, d: relops.profile(table(s, d, "labels"), baselines.components(workloads.neardup(s, d)).withColumnRenamed("component", "module"), "doc_id", [F.count("*").alias("n"), F.sum("toxic").alias("toxic"), F.sum("quality").alias("quality")]))
+
+
+# streams
+def _stream_dir(s: SparkSession, d: str) -> str:
+    """The events table as a folder of several files, for a stream to pick up."""
+    path = f"{root(s)}/events-{uuid.uuid4().hex}"
+    table(s, d, "events").repartition(4, "event_id").write.parquet(path)
+    return path
+
+
+def _streamed(s: SparkSession, d: str, make: Callable[[DataFrame], DataFrame], mode: str) -> DataFrame:
+    return stream.to_memory(make(stream.events(s, _stream_dir(s, d))), f"s{uuid.uuid4().hex}", mode)
+
+
+add("stream_window_counts", lambda s, d: _streamed(s, d, stream.window_counts, "complete").select(F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), "event_type", "n"), "SELECT strftime(date_trunc('hour', ts), '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*)::BIGINT AS n FROM events GROUP BY 1, 2")
+add("stream_sliding_counts", lambda s, d: _streamed(s, d, lambda e: stream.window_counts(e, slide="15 minutes"), "complete"))
+add("stream_sessions", lambda s, d: _streamed(s, d, stream.sessions, "append"))
+add("stream_coactive_links", lambda s, d: _streamed(s, d, stream.coactive_links, "append"))
+add("stream_assign", lambda s, d: _streamed(s, d, lambda e: stream.assign_online(e, s.range(1 << 10).select(F.col("id").alias("v"), (F.col("id") % 7).alias("module"))).select("event_id", "module"), "append"), "SELECT event_id, CASE WHEN user_id < 1024 THEN user_id % 7 END AS module FROM events")
+
+
+def queries() -> dict[str, Query]:
+    return dict(_queries)
+
+
+def oracle_sql() -> dict[str, str]:
+    return dict(_sql)

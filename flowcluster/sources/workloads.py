@@ -111,8 +111,11 @@ def blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
 def neardup(spark: SparkSession, sf_dir: str, least: float = 0.5, most_documents: int = 200) -> DataFrame:
     """Documents by the Jaccard similarity of their word 5-shingles, in percent; shingles in more than ``most_documents`` documents propose no pair."""
     words = F.split(F.regexp_replace(F.trim(F.lower("text")), r"\s+", " "), " ")
-    runs = F.transform(F.sequence(F.lit(1), F.greatest(F.size("words") - 4, F.lit(1))), lambda i: F.array_join(F.slice("words", i, 5), " "))
-    sets = table(spark, sf_dir, "documents", "doc_id", "text").select("doc_id", words.alias("words")).select("doc_id", F.array_distinct(runs).alias("runs")).select("doc_id", F.size("runs").alias("n"), F.explode("runs").alias("run"))
+    # five shifted copies of the words side by side; a column of words inside a lambda would be split anew for each run
+    starts = F.greatest(F.size("words") - 4, F.lit(1))
+    beside = F.arrays_zip(*[F.slice("words", i + 1, starts).alias(f"w{i}") for i in range(5)])
+    runs = F.array_distinct(F.transform(beside, lambda x: F.concat_ws(" ", *[x[f"w{i}"] for i in range(5)])))
+    sets = table(spark, sf_dir, "documents", "doc_id", "text").select("doc_id", words.alias("words")).select("doc_id", runs.alias("runs")).select("doc_id", F.size("runs").alias("n"), F.explode("runs").alias("run"))
     rows = sets.select("doc_id", "n", F.md5("run").alias("run"))
     some = rows.groupBy("run").count().where(F.col("count").between(2, most_documents)).select("run")
     rows = rows.join(some, "run")
