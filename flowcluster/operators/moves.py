@@ -35,7 +35,7 @@ def candidates(g: FlowGraph, assign: DataFrame, modules: DataFrame, total_exit:
     a = modules.select(F.col("module").alias("old"), F.col("flow").alias("flow_a"), F.col("exit").alias("exit_a"), F.col("members").alias("members_a"))
     b = modules.select("module", F.col("flow").alias("flow_b"), F.col("exit").alias("exit_b"), F.col("members").alias("members_b"))
     rows = rows.join(vertex, "src").join(a, "old").join(b, "module")
-    cost = move_cost(F.col("strength"), F.col("flow"), F.col("w_old"), F.col("w"), F.col("exit_a"), F.col("flow_a"), F.col("exit_b"), F.col("flow_b"), F.lit(total_exit), F.lit(g.total))
+    cost = move_cost(F.col("strength"), F.col("flow"), F.col("w_old"), F.col("w"), F.col("exit_a"), F.col("flow_a"), F.col("exit_b"), F.col("flow_b"), F.lit(total_exit), F.lit(max(g.total, 1)))
     return rows.select(F.col("src").alias("v"), F.col("old").alias("module_from"), F.col("module").alias("module_to"), "w_old", F.col("w").alias("w_new"), "members_a", "members_b", F.round(cost, PLACES).alias("delta"))
 
 
