@@ -29,7 +29,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 #: Distinct words, and transitions, that a worker keeps; each table starts anew when full.
-CACHE_WORDS = 700_000
+CACHE_WORDS = 200_000
 CACHE_ARCS = 1_000_000
 
 #: A blank between two characters that are no white space always starts a new piece.

@@ -35,7 +35,7 @@ GRAMS = (2, 3, 4)
 #: Words of a training segment.
 SEGMENT = 24
 #: Distinct words whose scores a worker keeps.
-CACHE_WORDS = 300_000
+CACHE_WORDS = 150_000
 
 _LETTER = re.compile(r"[^\W\d_]")
 
