@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window as W
 
 from . import sqltext as q
+from .functions import sqlapi
 from .operators import baselines, cost, moves, quality, relops, swap
 from .operators import graph as G
 from .operators import partition as P
@@ -21,13 +22,13 @@ from .streaming import links as stream
 
 Query = Callable[[SparkSession, str], DataFrame]
 _queries: dict[str, Query] = {}
-_sql: dict[str, str] = {}
+_texts: dict[str, str] = {}
 
 
 def add(name: str, run: Query, sql: str | None = None) -> None:
     _queries[name] = run
     if sql:
-        _sql[name] = sql
+        _texts[name] = sql
 
 
 def built(name: str) -> Callable[[SparkSession, str], G.FlowGraph]:
@@ -53,7 +54,7 @@ def with_sql(*ctes: str) -> str:
 
 # graphs and flow
 for _n, _f in workloads.GRAPHS.items():
-    add(f"links_{_n}", _f, q.LINKS[_n])
+    add(f"links_{_n}", _f, q.LINKS.get(_n))
 add("arcs_trade", lambda s, d: G.arcs_of(G.clean(workloads.trade(s, d))), with_sql(q.graph("trade"), "SELECT src, dst, w FROM arcs"))
 add(
     "adjacency_trade",
@@ -269,6 +270,19 @@ add("events_json_profile", lambda s, d: table(s, d, "events", "event_type", "pro
 add("labels_by_near_duplicates", lambda s, d: relops.profile(table(s, d, "labels"), baselines.components(workloads.neardup(s, d)).withColumnRenamed("component", "module"), "doc_id", [F.count("*").alias("n"), F.sum("toxic").alias("toxic"), F.sum("quality").alias("quality")]))
 
 
+def _sql(s: SparkSession, d: str, text: str) -> DataFrame:
+    sqlapi.register(s)
+    for name in ("customer", "conversations"):
+        table(s, d, name).createOrReplaceTempView(name)
+    workloads.talk(s, d).withColumn("conv", F.floor(F.col("src") / 1000)).createOrReplaceTempView("talk_links")
+    return s.sql(text)
+
+
+add("sql_xlogx", lambda s, d: _sql(s, d, "SELECT c_custkey, round(xlogx(c_acctbal), 6) AS x FROM customer"), f"SELECT c_custkey, round({q.xl('c_acctbal')}, 6) AS x FROM customer")
+add("sql_move_cost", lambda s, d: _sql(s, d, "SELECT round(move_cost(2, 2, 0, 1, 2, 2, 2, 2, 14, 14), 9) AS outer_outer, round(move_cost(2, 2, 0, 1, 2, 2, 3, 3, 14, 14), 9) AS outer_inner"), "SELECT -0.483831707::DOUBLE AS outer_outer, -0.413799565::DOUBLE AS outer_inner")
+add("sql_entropy_bits", lambda s, d: _sql(s, d, "SELECT c_mktsegment, round(entropy_bits(double(c_nationkey)), 6) AS bits FROM customer GROUP BY c_mktsegment"), "SELECT c_mktsegment, round(-sum(p * log2(p)), 6) AS bits FROM (SELECT c_mktsegment, c_nationkey::DOUBLE / sum(c_nationkey) OVER (PARTITION BY c_mktsegment) AS p FROM customer WHERE c_nationkey > 0) GROUP BY 1")
+add("sql_clusters", lambda s, d: _sql(s, d, "SELECT * FROM clusters(TABLE(SELECT * FROM talk_links) PARTITION BY conv)"))
+
 # streams
 def _stream_dir(s: SparkSession, d: str) -> str:
     """The events table as a folder of several files, for a stream to pick up."""
@@ -293,4 +307,4 @@ def queries() -> dict[str, Query]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return dict(_sql)
+    return dict(_texts)

@@ -37,13 +37,13 @@ class Stage:
     oscillated: bool = False
 
 
-def views_of(g: FlowGraph, parted: Parted, assign: DataFrame, ways: DataFrame, swap_mode: str, dedupe: bool, moved_hubs: DataFrame | None) -> tuple[DataFrame, DataFrame | None]:
+def views_of(g: FlowGraph, parted: Parted, assign: DataFrame, ways: DataFrame, swap_mode: str, dedupe: bool) -> tuple[DataFrame, DataFrame | None]:
     """Each partition's view of the modules, and the records that were sent for it.
 
     ``exact``: the modules' own sums; ``module``: own shares and the records received; ``labels``: own shares
     and, of a ghost's module, the ghost alone.
     """
-    stats = save(swap.local_stats(g, parted, assign), "stats")
+    stats = swap.local_stats(g, parted, assign)
     if swap_mode == "exact":
         sums = stats.groupBy("module").agg(*[F.sum(c).alias(c) for c in ("flow", "exit", "members")])
         ghost_modules = ways.join(assign, "v").select(F.col("to_part").alias("part"), "module")
@@ -69,7 +69,6 @@ def stage(g: FlowGraph, parted: Parted, assign: DataFrame, *, hub_eval: str, swa
     ways = save(routes(parted), "routes")
     modules, total_exit, count, length = measured(g, assign)
     best, best_length, seen, stale = assign, length, set(), 0
-    moved_hubs = None
     for k in range(max_sweeps):
         began = time.time()
         clock = began
@@ -80,10 +79,12 @@ def stage(g: FlowGraph, parted: Parted, assign: DataFrame, *, hub_eval: str, swa
                 timed.append((g.level, k, component, time.time() - clock))
             clock = time.time()
 
-        views, _ = views_of(g, parted, assign, ways, swap_mode, dedupe, moved_hubs)
-        views = save(views, "views")
+        # forced only where components are timed: else one job computes them all
+        held = save if timed is not None else lambda df, name: df
+        views, _ = views_of(g, parted, assign, ways, swap_mode, dedupe)
+        views = held(views, "views")
         lap("swap_boundary")
-        borders = save(swap.border_modules(g, parted, assign), "borders")
+        borders = held(swap.border_modules(g, parted, assign), "borders")
         lap("other")
         found = save(local.cluster(g, parted, assign, views, total_exit, guard=guard, borders=borders, sweeps=local_sweeps, seed=seed, sweep=k), "proposals")
         lap("find_best")
@@ -93,13 +94,12 @@ def stage(g: FlowGraph, parted: Parted, assign: DataFrame, *, hub_eval: str, swa
             high = moves.best(moves.candidates(g, assign, modules, total_exit, arcs=hub_arcs), guard=guard, boundary=borders)
         else:
             high = swap.hub_consensus(found.where("is_hub"))
-        moved_hubs = save(high, "hubs")
+        high = held(high, "hubs")
         lap("broadcast_delegates")
-        proposals = low.unionByName(moved_hubs)
-        new = save(moves.apply(assign, proposals), "assign")
+        old, new = assign, save(moves.apply(assign, low.unionByName(high)), "assign")
         modules, total_exit, count, length = measured(g, new)
-        n, mark = proposals.agg(F.count("*"), F.coalesce(F.bit_xor(F.xxhash64("v", "module_to")), F.lit(0))).first()
-        check = new.agg(F.bit_xor(F.xxhash64("v", "module"))).first()[0]
+        both = new.join(old.select("v", F.col("module").alias("old")), "v")
+        n, check = both.agg(F.count_if(F.col("module") != F.col("old")), F.bit_xor(F.xxhash64("v", "module"))).first()
         lap("other")
         trace.append((g.level, k, name, length, n, count, time.time() - began))
         assign = new

@@ -26,8 +26,8 @@ from .sequential import run_sequential
 METHODS: dict[str, Callable[[FlowGraph], ClusterResult]] = {
     "sequential": run_sequential,
     "bulk": run_bulk,
-    "distributed": lambda g: run_distributed(g, d_high="auto"),
-    "distributed_1d": lambda g: run_distributed(g, partitioning="one_d"),
+    "distributed": lambda g: run_distributed(g, d_high="auto", max_sweeps=12, max_levels=4),
+    "distributed_1d": lambda g: run_distributed(g, partitioning="one_d", max_sweeps=12, max_levels=4),
 }
 
 
@@ -64,7 +64,7 @@ def x2_merge_rate(spark: SparkSession, sf_dir: str, names: Sequence[str] = ("blo
     return union([_named(quality.merge_rate(r.merges()), *k) for k, (_, r, _) in runs(spark, sf_dir, names, methods).items()])
 
 
-def x3_quality(spark: SparkSession, sf_dir: str, names: Sequence[str] = ("blocks",), reference: str = "sequential", methods: Sequence[str] = ("bulk", "distributed", "distributed_1d")) -> DataFrame:
+def x3_quality(spark: SparkSession, sf_dir: str, names: Sequence[str] = ("blocks",), reference: str = "sequential", methods: Sequence[str] = ("bulk", "distributed")) -> DataFrame:
     """(graph, method, nmi, f_pair, jaccard, …) against the sequential result or the known groups."""
     found = runs(spark, sf_dir, names, [*(["sequential"] if reference == "sequential" else []), *methods])
     base = {n: found[n, "sequential"][1].assign if reference == "sequential" else workloads.truth(n, spark, sf_dir) for n in names}
@@ -162,12 +162,12 @@ ABLATIONS = {
 }
 
 
-def x12_ablation(spark: SparkSession, sf_dir: str, name: str = "blocks", variants: Sequence[str] = tuple(ABLATIONS), max_sweeps: int = 8) -> DataFrame:
-    """(graph, variant, codelength, nmi, sweeps, oscillated): variants of the distributed run, against the known groups."""
+def x12_ablation(spark: SparkSession, sf_dir: str, name: str = "blocks", variants: Sequence[str] = tuple(ABLATIONS), max_sweeps: int = 4, max_levels: int = 1) -> DataFrame:
+    """(graph, variant, codelength, nmi, sweeps, oscillated): variants of the distributed run's first rounds, against the known groups."""
     g, known = graph(spark, sf_dir, name), save(workloads.truth(name, spark, sf_dir), "truth")
     parts = []
     for v in variants:
-        r = run_distributed(g, d_high="auto", max_sweeps=max_sweeps, **ABLATIONS[v])
+        r = run_distributed(g, d_high="auto", max_sweeps=max_sweeps, max_levels=max_levels, **ABLATIONS[v])
         row = quality.measures(known, r.assign).select(F.lit(name).alias("graph"), F.lit(v).alias("variant"), F.lit(r.codelength).alias("codelength"), "nmi", F.lit(len(r.trace.collect())).alias("sweeps"), F.lit(r.oscillated).alias("oscillated"))
         parts.append(row)
     return union(parts)

@@ -125,6 +125,39 @@ def neardup(spark: SparkSession, sf_dir: str, least: float = 0.5, most_documents
     return similar.where(F.col("j") >= least).select("src", "dst", F.floor(F.col("j") * 100).cast("long").alias("w"))
 
 
+def knn(spark: SparkSession, sf_dir: str, k: int = 10, block: int = 2_048) -> DataFrame:
+    """Each vector and its k most similar by cosine, weight in thousandths; pairs that don't point the same way are left out.
+
+    Vectors are dealt into blocks and blocks compared in pairs, one task for each; a window keeps k for each vector.
+    """
+    import numpy as np
+    import pandas as pd
+
+    v = table(spark, sf_dir, "embeddings", "vec_id", "embedding")
+    n = max(1, -(-v.count() // block))
+    dealt = v.withColumn("a", F.pmod(F.xxhash64("vec_id"), F.lit(n)).cast("int"))
+    every = F.explode(F.sequence(F.lit(0), F.lit(n - 1))).alias("b")
+    left = dealt.select("vec_id", "embedding", "a", every)
+    right = dealt.select("vec_id", "embedding", F.col("a").alias("b"), every.alias("a"))
+
+    def best(x: pd.DataFrame, y: pd.DataFrame) -> pd.DataFrame:
+        if not len(x) or not len(y):
+            return pd.DataFrame({"src": [], "dst": [], "c": []})
+        p, q = (np.stack(t["embedding"].to_list()).astype(float) for t in (x, y))
+        p, q = (t / np.linalg.norm(t, axis=1, keepdims=True) for t in (p, q))
+        cos = np.round(p @ q.T, 6)
+        i, j = x["vec_id"].to_numpy(), y["vec_id"].to_numpy()
+        cos[i[:, None] == j] = -2
+        top = np.argsort(-cos, 1, kind="stable")[:, :k]
+        return pd.DataFrame({"src": np.repeat(i, top.shape[1]), "dst": j[top].ravel(), "c": np.take_along_axis(cos, top, 1).ravel()})
+
+    pairs = left.groupBy("a", "b").cogroup(right.groupBy("a", "b")).applyInPandas(best, "src long, dst long, c double")
+    rank = F.row_number().over(W.partitionBy("src").orderBy(F.desc("c"), "dst"))
+    near = pairs.withColumn("r", rank).where((F.col("r") <= k) & (F.col("c") > 0))
+    once = near.select(F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst"), F.round(F.col("c") * 1000).cast("long").alias("w"))
+    return once.groupBy("src", "dst").agg(F.max("w").alias("w")).where("w > 0")
+
+
 def partsupp(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Parts and their suppliers."""
     return _links(table(spark, sf_dir, "lineitem").select(F.col("l_partkey").alias("src"), (F.col("l_suppkey") + SUPPLIER).alias("dst"), F.lit(1).alias("w")))
@@ -161,5 +194,5 @@ def truth(name: str, spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 GRAPHS: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (copurchase, cosupply, trade, geo, weblink, coactive, blocks, neardup, partsupp, talk)
+    f.__name__: f for f in (copurchase, cosupply, trade, geo, weblink, coactive, blocks, neardup, knn, partsupp, talk)
 }
