@@ -66,3 +66,36 @@ def test_vector_labels_are_unrelated(spark, sf):
     v = spark.read.parquet(f"{sf}/embeddings.parquet")
     row = measures(v.select(F.col("vec_id").alias("v"), F.col("label").alias("module")), v.select(F.col("vec_id").alias("v"), (F.col("vec_id") % 10).alias("module"))).first()
     assert row["nmi"] < 0.1
+
+
+def plan_of(df):
+    return df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_bulk_moves_stay_in_the_jvm_and_scans_are_pruned(spark, sf):
+    from flowcluster.operators import moves
+
+    g = G.build(workloads.blocks(spark, sf))
+    a = G.singletons(g)
+    m = G.module_stats(g, a)
+    plan = plan_of(moves.best(moves.candidates(g, a, m, 1)))
+    assert "Python" not in plan and "Pandas" not in plan and "Cartesian" not in plan
+    scan = plan_of(workloads.trade(spark, sf))
+    assert "l_quantity" not in scan and "o_totalprice" not in scan
+
+
+def test_sql_surface(spark):
+    from flowcluster.functions import sqlapi
+
+    sqlapi.register(spark)
+    row = spark.sql("SELECT xlogx(8D) AS a, xlogx(0D) AS b, round(move_cost(2, 2, 0, 1, 2, 2, 2, 2, 14, 14), 9) AS c").first()
+    assert (row["a"], row["b"], row["c"]) == (24, 0, -0.483831707)
+    spark.createDataFrame([(0, 1, 1), (1, 2, 1), (0, 2, 1), (7, 8, 1), (None, 1, 1), (3, 3, 1)], "src long, dst long, w long").createOrReplaceTempView("toy_links")
+    found = dict(map(tuple, spark.sql("SELECT * FROM clusters(TABLE(SELECT *, src DIV 5 AS part FROM toy_links) PARTITION BY part)").collect()))
+    assert found == {0: 0, 1: 0, 2: 0, 7: 7, 8: 7}
+    assert spark.sql("SELECT entropy_bits(x) AS h FROM VALUES (1D), (1D), (0D), (2D) t(x)").first()["h"] == pytest.approx(1.5)
+
+
+def test_knn_blocks_agree(spark, sf):
+    a, b = (workloads.knn(spark, sf, k=3, block=n) for n in (10_000, 64))
+    assert a.exceptAll(b).isEmpty() and b.exceptAll(a).isEmpty() and a.count() > 500
