@@ -9,6 +9,7 @@ import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf, udtf
+from pyspark.sql.types import DoubleType, LongType, StructType
 
 #: SQL bodies, which Catalyst inlines.
 FUNCTIONS = {
@@ -22,14 +23,14 @@ FUNCTIONS = {
 }
 
 
-@pandas_udf("double")
+@pandas_udf(DoubleType())
 def entropy_bits(x: pd.Series) -> float:
     """Entropy, in bits, of the shares that non-negative numbers have of their sum."""
     p = x[x > 0] / x[x > 0].sum()
     return float(-(p * np.log2(p)).sum())
 
 
-@udtf(returnType="v long, module long")
+@udtf(returnType=StructType().add("v", LongType()).add("module", LongType()))
 class Clusters:
     """Modules of a table of links (src, dst, w), each partition a graph of its own: one level of sequential sweeps."""
 
