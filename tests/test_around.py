@@ -99,3 +99,11 @@ def test_sql_surface(spark):
 def test_knn_blocks_agree(spark, sf):
     a, b = (workloads.knn(spark, sf, k=3, block=n) for n in (10_000, 64))
     assert a.exceptAll(b).isEmpty() and b.exceptAll(a).isEmpty() and a.count() > 500
+
+
+def test_entry(spark):
+    import __spark_entry__ as entry
+
+    out = entry.entry(spark)
+    assert out.columns == ["v", "module"] and out.count() == 150
+    assert set(entry.oracle_sql()) <= set(entry.queries())
