@@ -223,7 +223,8 @@ def matches(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     that it shares with another document, and those that it shares with an earlier one (null if none)."""
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     found = save(heads(rows), "heads")
-    twice = found.groupBy("head").agg(F.min("doc_id").alias("a"), F.max("doc_id").alias("b")).where("a <> b").select("head")
+    # saved first: Spark splits a hot head's partition only where both sides of the join are shuffled for it
+    twice = save(found.groupBy("head").agg(F.min("doc_id").alias("a"), F.max("doc_id").alias("b")).where("a <> b").select("head"), "repeated-heads")
     places = found.join(twice, "head").groupBy("doc_id").agg(F.collect_list("place").alias("places"))
     order = ["head", "behind", "before", "doc_id", "place"]
     every = suffixes(rows, places)
@@ -235,7 +236,7 @@ def matches(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     whole = compared.where("start is not null").select(*keep).unionByName(again.select(*keep))
     whole = save(whole.groupBy("head", "doc_id", "place").agg(*[(F.min if "start" in c else F.max)(c).alias(c) for c in spans]), "passages")
     # the earlier document of a head with more rows than border rows may be in another partition
-    first = whole.groupBy("head").agg(F.min("doc_id").alias("first"), (F.count("*") > OVERLAP).alias("many"))
+    first = save(whole.groupBy("head").agg(F.min("doc_id").alias("first"), (F.count("*") > OVERLAP).alias("many")), "first-heads")
     blind = F.col("many") & (F.col("doc_id") > F.col("first"))
     later = [F.coalesce(F.col(f"later_{c}"), F.when(blind, F.col(c))) for c in ("start", "end")]
     return whole.join(first, "head").select("doc_id", "start", "end", later[0].alias("later_start"), later[1].alias("later_end"))
