@@ -20,7 +20,7 @@ from pyspark.sql.window import Window as W
 from .common import WORD_PATTERN, save
 
 #: Rows that one bucket of a source's key range holds on average.
-BUCKET_ROWS = 65_536
+BUCKET_ROWS = 4_096
 
 
 def sized(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
