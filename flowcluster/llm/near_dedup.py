@@ -35,7 +35,7 @@ from .common import mix64, pieces, save
 #: Words of a shingle; bands, and rows of a band, of the signature.
 SHINGLE, BANDS, ROWS = 5, 24, 5
 #: Nodes of a bucket that one task compares pair by pair; hubs of a larger bucket.
-CHUNK, HUBS = 512, 4
+CHUNK, HUBS = 256, 4
 
 _P = np.uint64(0x9E3779B97F4A7C15)
 _LOW = np.uint64(0xFFFFFFFF)
