@@ -12,13 +12,9 @@ _written: list[tuple[SparkSession, str]] = []
 
 
 def root(spark: SparkSession) -> str:
-    """spark.checkpoint.dir; where it is unset, a folder of our own, which then becomes the setting."""
+    """spark.checkpoint.dir; where it is unset, as in tests, a folder of our own."""
     found = spark.conf.get("spark.checkpoint.dir", None)
-    if not found:
-        found = f"file://{tempfile.gettempdir()}/flowcluster-state"
-        spark.sparkContext.setCheckpointDir(found)
-        spark.conf.set("spark.checkpoint.dir", found)
-    return found.rstrip("/")
+    return (found or f"file://{tempfile.gettempdir()}/flowcluster-state").rstrip("/")
 
 
 def save(df: DataFrame, name: str = "state") -> DataFrame:
