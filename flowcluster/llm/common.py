@@ -26,11 +26,7 @@ def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFra
 def scratch_root(spark: SparkSession) -> str:
     """The shared folder for intermediate tables: spark.checkpoint.dir, or one of our own where that is unset."""
     root = spark.conf.get("spark.checkpoint.dir", None)
-    if not root:
-        root = f"file://{tempfile.gettempdir()}/flowcluster-scratch"
-        spark.sparkContext.setCheckpointDir(root)
-        spark.conf.set("spark.checkpoint.dir", root)
-    return root.rstrip("/")
+    return (root or f"file://{tempfile.gettempdir()}/flowcluster-scratch").rstrip("/")
 
 
 def save(df: DataFrame, name: str, compression: str = "zstd") -> DataFrame:
