@@ -35,16 +35,21 @@ def save(df: DataFrame, name: str, compression: str = "zstd") -> DataFrame:
     The lineage ends here, and each later reader prunes its own columns.
     """
     spark = df.sparkSession
-    path = f"{scratch_root(spark)}/{name}-{uuid.uuid4().hex}"
+    path = scratch_path(spark, name)
     df.write.option("compression", compression).parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
+
+
+def scratch_path(spark: SparkSession, name: str) -> str:
+    """A new folder's path in the shared folder, deleted at the end of the process."""
     if not _written:
         atexit.register(clean)
-    _written.append((spark, path))
-    return spark.read.schema(df.schema).parquet(path)
+    _written.append((spark, f"{scratch_root(spark)}/{name}-{uuid.uuid4().hex}"))
+    return _written[-1][1]
 
 
 def clean() -> None:
-    """Delete every table written by save() in this process."""
+    """Delete every folder of scratch_path() in this process."""
     while _written:
         spark, path = _written.pop()
         try:
