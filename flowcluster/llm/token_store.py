@@ -15,7 +15,6 @@ from __future__ import annotations
 
 import json
 import re
-import uuid
 import zlib
 from array import array
 from collections.abc import Iterator
@@ -27,10 +26,10 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import pieces, save, scratch_root
+from .common import pieces, save, scratch_path
 
 #: Distinct white-space separated words whose ids a worker keeps; the cache starts anew when full.
-CACHE_WORDS = 700_000
+CACHE_WORDS = 1_000_000
 # fixed value: the pre-split rule of the word-end vocabulary
 SPLIT_RULE = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
 #: Ids after which a block ends (a document is never cut).
@@ -49,8 +48,16 @@ def pack(ranks: np.ndarray) -> tuple[bytes, bytes]:
     size = 1 + (ranks > 0xFF).astype(np.uint8) + (ranks > 0xFFFF) + (ranks > 0xFFFFFF)
     codes = np.zeros(-(-len(ranks) // 4) * 4, np.uint8)
     codes[: len(ranks)] = size - 1
-    control = (codes.reshape(-1, 4) << np.array([0, 2, 4, 6], np.uint8)).sum(1, dtype=np.uint8)
-    data = ranks.view(np.uint8).reshape(-1, 4)[np.arange(4) < size[:, None]]
+    quads = codes.reshape(-1, 4)
+    control = quads[:, 0] | quads[:, 1] << 2 | quads[:, 2] << 4 | quads[:, 3] << 6
+    ends = np.cumsum(size, dtype=np.int64)
+    start = ends - size
+    data = np.empty(int(ends[-1]) if len(ends) else 0, np.uint8)
+    data[start] = ranks & 0xFF
+    for k in (1, 2, 3):
+        more = np.flatnonzero(size > k)
+        if len(more):
+            data[start[more] + k] = ranks[more] >> np.uint32(8 * k) & 0xFF
     return control.tobytes(), data.tobytes()
 
 
@@ -249,6 +256,6 @@ def read(spark: SparkSession, path: str) -> DataFrame:
 def round_trip(docs: DataFrame, tokenizer_path: str, end_id: int = 1, path: str | None = None, **columns: str) -> DataFrame:
     """Write ``docs`` to a token folder and read it back."""
     spark = docs.sparkSession
-    path = path or f"{scratch_root(spark)}/tokens-{uuid.uuid4().hex}"
+    path = path or scratch_path(spark, "tokens")
     write(docs, path, tokenizer_path, end_id, **columns)
     return read(spark, path)
