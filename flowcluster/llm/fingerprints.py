@@ -3,10 +3,11 @@
 A hash over the last WINDOW bytes, which depends on nothing else, ends a chunk wherever it hits a value
 modulo the block size, so equal passages have equal chunks wherever they stand. Each chunk adds one
 character, taken from a hash of its bytes, to the signature. The block size is LEAST_BLOCK times a power of two,
-the largest that gives at least LEAST_CHUNKS characters (the smallest, if none does); a second signature
-is made for twice that size. Two fingerprints are compared at a block size that both have, by the edit
-distance of their signatures with insertions and deletions, after a test for a common run of
-COMMON characters; short signatures need as long a run as they have characters.
+the largest that gives at least LEAST_CHUNKS characters (the smallest, if none does); further signatures
+are made for the next doublings, LEVELS in all. Two fingerprints are compared at the least block size that both
+have, by the edit distance of their signatures with insertions and deletions, after a test for a
+common run of COMMON characters; where both start at that size, signatures shorter than that need as
+long a run as they have characters.
 
 Defined results: a null text is empty; two empty texts are alike (1), an empty and another text are not
 (0); equal texts have equal fingerprints and likeness 1; the last document's next one is the first; rows
@@ -27,8 +28,8 @@ from pyspark.sql import functions as F
 
 from .common import mix64, pieces, save
 
-#: Bytes of the rolling window; smallest block size; least characters of a signature; common run.
-WINDOW, LEAST_BLOCK, LEAST_CHUNKS, COMMON = 7, 3, 64, 5
+#: Bytes of the rolling window; smallest block size; least characters of the first signature; common run; signatures.
+WINDOW, LEAST_BLOCK, LEAST_CHUNKS, COMMON, LEVELS = 7, 3, 64, 5, 6
 
 ALPHABET = np.frombuffer((string.ascii_uppercase + string.ascii_lowercase + string.digits + "+/").encode(), np.uint8)
 _SPREAD = mix64(np.arange(1, 257, dtype=np.uint64))
@@ -40,11 +41,11 @@ def _powers(n: int) -> np.ndarray:
 
 
 def fingerprint(text: str | None) -> str:
-    """``block:signature:signature at twice the block``, empty signatures for an empty text."""
+    """``block:signature:signature at twice the block:…``; an empty text has none."""
     data = np.frombuffer((text or "").encode(), np.uint8)
     n = len(data)
     if not n:
-        return f"{LEAST_BLOCK}::"
+        return f"{LEAST_BLOCK}:"
     value = _SPREAD[data]
     padded = np.concatenate([np.zeros(WINDOW - 1, np.uint64), value])
     rolling = np.zeros(n, np.uint64)
@@ -55,23 +56,24 @@ def fingerprint(text: str | None) -> str:
     prefix = np.zeros(n + 1, np.uint64)
     np.cumsum(value * _powers(n), out=prefix[1:])
 
-    def signature(block: int, ends: np.ndarray) -> tuple[np.ndarray, str]:
-        cuts = ends[trigger[ends] % np.uint32(block) == block - 1] if block > LEAST_BLOCK else ends
+    def signature(cuts: np.ndarray) -> str:
         bounds = np.unique(np.concatenate([[0], cuts + 1, [n]]))
         sums = prefix[bounds[1:]] - prefix[bounds[:-1]]
         lowered = sums * inverse_power(bounds[:-1])
-        return cuts, ALPHABET[(mix64(lowered ^ np.diff(bounds).astype(np.uint64)) >> np.uint64(58)).astype(np.int64)].tobytes().decode()
+        return ALPHABET[(mix64(lowered ^ np.diff(bounds).astype(np.uint64)) >> np.uint64(58)).astype(np.int64)].tobytes().decode()
 
-    cuts = np.flatnonzero(trigger % np.uint32(LEAST_BLOCK) == LEAST_BLOCK - 1)
-    block, levels = LEAST_BLOCK, [cuts]
-    while len(levels[-1]) >= LEAST_CHUNKS:  # a cut at twice the block size is one at the block size
+    block, cuts = LEAST_BLOCK, np.flatnonzero(trigger % np.uint32(LEAST_BLOCK) == LEAST_BLOCK - 1)
+    coarser = cuts
+    while len(coarser) >= LEAST_CHUNKS:  # a cut at twice the block size is one at the block size
+        cuts = coarser
         block *= 2
-        levels.append(levels[-1][trigger[levels[-1]] % np.uint32(block) == block - 1])
-    at = max(0, len(levels) - 2)
-    block = LEAST_BLOCK << at
-    _, first = signature(block, levels[at])
-    _, second = signature(2 * block, levels[at])
-    return f"{block}:{first}:{second}"
+        coarser = cuts[trigger[cuts] % np.uint32(block) == block - 1]
+    block = max(LEAST_BLOCK, block // 2)
+    out = [signature(cuts)]
+    for i in range(1, LEVELS):
+        cuts = cuts[trigger[cuts] % np.uint32(block << i) == (block << i) - 1]
+        out.append(signature(cuts))
+    return ":".join([str(block), *out])
 
 
 _INVERSE = np.uint64(pow(int(_P), -1, 1 << 64))
@@ -114,16 +116,11 @@ def likeness(a: str, b: str) -> float:
     """Likeness of two fingerprints, 0 to 1; 0 at block sizes that don't meet."""
     if a == b:
         return 1.0
-    (x, x1, x2), (y, y1, y2) = ((int(f[0]), f[1], f[2]) for f in (a.split(":"), b.split(":")))
-    if not x1 or not y1:
+    x, y = ({int(f[0]) << i: s for i, s in enumerate(f[1:])} for f in (a.split(":"), b.split(":")))
+    common = min((k for k in x if k in y and x[k] and y[k]), default=None)
+    if common is None or (min(x) != min(y) and min(len(x[common]), len(y[common])) < COMMON):
         return 0.0
-    if x == y:
-        return max(signature_likeness(x1, y1), signature_likeness(x2, y2))
-    if x == 2 * y:
-        return signature_likeness(x1, y2)
-    if y == 2 * x:
-        return signature_likeness(x2, y1)
-    return 0.0
+    return signature_likeness(x[common], y[common])
 
 
 def edited(text: str | None, other: str | None) -> str:

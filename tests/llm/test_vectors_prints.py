@@ -76,8 +76,9 @@ def test_fingerprints():
     assert fp.likeness(fp.fingerprint(a), fp.fingerprint(a[:5000] + "x" + a[5000:])) > 0.9
     assert 0.4 < fp.likeness(fp.fingerprint(a), fp.fingerprint(fp.edited(a, b))) < 0.8
     assert fp.likeness(fp.fingerprint(None), fp.fingerprint("")) == 1 and fp.likeness(fp.fingerprint("a"), fp.fingerprint("")) == 0
-    block, one, two = fp.fingerprint(a).split(":")
-    assert int(block) % 3 == 0 and len(one) >= 64 and len(two) < len(one)
+    block, *levels = fp.fingerprint(a).split(":")
+    assert int(block) % 3 == 0 and len(levels) == fp.LEVELS and len(levels[0]) >= 64
+    assert sorted(map(len, levels), reverse=True) == list(map(len, levels))
 
 
 def test_common_length():
