@@ -161,7 +161,8 @@ def search(table: DataFrame, is_query: Column, *, top: int = 20, id_col: str = "
     tallied = table.sparkSession.sparkContext.broadcast((counts.reshape(-1, width), index.share * n))
 
     queries = rows.where(is_query)
-    distinct = queries.select("v").distinct().join(entries.select("entry", "v"), "v")
+    distinct = save(queries.select("v").distinct().join(entries.select("entry", "v"), "v").select("entry", "v"), "asked")
+    query_blocks = max(1, -(-distinct.count() // QUERIES))  # each entry block is sent to each query block that visits it
 
     def pack_queries(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -174,7 +175,7 @@ def search(table: DataFrame, is_query: Column, *, top: int = 20, id_col: str = "
                 cols = [pa.array([int(ids[0])], pa.int64()), pa.array([ids.tobytes()], pa.binary()), pa.array([x.tobytes()], pa.binary()), pa.array([least.tobytes()], pa.binary()), pa.array([np.flatnonzero(reach).tolist()], pa.list_(pa.int32()))]
                 yield pa.record_batch(cols, names=["block", "q_ids", "q", "least", "firsts"])
 
-    asked = distinct.repartition(max(1, min(pieces(rows), n // QUERIES)), "entry").select("entry", "v")
+    asked = distinct.repartition(query_blocks, "entry")
     asked = save(asked.mapInArrow(pack_queries, "block long, q_ids binary, q binary, least binary, firsts array<int>"), "queries")
 
     slices = np.maximum(1, -(-counts.reshape(-1, width).sum(1) // ENTRIES))
