@@ -36,8 +36,20 @@ _SPREAD = mix64(np.arange(1, 257, dtype=np.uint64))
 _P = np.uint64(0x9E3779B97F4A7C15 | 1)
 
 
-def _powers(n: int) -> np.ndarray:
-    return np.cumprod(np.concatenate([[np.uint64(1)], np.full(max(0, n - 1), _P, np.uint64)]), dtype=np.uint64)[:n]
+_INVERSE = np.uint64(pow(int(_P), -1, 1 << 64))
+#: Bytes of a text up to which a worker keeps the tables of powers.
+KEPT_POWERS = 1 << 20
+_kept: list[tuple[np.ndarray, np.ndarray]] = []
+
+
+def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
+    """The multiplier's powers 0 to n - 1, or more, and their inverses, modulo 2**64."""
+    if n <= KEPT_POWERS and _kept:
+        return _kept[0]
+    found = tuple(np.cumprod(np.concatenate([[np.uint64(1)], np.full(max(n, KEPT_POWERS) - 1, x, np.uint64)]), dtype=np.uint64) for x in (_P, _INVERSE))
+    if n <= KEPT_POWERS:
+        _kept.append(found)
+    return found
 
 
 def fingerprint(text: str | None) -> str:
@@ -54,13 +66,13 @@ def fingerprint(text: str | None) -> str:
     trigger = (mix64(rolling) >> np.uint64(32)).astype(np.uint32)
     # chunk hashes by differences of a polynomial prefix sum; multiplied up to a common power afterwards
     prefix = np.zeros(n + 1, np.uint64)
-    np.cumsum(value * _powers(n), out=prefix[1:])
+    raised, lowered = powers(n)
+    np.cumsum(value * raised[:n], out=prefix[1:])
 
     def signature(cuts: np.ndarray) -> str:
         bounds = np.unique(np.concatenate([[0], cuts + 1, [n]]))
         sums = prefix[bounds[1:]] - prefix[bounds[:-1]]
-        lowered = sums * inverse_power(bounds[:-1])
-        return ALPHABET[(mix64(lowered ^ np.diff(bounds).astype(np.uint64)) >> np.uint64(58)).astype(np.int64)].tobytes().decode()
+        return ALPHABET[(mix64(sums * lowered[bounds[:-1]] ^ np.diff(bounds).astype(np.uint64)) >> np.uint64(58)).astype(np.int64)].tobytes().decode()
 
     block, cuts = LEAST_BLOCK, np.flatnonzero(trigger % np.uint32(LEAST_BLOCK) == LEAST_BLOCK - 1)
     coarser = cuts
@@ -76,18 +88,6 @@ def fingerprint(text: str | None) -> str:
     return ":".join([str(block), *out])
 
 
-_INVERSE = np.uint64(pow(int(_P), -1, 1 << 64))
-
-
-def inverse_power(exponents: np.ndarray) -> np.ndarray:
-    """The inverse of the multiplier, to each exponent, modulo 2**64."""
-    out, base, e = np.ones(len(exponents), np.uint64), int(_INVERSE), exponents.astype(np.uint64)
-    while e.any():
-        out = np.where(e & np.uint64(1), out * np.uint64(base), out)
-        base, e = base * base % (1 << 64), e >> np.uint64(1)
-    return out
-
-
 def common_length(a: str, b: str) -> int:
     """Length of the longest common subsequence, by bit-parallel steps."""
     masks: dict[str, int] = {}
