@@ -1,20 +1,17 @@
-"""Repeated passages by sparse suffix arrays.
+"""Repeated passages by sparse suffixes.
 
-A suffix is retained where a hash of its first words is the least in a window of such hashes, so equal
-passages retain equal places, and a passage of MIN_WORDS words has one within its first WINDOW words. The words from
-there that must still lie in the passage are the suffix's head. Heads that occur in one document only
-are dropped by a count; of the others, the suffixes are sorted over the cluster by head and the words
-behind it, and each is compared with its neighbours of other documents, in that order and in the order
-of the words before it. Matches extend left and right, as far as a passage of least length reaches;
-longer passages are covered by the suffixes along them. Neighbours across the borders of partitions
-are compared in a second pass over the rows at the borders.
+A suffix is retained where a hash of its first words is the least in a window of such hashes. Every run of MIN_WORDS
+words so has one retained place of its own within its first WINDOW words, the same one wherever the run occurs. The
+words from there that lie in each such run are the suffix's head. Heads that occur in one document only
+are dropped by a count; of the others, the runs around each head are compared as wholes, by the least and the
+greatest doc_id that hold each run: it is repeated if they differ, and a later copy in all documents but the least.
+The runs of a head with few places are compared inside one task; those of a hot head are rows of their own, counted
+with partial sums and joined back, so no task sees all of a hot head. Longer passages are covered by their runs.
 
 A passage stays in the document with the least doc_id; the words that a document shares with an earlier
 one are removed by ``without_repeats``.
 
-Words are white-space separated, A-Z lower-cased, and compared by 32-bit hashes behind the head, whose
-hash has 64 bits. Three documents with different overlaps around one head can hide a passage that is
-shorter than MIN_WORDS + WINDOW words from both orders.
+Words are white-space separated, A-Z lower-cased; runs are compared by 64-bit hashes.
 
 Defined results: null and short texts have no passages; repeats within one document don't count; rows
 that share a doc_id count as one document; an empty table gives an empty result.
@@ -36,11 +33,11 @@ from .near_dedup import word_hashes
 #: Least words of a passage; words whose hash ranks a place; places of a window.
 MIN_WORDS, RANK_WORDS, WINDOW = 50, 10, 25
 HEAD = MIN_WORDS - WINDOW + 1
-AROUND = WINDOW - 1
-#: Rows that a comparison step holds, and rows that it shares with the next one.
-STEP_ROWS, OVERLAP = 65_536, 16
+#: Rows that a comparison step holds at least; places of a head from which it is hot.
+STEP_ROWS, HOT = 65_536, 512
 
-SUFFIXES = "head long, behind binary, before binary, n_behind int, n_before int, doc_id long, place int"
+#: ``key`` is the head of a place, with the hashes of its runs from ``start``, or the hash of one run of a hot head at ``start``.
+RUNS = "key long, doc_id long, place int, start int, runs binary"
 _WORD = re.compile(r"[^\x20\x09-\x0D]+")
 _P = np.uint64(0x9E3779B97F4A7C15)
 
@@ -54,12 +51,12 @@ def rolled(w: np.ndarray, k: int) -> np.ndarray:
     return h
 
 
-def retained(w: np.ndarray) -> np.ndarray:
-    """Places with the least rank hash of some window (the leftmost of equal ones) and a whole head."""
-    rank = rolled(w, RANK_WORDS)
-    n = len(rank) - WINDOW + 1
-    if n < 1 or len(w) < MIN_WORDS:
+def own_places(w: np.ndarray) -> np.ndarray:
+    """For each run of MIN_WORDS words, the place with the least rank hash in its first WINDOW places (the leftmost of equal ones)."""
+    n = len(w) - MIN_WORDS + 1
+    if n < 1:
         return np.zeros(0, np.int64)
+    rank = rolled(w, RANK_WORDS)
     least, span = rank, 1
     while span * 2 <= WINDOW:  # least of each run of `span`, doubled
         least, span = np.minimum(least[:-span], least[span:]), span * 2
@@ -72,150 +69,133 @@ def retained(w: np.ndarray) -> np.ndarray:
         found |= new
         if found.all():
             break
-    places = np.unique(np.arange(n) + offsets)
-    return places[places + HEAD <= len(w)]
+    return np.arange(n) + offsets
+
+
+def retained(w: np.ndarray) -> np.ndarray:
+    """Places that are some run's own."""
+    return np.unique(own_places(w))
+
+
+def codes(w: np.ndarray) -> np.ndarray:
+    """Retained places, each with its distance from the first of its runs and their number (they stand together), in one number; the last bit is free."""
+    place, first, n = np.unique(own_places(w), return_index=True, return_counts=True)
+    return place << 11 | place - first << 6 | n << 1
+
+
+def run_hashes(heads_: np.ndarray) -> np.ndarray:
+    """Hashes of all runs of MIN_WORDS words, from those of HEAD words: two overlapping ones make a run."""
+    return mix64(heads_[: -(MIN_WORDS - HEAD)] * _P + heads_[MIN_WORDS - HEAD :])
 
 
 def heads(docs: DataFrame) -> DataFrame:
-    """(head, doc_id, place) of every retained suffix of (doc_id, text)."""
+    """(head, doc_id, code) of every retained suffix of (doc_id, text)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for at in range(0, batch.num_rows, 512):
                 part = batch.slice(at, 512)
-                keys, names, places = [], [], []
+                keys, names, found = [], [], []
                 for name, text in zip(part.column(0).to_pylist(), part.column(1), strict=True):
                     w = word_hashes(text.as_py())
-                    p = retained(w)
-                    if name is not None and len(p):
-                        keys.append(rolled(w, HEAD)[p].view(np.int64))
-                        names.append(np.full(len(p), name, np.int64))
-                        places.append(p.astype(np.int32))
+                    c = codes(w)
+                    if name is not None and len(c):
+                        keys.append(rolled(w, HEAD)[c >> 11].view(np.int64))
+                        names.append(np.full(len(c), name, np.int64))
+                        found.append(c)
                 if keys:
-                    yield pa.record_batch([pa.array(np.concatenate(x)) for x in (keys, names, places)], names=["head", "doc_id", "place"])
+                    yield pa.record_batch([pa.array(np.concatenate(x)) for x in (keys, names, found)], names=["head", "doc_id", "code"])
 
-    return docs.mapInArrow(run, "head long, doc_id long, place int")
+    return docs.mapInArrow(run, "head long, doc_id long, code long")
 
 
-def suffixes(docs: DataFrame, places: DataFrame) -> DataFrame:
-    """Rows of SUFFIXES for (doc_id, places array) of (doc_id, text)."""
+def runs_around(docs: DataFrame, places: DataFrame) -> DataFrame:
+    """Rows of RUNS for (doc_id, codes array) of (doc_id, text); the last bit of a code marks a hot head."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        around = np.arange(AROUND)
         for batch in batches:
             for at in range(0, batch.num_rows, 256):
                 part = batch.slice(at, 256)
-                for name, text, at_ in zip(part.column(0).to_pylist(), part.column(1), part.column(2), strict=True):
+                for name, text, codes_ in zip(part.column(0).to_pylist(), part.column(1), part.column(2), strict=True):
                     w = word_hashes(text.as_py())
-                    p = np.unique(np.array(at_.as_py(), np.int64))
-                    p = p[p + HEAD <= len(w)]
-                    if not len(p):
+                    c = np.unique(codes_.values.to_numpy())
+                    place, n, hot = c >> 11, c >> 1 & 31, (c & 1).astype(bool)
+                    start = place - (c >> 6 & 31)
+                    fits = start + n - 1 + MIN_WORDS <= len(w)  # a code may be of another text under the same doc_id
+                    place, n, hot, start = place[fits], n[fits], hot[fits], start[fits]
+                    if not len(place):
                         continue
-                    short = np.concatenate([np.zeros(AROUND, ">u4"), (w & np.uint64(0xFFFFFFFF)).astype(">u4"), np.zeros(AROUND, ">u4")])
-                    behind = short[p[:, None] + AROUND + HEAD + around]
-                    before = short[p[:, None] + AROUND - 1 - around]
-                    raw = [pa.FixedSizeBinaryArray.from_buffers(pa.binary(4 * AROUND), len(p), [None, pa.py_buffer(np.ascontiguousarray(x).tobytes())]).cast(pa.binary()) for x in (behind, before)]
-                    ends = [np.minimum(AROUND, len(w) - p - HEAD).astype(np.int32), np.minimum(AROUND, p).astype(np.int32)]
-                    cols = [pa.array(rolled(w, HEAD)[p].view(np.int64)), *raw, *map(pa.array, ends), pa.array(np.full(len(p), name, np.int64)), pa.array(p.astype(np.int32))]
-                    yield pa.record_batch(cols, names=[c.split()[0] for c in SUFFIXES.split(", ")])
-
-    joined = docs.join(places, "doc_id").select("doc_id", "text", "places")
-    return joined.mapInArrow(run, SUFFIXES)
-
-
-def _others(head: np.ndarray, doc: np.ndarray) -> list[np.ndarray]:
-    """For sorted rows, the nearest rows of the same head on either side that have another, and then an earlier, doc_id; -1 for none."""
-    n = len(head)
-    new = np.flatnonzero(np.concatenate([[True], (head[1:] != head[:-1]) | (doc[1:] != doc[:-1])]))
-    run = np.searchsorted(new, np.arange(n), side="right") - 1
-    behind = np.append(new, -1)[run + 1]
-    found = [new[run] - 1, behind]
-    heads_, docs_ = head.tolist(), doc.tolist()
-    for way in (range(n), range(n - 1, -1, -1)):
-        near, stack, last = [-1] * n, [], None
-        for i in way:
-            if heads_[i] != last:
-                last = heads_[i]
-                stack.clear()
-            d = docs_[i]
-            while stack and docs_[stack[-1]] >= d:
-                stack.pop()
-            if stack:
-                near[i] = stack[-1]
-            stack.append(i)
-        found.append(np.array(near, np.int64))
-    return found
-
-
-class _Rows:
-    """Suffix rows as arrays, and for each row the words left and right of its head that match another (0) or an earlier (1) document's."""
-
-    def __init__(self, t: pa.Table):
-        self.head, self.doc, self.place = (t.column(c).to_numpy() for c in ("head", "doc_id", "place"))
-        self.ends = [t.column(c).to_numpy().astype(np.int64) for c in ("n_behind", "n_before")]
-        raw = [b"".join(t.column(c).to_pylist()) for c in ("behind", "before")]
-        self.words = [np.frombuffer(x, ">u4").reshape(len(self.head), AROUND) for x in raw]
-        self.right, self.left = np.full((2, len(self.head)), -1), np.full((2, len(self.head)), -1)
-        self.compare(np.arange(len(self.head)))
-        before = np.frombuffer(raw[1], f"S{4 * AROUND}") if len(self.head) else np.zeros(0, "S1")
-        self.compare(np.lexsort((self.doc, before, self.head)))
-
-    def compare(self, order: np.ndarray) -> None:
-        """Widen the matches by the neighbours in this order."""
-        h = self.head[order]
-        for k, other in enumerate(_others(h, self.doc[order]) if len(order) else ()):
-            ok = np.flatnonzero(other >= 0)
-            ok = ok[h[ok] == h[other[ok]]]
-            a, b = order[ok], order[other[ok]]
-            right, left = (np.minimum(np.cumprod(w[a] == w[b], 1, dtype=np.uint8).sum(1), np.minimum(n[a], n[b])) for w, n in zip(self.words, self.ends, strict=True))
-            long = left + right + HEAD >= MIN_WORDS
-            for kept, new in ((self.right[k // 2], right), (self.left[k // 2], left)):
-                kept[a[long]] = np.maximum(kept[a[long]], new[long])
-
-
-def neighbour_matches(sorted_rows: DataFrame) -> DataFrame:
-    """Matches of sorted partitions of SUFFIXES, and with ``start`` null the rows at their borders."""
-    names = [c.split()[0] for c in SUFFIXES.split(", ")]
-    out_names = [*names, "start", "end", "later_start", "later_end"]
-
-    def matched(t: pa.Table) -> pa.RecordBatch:
-        rows = _Rows(t)
-        good = np.flatnonzero(rows.right[0] >= 0)
-        none, nothing = pa.nulls(len(good), pa.binary()), pa.nulls(len(good), pa.int32())
-        place = rows.place[good]
-        cols = [pa.array(rows.head[good]), none, none, nothing, nothing, pa.array(rows.doc[good]), pa.array(place)]
-        for k in (0, 1):
-            left, right = rows.left[k][good], rows.right[k][good]
-            cols += [pa.array((place - left).astype(np.int32), mask=left < 0), pa.array((place + HEAD + right).astype(np.int32), mask=left < 0)]
-        return pa.record_batch(cols, names=out_names)
-
-    def border(t: pa.Table) -> list[pa.RecordBatch]:
-        blank = pa.nulls(t.num_rows, pa.int32())
-        return pa.table([*t.select(names).columns, *[blank] * 4], names=out_names).to_batches()
+                    heads_ = rolled(w, HEAD)
+                    hashes = run_hashes(heads_)
+
+                    def spread(some: np.ndarray, start=start, n=n) -> np.ndarray:
+                        before = np.cumsum(n[some]) - n[some]
+                        return np.repeat(start[some] - before, n[some]) + np.arange(n[some].sum())
+
+                    for kind in (False, True):
+                        some = np.flatnonzero(hot == kind)
+                        if not len(some):
+                            continue
+                        each = spread(some)
+                        if kind:
+                            key, of, first, runs = hashes[each], np.repeat(place[some], n[some]), each, pa.nulls(len(each), pa.binary())
+                        else:
+                            key, of, first = heads_[place[some]], place[some], start[some]
+                            ends = np.concatenate([[0], np.cumsum(8 * n[some])]).astype(np.int32)
+                            runs = pa.Array.from_buffers(pa.binary(), len(some), [None, pa.py_buffer(ends.tobytes()), pa.py_buffer(hashes[each].tobytes())])
+                        cols = [pa.array(key.view(np.int64)), pa.array(np.full(len(key), name, np.int64)), pa.array(of.astype(np.int32)), pa.array(first.astype(np.int32)), runs]
+                        yield pa.record_batch(cols, names=[x.split()[0] for x in RUNS.split(", ")])
+
+    joined = docs.join(places, "doc_id").select("doc_id", "text", "codes")
+    return joined.mapInArrow(run, RUNS)
+
+
+def shared_runs(t: pa.Table) -> pa.RecordBatch:
+    """(doc_id, start, end, later_start, later_end) of the places in whole heads that have a repeated run."""
+    doc, start = (t.column(c).to_numpy() for c in ("doc_id", "start"))
+    raw = t.column("runs").to_pylist()
+    n = np.fromiter(map(len, raw), np.int64, len(raw)) // 8
+    runs = np.frombuffer(b"".join(raw), np.int64)
+    firsts = np.cumsum(n) - n
+    of = np.repeat(np.arange(len(n)), n)
+    at = start[of] + np.arange(len(runs)) - firsts[of]
+    order = np.argsort(runs, kind="stable")
+    groups = np.flatnonzero(np.concatenate([[True], runs[order][1:] != runs[order][:-1]]))
+    sizes = np.diff(np.append(groups, len(runs)))
+    docs = doc[of][order]
+    least, most = np.empty(len(runs), np.int64), np.empty(len(runs), np.int64)
+    least[order], most[order] = (np.repeat(f.reduceat(docs, groups), sizes) for f in (np.minimum, np.maximum))
+    spans = []
+    for ok in (least != most, least < doc[of]):  # runs of a place overlap: what they cover has no gap
+        a = np.minimum.reduceat(np.where(ok, at, np.iinfo(np.int32).max), firsts)
+        b = np.maximum.reduceat(np.where(ok, at, -1), firsts)
+        spans += [(a, b < 0), (b + MIN_WORDS, b < 0)]
+    good = np.flatnonzero(~spans[0][1])
+    cols = [pa.array(doc[good]), *[pa.array(x[good].astype(np.int32), mask=none[good]) for x, none in spans]]
+    return pa.record_batch(cols, names=["doc_id", "start", "end", "later_start", "later_end"])
+
+
+def compare(sorted_rows: DataFrame) -> DataFrame:
+    """The spans of shared_runs() for partitions of RUNS that hold whole heads, sorted by them."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[pa.RecordBatch] = []
-        n, first = 0, True
-        last: pa.Table | None = None
+        n = 0
         for batch in batches:
             held.append(batch)
             n += batch.num_rows
             if n >= STEP_ROWS:
-                t = pa.Table.from_batches(held)
-                if first:
-                    yield from border(t.slice(0, OVERLAP))
-                    first = False
-                yield matched(t)
-                last = t.slice(max(0, t.num_rows - OVERLAP)).combine_chunks()
-                held, n = last.to_batches(), last.num_rows
-        if held:
-            t = pa.Table.from_batches(held)
-            if first:
-                yield from border(t.slice(0, OVERLAP))
-            yield matched(t)
-            yield from border(t.slice(max(0, t.num_rows - OVERLAP)))
-
-    return sorted_rows.mapInArrow(run, SUFFIXES + ", start int, end int, later_start int, later_end int")
+                t = pa.Table.from_batches(held).combine_chunks()
+                key = t.column("key").to_numpy()
+                whole = int(np.searchsorted(key, key[-1]))  # the last head may go on
+                if whole:
+                    yield shared_runs(t.slice(0, whole))
+                held = t.slice(whole).to_batches()
+                n = n - whole
+        if n:
+            yield shared_runs(pa.Table.from_batches(held))
+
+    return sorted_rows.mapInArrow(run, "doc_id long, start int, end int, later_start int, later_end int")
 
 
 def matches(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -224,22 +204,19 @@ def matches(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     found = save(heads(rows), "heads")
     # saved first: Spark splits a hot head's partition only where both sides of the join are shuffled for it
-    twice = save(found.groupBy("head").agg(F.min("doc_id").alias("a"), F.max("doc_id").alias("b")).where("a <> b").select("head"), "repeated-heads")
-    places = found.join(twice, "head").groupBy("doc_id").agg(F.collect_list("place").alias("places"))
-    order = ["head", "behind", "before", "doc_id", "place"]
-    every = suffixes(rows, places)
-    compared = save(neighbour_matches(every.repartitionByRange(pieces(every), *order).sortWithinPartitions(*order)), "matches")
-    borders = compared.where("start is null").select(*[c.split()[0] for c in SUFFIXES.split(", ")])
-    again = neighbour_matches(borders.coalesce(1).sortWithinPartitions(*order)).where("start is not null")
-    spans = ["start", "end", "later_start", "later_end"]
-    keep = ["head", "doc_id", "place", *spans]
-    whole = compared.where("start is not null").select(*keep).unionByName(again.select(*keep))
-    whole = save(whole.groupBy("head", "doc_id", "place").agg(*[(F.min if "start" in c else F.max)(c).alias(c) for c in spans]), "passages")
-    # the earlier document of a head with more rows than border rows may be in another partition
-    first = save(whole.groupBy("head").agg(F.min("doc_id").alias("first"), (F.count("*") > OVERLAP).alias("many")), "first-heads")
-    blind = F.col("many") & (F.col("doc_id") > F.col("first"))
-    later = [F.coalesce(F.col(f"later_{c}"), F.when(blind, F.col(c))) for c in ("start", "end")]
-    return whole.join(first, "head").select("doc_id", "start", "end", later[0].alias("later_start"), later[1].alias("later_end"))
+    counts = found.groupBy("head").agg(F.min("doc_id").alias("a"), F.max("doc_id").alias("b"), F.count("*").alias("n"))
+    twice = save(counts.where("a <> b").select("head", (F.col("n") > HOT).cast("long").alias("hot")), "repeated-heads")
+    places = found.join(twice, "head").groupBy("doc_id").agg(F.collect_list(F.col("code") + F.col("hot")).alias("codes"))
+    every = save(runs_around(rows, places), "runs")
+    cold = every.where("runs is not null")
+    few = compare(cold.repartition(pieces(cold), "key").sortWithinPartitions("key"))
+    hot = every.where("runs is null").select("key", "doc_id", "place", "start")
+    ends = save(hot.groupBy("key").agg(F.min("doc_id").alias("a"), F.max("doc_id").alias("b")).where("a <> b").select("key", "a"), "repeated-runs")
+    later = F.when(F.col("doc_id") > F.col("a"), F.col("start"))
+    each = hot.join(ends, "key").select("doc_id", "place", "start", later.alias("later"))
+    spans = each.groupBy("doc_id", "place").agg(*[f(c).alias(n) for c, k in (("start", ""), ("later", "later_")) for f, n in ((F.min, f"{k}start"), (F.max, f"{k}end"))])
+    many = spans.select("doc_id", "start", (F.col("end") + MIN_WORDS).alias("end"), "later_start", (F.col("later_end") + MIN_WORDS).alias("later_end"))
+    return few.unionByName(many)
 
 
 def _cover(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:

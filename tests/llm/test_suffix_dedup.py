@@ -86,3 +86,15 @@ def test_removal_keeps_the_first_and_all_columns(spark):
 def test_cut():
     assert sd.cut("a  b\nc d ", [(1, 3)]) == "a  d "
     assert sd.cut("a b", [(0, 2)]) == "" and sd.cut("a b", []) == "a b"
+
+
+def test_first_copies_around_a_hot_head_stay(spark, monkeypatch):
+    monkeypatch.setattr(sd, "HOT", 20, raising=False)
+    rng = np.random.default_rng(5)
+    for n in (26, 38, 49):
+        template, rows = words(rng, n), []
+        for d in range(0, 60, 2):  # each two share words of their own around the template
+            left, right = words(rng, 24), words(rng, 24)
+            rows += [(d + k, " ".join(words(rng, 9) + left + template + right + words(rng, 9))) for k in (0, 1)]
+        got, want = spans(spark, rows), brute(rows)
+        assert got == want and set(want[0]) == set(range(60)) and set(want[1]) == set(range(1, 60, 2))
