@@ -98,3 +98,17 @@ def test_first_copies_around_a_hot_head_stay(spark, monkeypatch):
             rows += [(d + k, " ".join(words(rng, 9) + left + template + right + words(rng, 9))) for k in (0, 1)]
         got, want = spans(spark, rows), brute(rows)
         assert got == want and set(want[0]) == set(range(60)) and set(want[1]) == set(range(1, 60, 2))
+
+
+def test_a_hot_head_in_many_partitions(spark, monkeypatch):
+    rng = np.random.default_rng(6)
+    template = words(rng, 45)
+    rows = []
+    for pair in range(60):  # two documents that agree on one side of the template and differ on the other
+        same, left = words(rng, 15), pair % 2 == 0
+        rows += [(d, " ".join(words(rng, 20) + same * left + template + same * (not left) + words(rng, 20))) for d in (pair, 1000 - pair)]
+    want = brute(rows)
+    assert len(want[0]) == 120
+    for hot in (20, 10_000):
+        monkeypatch.setattr(sd, "HOT", hot, raising=False)
+        assert spans(spark, rows) == want
