@@ -11,6 +11,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window as W
 
+from .state import save
 from .tables import table
 
 SUPPLIER, NATION, REGION = 1_000_000_000, 2_000_000_000, 3_000_000_000
@@ -108,21 +109,38 @@ def blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _links(cliques.unionByName(noise))
 
 
-def neardup(spark: SparkSession, sf_dir: str, least: float = 0.5, most_documents: int = 200) -> DataFrame:
-    """Documents by the Jaccard similarity of their word 5-shingles, in percent; shingles in more than ``most_documents`` documents propose no pair."""
+def neardup(spark: SparkSession, sf_dir: str, least: float = 0.5) -> DataFrame:
+    """Documents by the Jaccard similarity of their word 5-shingles, in percent.
+
+    Documents with equal sets are one node. Of two sets that are similar enough, the first shingles in one common order
+    meet: all but ``least`` of each set, and one more. Rare shingles come first; pairs that meet are compared on full sets.
+    """
     words = F.split(F.regexp_replace(F.trim(F.lower("text")), r"\s+", " "), " ")
     # five shifted copies of the words side by side; a column of words inside a lambda would be split anew for each run
     starts = F.greatest(F.size("words") - 4, F.lit(1))
     beside = F.arrays_zip(*[F.slice("words", i + 1, starts).alias(f"w{i}") for i in range(5)])
-    runs = F.array_distinct(F.transform(beside, lambda x: F.concat_ws(" ", *[x[f"w{i}"] for i in range(5)])))
-    sets = table(spark, sf_dir, "documents", "doc_id", "text").select("doc_id", words.alias("words")).select("doc_id", runs.alias("runs")).select("doc_id", F.size("runs").alias("n"), F.explode("runs").alias("run"))
-    rows = sets.select("doc_id", "n", F.md5("run").alias("run"))
-    some = rows.groupBy("run").count().where(F.col("count").between(2, most_documents)).select("run")
-    rows = rows.join(some, "run")
-    a, b = rows.select("run", F.col("doc_id").alias("src"), F.col("n").alias("na")), rows.select("run", F.col("doc_id").alias("dst"), F.col("n").alias("nb"))
-    shared = a.join(b, "run").where("src < dst").groupBy("src", "dst", "na", "nb").agg(F.count("*").alias("k"))
-    similar = shared.withColumn("j", F.col("k") / (F.col("na") + F.col("nb") - F.col("k")))
-    return similar.where(F.col("j") >= least).select("src", "dst", F.floor(F.col("j") * 100).cast("long").alias("w"))
+    runs = F.array_distinct(F.transform(beside, lambda x: F.md5(F.concat_ws(" ", *[x[f"w{i}"] for i in range(5)]))))
+    rows = table(spark, sf_dir, "documents", "doc_id", "text").where("text is not null").select("doc_id", words.alias("words")).select("doc_id", F.array_sort(runs).alias("runs"))
+    rows = save(rows.withColumn("node", F.md5(F.concat_ws("", "runs"))), "shingles")
+    member = rows.select("doc_id", "node").distinct()
+    sets = save(rows.dropDuplicates(["node"]).select("node", "runs", F.size("runs").alias("n")), "sets")
+    every = sets.select("node", "n", F.explode("runs").alias("run"))
+    ranked = every.join(every.groupBy("run").agg(F.count("*").alias("f")), "run").groupBy("node", "n").agg(F.array_sort(F.collect_list(F.struct("f", "run"))).alias("ranked"))
+    first = F.slice("ranked", 1, F.col("n") - F.ceil(F.col("n") * least - 1e-9).cast("int") + 1)
+    rare = save(ranked.select("node", "n", F.explode(first).alias("x")).where("x.f > 1").select("node", "n", "x.run"), "first-shingles")
+    a, b = rare.select("run", F.col("node").alias("a"), F.col("n").alias("na")), rare.select("run", F.col("node").alias("b"), F.col("n").alias("nb"))
+    near = (F.col("a") < F.col("b")) & (F.least("na", "nb") >= F.greatest("na", "nb") * least - 1e-9)
+    meet = a.join(b, "run").where(near).select("a", "b").distinct()
+    full = lambda x: sets.select(F.col("node").alias(x), F.col("runs").alias(f"runs_{x}"), F.col("n").alias(f"n{x}"))
+    k = F.size(F.array_intersect("runs_a", "runs_b"))
+    shared = meet.join(full("a"), "a").join(full("b"), "b").select("a", "b", "na", "nb", k.alias("k"))
+    j = F.col("k") / (F.col("na") + F.col("nb") - F.col("k"))
+    similar = shared.where(j >= least).select("a", "b", F.floor(j * 100).cast("long").alias("w"))
+    ends = lambda x: member.select(F.col("node").alias(x), F.col("doc_id").alias(f"doc_{x}"))
+    apart = similar.join(ends("a"), "a").join(ends("b"), "b").where("doc_a <> doc_b").select(F.least("doc_a", "doc_b").alias("src"), F.greatest("doc_a", "doc_b").alias("dst"), "w")
+    other = member.withColumnRenamed("doc_id", "dst")
+    equal = member.withColumnRenamed("doc_id", "src").join(other, "node").where("src < dst").select("src", "dst", F.lit(100).cast("long").alias("w"))
+    return apart.unionByName(equal)
 
 
 def knn(spark: SparkSession, sf_dir: str, k: int = 10, block: int = 2_048) -> DataFrame:

@@ -107,3 +107,20 @@ def test_entry(spark):
     out = entry.entry(spark)
     assert out.columns == ["v", "module"] and out.count() == 150
     assert set(entry.oracle_sql()) <= set(entry.queries())
+
+
+def test_near_duplicates_of_common_text(spark, tmp_path):
+    base = [f"w{i}" for i in range(40)]
+    texts = [" ".join(base)] * 205 + [" ".join([*base, *(f"x{i}-{d}" for i in range(10 + d))]) for d in range(12)] + ["", "a b", "A  b", None]
+    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    sets = []
+    for t in texts:
+        w = t.lower().split() if t else [""]
+        sets.append({tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if t is not None else set())
+    want = set()
+    for a in range(len(sets)):
+        for b in range(a + 1, len(sets)):
+            k = len(sets[a] & sets[b])
+            if k and 2 * k >= len(sets[a] | sets[b]):
+                want.add((a, b, 100 * k // len(sets[a] | sets[b])))
+    assert {tuple(r) for r in workloads.neardup(spark, str(tmp_path)).collect()} == want and len(want) > 20_000
