@@ -223,12 +223,12 @@ add("sequential_blocks", lambda s, d: sequential.run_sequential(built("blocks")(
 add("bulk_blocks", lambda s, d: bulk.run_bulk(built("blocks")(s, d)).assign)
 add("bulk_geo", lambda s, d: bulk.run_bulk(built("geo")(s, d)).assign)
 add("bulk_warm_start_blocks", lambda s, d: bulk.run_bulk(g := built("blocks")(s, d), start=G.from_labels(g, truth("blocks", s, d).withColumnRenamed("module", "label"))).assign)
-add("distributed_blocks", lambda s, d: distributed.run_distributed(built("blocks")(s, d), d_high="auto", max_sweeps=10, max_levels=3).assign)
-add("distributed_1d_blocks", lambda s, d: distributed.run_distributed(built("blocks")(s, d), partitioning="one_d", max_sweeps=10, max_levels=3).assign)
-add("distributed_local_min_trade", lambda s, d: distributed.run_distributed(built("trade")(s, d), preset="paper", max_levels=2, max_sweeps=4).assign)
+add("distributed_blocks", lambda s, d: distributed.run_distributed(built("blocks")(s, d), d_high="auto").assign)
+add("distributed_1d_blocks", lambda s, d: distributed.run_distributed(built("blocks")(s, d), partitioning="one_d").assign)
+add("distributed_local_min_trade", lambda s, d: distributed.run_distributed(built("trade")(s, d), preset="paper").assign)
 for _x in (experiments.x1_convergence, experiments.x2_merge_rate, experiments.x3_quality, experiments.x4_workload, experiments.x5_ghosts, experiments.x6_breakdown, experiments.x7_scaling, experiments.x9_speedup, experiments.x10_threshold, experiments.x11_stage_split, experiments.x12_ablation):
     add(_x.__name__, _x)
-add("x8_efficiency", lambda s, d: experiments.x8_efficiency(experiments.x7_scaling(s, d, max_sweeps=2)))
+add("x8_efficiency", lambda s, d: experiments.x8_efficiency(experiments.x7_scaling(s, d)))
 
 # around the graphs
 add("community_profile_rollup", lambda s, d: relops.profile(table(s, d, "customer", "c_custkey", "c_mktsegment", "c_acctbal"), truth("geo", s, d), "c_custkey", [F.count("*").alias("n"), F.round(F.sum("c_acctbal"), 2).alias("balance")], ("module", "c_mktsegment")), "SELECT c_nationkey::BIGINT + 2000000000 AS module, c_mktsegment, count(*)::BIGINT AS n, round(sum(c_acctbal), 2) AS balance FROM customer GROUP BY ROLLUP (c_nationkey::BIGINT + 2000000000, c_mktsegment)")

@@ -26,8 +26,8 @@ from .sequential import run_sequential
 METHODS: dict[str, Callable[[FlowGraph], ClusterResult]] = {
     "sequential": run_sequential,
     "bulk": run_bulk,
-    "distributed": lambda g: run_distributed(g, d_high="auto", max_sweeps=12, max_levels=4),
-    "distributed_1d": lambda g: run_distributed(g, partitioning="one_d", max_sweeps=12, max_levels=4),
+    "distributed": lambda g: run_distributed(g, d_high="auto"),
+    "distributed_1d": lambda g: run_distributed(g, partitioning="one_d"),
 }
 
 
@@ -103,13 +103,13 @@ def x6_breakdown(spark: SparkSession, sf_dir: str, names: Sequence[str] = ("trad
     return union(parts)
 
 
-def x7_scaling(spark: SparkSession, sf_dir: str, names: Sequence[str] = ("blocks",), ps: Sequence[int] = (1, 4, 8), max_sweeps: int = 4) -> DataFrame:
+def x7_scaling(spark: SparkSession, sf_dir: str, names: Sequence[str] = ("blocks",), ps: Sequence[int] = (1, 4, 8)) -> DataFrame:
     """(graph, p, stage, seconds): time of the delegate stage and the plain stages, by number of partitions."""
     parts = []
     for name in names:
         g = graph(spark, sf_dir, name)
         for p in ps:
-            r = run_distributed(g, p=p, d_high="auto", max_sweeps=max_sweeps, max_levels=2)
+            r = run_distributed(g, p=p, d_high="auto")
             parts.append(cost.stage_times(r.trace).select(F.lit(name).alias("graph"), F.lit(p).alias("p"), "stage", "seconds"))
     return union(parts)
 

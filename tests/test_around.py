@@ -124,3 +124,27 @@ def test_near_duplicates_of_common_text(spark, tmp_path):
             if k and 2 * k >= len(sets[a] | sets[b]):
                 want.add((a, b, 100 * k // len(sets[a] | sets[b])))
     assert {tuple(r) for r in workloads.neardup(spark, str(tmp_path)).collect()} == want and len(want) > 20_000
+
+
+def test_registered_distributed_runs_are_not_cut_short(monkeypatch):
+    from flowcluster import catalog
+    from flowcluster.plans import distributed, experiments
+
+    seen = []
+
+    class Seen(Exception):
+        pass
+
+    def run(g, **options):
+        seen.append(options)
+        raise Seen
+
+    monkeypatch.setattr(distributed, "run_distributed", run)
+    monkeypatch.setattr(experiments, "run_distributed", run)
+    monkeypatch.setattr(experiments, "graph", lambda *a: None)
+    calls = [lambda n=n: catalog.queries()[n](None, "") for n in ("distributed_blocks", "distributed_1d_blocks", "distributed_local_min_trade", "x7_scaling", "x8_efficiency")]
+    calls += [lambda m=m: experiments.METHODS[m](None) for m in ("distributed", "distributed_1d")]
+    for call in calls:
+        with pytest.raises(Seen):
+            call()
+    assert len(seen) == 7 and not any({"max_sweeps", "max_levels"} & set(o) for o in seen)
