@@ -91,14 +91,14 @@ def x5_ghosts(spark: SparkSession, sf_dir: str, names: Sequence[str] = ("geo", "
     return _placed(spark, sf_dir, names, ps, cost.ghosts, d_high)
 
 
-def x6_breakdown(spark: SparkSession, sf_dir: str, names: Sequence[str] = ("trade",), ps: Sequence[int] = (2, 8), max_sweeps: int = 2) -> DataFrame:
-    """(graph, p, level, sweep, component, seconds) of the first rounds, with forced stage boundaries."""
+def x6_breakdown(spark: SparkSession, sf_dir: str, names: Sequence[str] = ("trade",), ps: Sequence[int] = (2, 8)) -> DataFrame:
+    """(graph, p, level, sweep, component, seconds) of every round, with forced stage boundaries."""
     parts = []
     for name in names:
         g = graph(spark, sf_dir, name)
         for p in ps:
             timed: list[tuple] = []
-            run_distributed(g, p=p, d_high="auto", max_sweeps=max_sweeps, max_levels=1, timed=timed)
+            run_distributed(g, p=p, d_high="auto", timed=timed)
             parts.append(spark.createDataFrame(timed, COMPONENTS).select(F.lit(name).alias("graph"), F.lit(p).alias("p"), "*"))
     return union(parts)
 
@@ -162,12 +162,12 @@ ABLATIONS = {
 }
 
 
-def x12_ablation(spark: SparkSession, sf_dir: str, name: str = "blocks", variants: Sequence[str] = tuple(ABLATIONS), max_sweeps: int = 4, max_levels: int = 1) -> DataFrame:
-    """(graph, variant, codelength, nmi, sweeps, oscillated): variants of the distributed run's first rounds, against the known groups."""
+def x12_ablation(spark: SparkSession, sf_dir: str, name: str = "blocks", variants: Sequence[str] = tuple(ABLATIONS)) -> DataFrame:
+    """(graph, variant, codelength, nmi, sweeps, oscillated): variants of the distributed run, against the known groups."""
     g, known = graph(spark, sf_dir, name), save(workloads.truth(name, spark, sf_dir), "truth")
     parts = []
     for v in variants:
-        r = run_distributed(g, d_high="auto", max_sweeps=max_sweeps, max_levels=max_levels, **ABLATIONS[v])
+        r = run_distributed(g, d_high="auto", **ABLATIONS[v])
         row = quality.measures(known, r.assign).select(F.lit(name).alias("graph"), F.lit(v).alias("variant"), F.lit(r.codelength).alias("codelength"), "nmi", F.lit(len(r.trace.collect())).alias("sweeps"), F.lit(r.oscillated).alias("oscillated"))
         parts.append(row)
     return union(parts)

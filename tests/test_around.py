@@ -142,9 +142,11 @@ def test_registered_distributed_runs_are_not_cut_short(monkeypatch):
     monkeypatch.setattr(distributed, "run_distributed", run)
     monkeypatch.setattr(experiments, "run_distributed", run)
     monkeypatch.setattr(experiments, "graph", lambda *a: None)
-    calls = [lambda n=n: catalog.queries()[n](None, "") for n in ("distributed_blocks", "distributed_1d_blocks", "distributed_local_min_trade", "x7_scaling", "x8_efficiency")]
+    monkeypatch.setattr(experiments, "save", lambda *a: None)
+    monkeypatch.setattr(workloads, "truth", lambda *a: None)
+    calls = [lambda n=n: catalog.queries()[n](None, "") for n in ("distributed_blocks", "distributed_1d_blocks", "distributed_local_min_trade", "x6_breakdown", "x7_scaling", "x8_efficiency", "x12_ablation")]
     calls += [lambda m=m: experiments.METHODS[m](None) for m in ("distributed", "distributed_1d")]
     for call in calls:
         with pytest.raises(Seen):
             call()
-    assert len(seen) == 7 and not any({"max_sweeps", "max_levels"} & set(o) for o in seen)
+    assert len(seen) == 9 and not any({"max_sweeps", "max_levels"} & set(o) for o in seen)
