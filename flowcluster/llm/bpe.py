@@ -1,18 +1,23 @@
 """Byte-pair encoding by a deterministic tokenization automaton.
 
-The automaton reads tokens and accepts exactly the token sequences that the merges produce. It starts
-as one state with a loop for each single symbol. Each merge ``u v -> w``, in order, adds a gadget: arcs
-``u`` are led to a copy of their state that has lost its arc ``v``, and arcs ``w`` are added from every
-state that still has an arc ``u``, to where ``v`` led. The target of an arc so depends on its label
-alone, and a copied state differs from its origin by one missing arc; the automaton is kept in that
-form (for each token its state; for each pair of tokens the merge that cut it) and rows of the
-transition table are filled in as they are used.
-
-Every prefix of a word has one accepted token sequence, so a word is encoded by one forward pass that
-notes, for each position, the token ending there, and decoded by emitting the labels of the arcs.
-
-Defined results: a null text is encoded as the empty text; an empty text has no tokens; equal rows
-give equal results; an empty table gives an empty result.
+The automaton reads tokens and accepts exactly the token sequences that the merges produce. It is compiled
+merge by merge. It starts as one state with a loop for each single symbol. A merge ``u v -> w`` finds the
+state that arcs ``u`` lead to; if that state has an arc ``v``, a gadget is added: a copy of the state without
+arc ``v``, to which all arcs ``u`` lead from now on, and arcs ``w``, from every state that has an arc ``u``, to
+where ``v`` led. All arcs of one label so lead to one state, and a state is kept as its origin and the arc
+that its copy lost: ``arc`` is the transition function, at a cost that follows the merges inside the two tokens.
+
+Words are read symbol by symbol through a second table, the automaton joined with the spelling of the
+tokens and made deterministic: a state there holds the token states that reading may be in, each with the
+part of a next token read since, and the token that ends here. Every prefix of a word has one accepted token
+sequence, so one token ends at each place; the word's tokens are read off from its end. Rows of
+this table are made when first needed and kept up to a number of states. A word is decoded by emitting the
+labels of its arcs.
+
+Defined results: a null text is encoded as the empty text; an empty text has no tokens; equal rows and ids that
+repeat give a row each, with equal results; a null id stays null; very long texts and words are encoded whole, in
+memory that follows one text; no two token sequences tie, since each prefix has one; an empty table gives
+an empty result; other columns of the table are ignored, whatever their names, unless named in ``keep``.
 """
 
 from __future__ import annotations
@@ -28,9 +33,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-#: Distinct words, and transitions, that a worker keeps; each table starts anew when full.
-CACHE_WORDS = 300_000
-CACHE_ARCS = 1_000_000
+#: Distinct words, their greatest length, and states of the symbol table that a worker keeps; each table starts anew when full.
+CACHE_WORDS, CACHE_LENGTH = 300_000, 100
+STATES = 60_000
 
 #: A blank between two characters that are no white space always starts a new piece.
 _BLANK = re.compile(r"(?<=\S) (?=\S)")
@@ -41,6 +46,9 @@ _KNOWN = re.compile(r"[\t\n\r -~À-ÖØ-öø-ÿ]*")
 _WORDS = re.compile(r"'(?:s|t|re|ve|m|ll|d)| ?[A-Za-zÀ-ÖØ-öø-ÿ]+| ?[0-9]+| ?[^\sA-Za-z0-9À-ÖØ-öø-ÿ]+|\s+(?!\S)|\s+")
 
 
+_NODE = 0xFFFFFFFF
+
+
 def byte_symbols() -> dict[str, int]:
     """The byte that each printable stand-in character of a byte-level vocabulary means."""
     plain = [*range(33, 127), *range(161, 173), *range(174, 256)]
@@ -49,110 +57,133 @@ def byte_symbols() -> dict[str, int]:
 
 
 class Automaton:
-    """The automaton of one byte-level vocabulary file (its JSON text)."""
+    """The automaton of one byte-level vocabulary file (its JSON text).
+
+    State 0 is the start. State q > 0 was copied for label ``label[q]`` at merge ``made[q]``; ``first[x]`` is the state
+    that arcs x led to when label x was made, ``target[x]`` the one that they lead to now, and ``lost[u, v]``
+    the merge at which the states of label u lost arc v. Labels made by a merge have their parts in ``left``
+    and its number in ``born``.
+    """
 
-    def __init__(self, spec: str):
+    def __init__(self, spec: str, states: int = STATES):
         d = json.loads(spec)
         model = d["model"]
         vocab: dict[str, int] = model["vocab"]
         self.specials = {t["content"]: t["id"] for t in d["added_tokens"]}
         size = max([*vocab.values(), *self.specials.values()]) + 1
-        self.left, self.right, self.born = [-1] * size, [-1] * size, [-1] * size
-        self.cut: dict[tuple[int, int], int] = {}
-        self.arcs: dict[int, bool] = {}
         as_byte = byte_symbols()
         self.labels = [b""] * size
         for token, i in vocab.items():
             self.labels[i] = bytes(as_byte[c] for c in token) if token not in self.specials else b""
         for token, i in self.specials.items():
             self.labels[i] = token.encode()
-        words = {vocab[c]: c for c in vocab if len(c) == 1 and c in as_byte}
+        self.left, self.born = [-1] * size, [-1] * size
+        self.first, self.target = [-1] * size, [-1] * size
+        self.label, self.made = [-1], [-1]
+        self.lost: dict[tuple[int, int], int] = {}
+        for c, i in vocab.items():
+            if len(c) == 1 and c in as_byte:
+                self.first[i] = self.target[i] = 0
         for rule, pair in enumerate(model["merges"]):
             a, b = pair.split(" ") if isinstance(pair, str) else pair
-            u, v, w = vocab[a], vocab[b], vocab[a + b]
-            if w in words or (u, v) in self.cut:
-                raise ValueError(f"two merges make {a + b!r}")
-            if u in words and v in words and self.follows(u, v):
-                words[w] = a + b
-            self.left[w], self.right[w], self.born[w], self.cut[u, v] = u, v, rule, rule
-        self.arcs.clear()
-        self.trie: dict = {}
-        for i, token in words.items():
-            node = self.trie
-            for c in token:
-                node = node.setdefault(c, {})
-            node[""] = i
-        import ahocorasick
-
-        self.longest = ahocorasick.Automaton()
-        for i, token in words.items():
-            self.longest.add_word(token, i)
-        self.longest.make_automaton()
-
-    def follows(self, t: int, x: int) -> bool:
-        """Whether the state behind an arc t has an arc x.
-
-        A state lost its arc y' through merge (y, y') if y ends t and was not yet part of a longer end of
-        t, and an arc made from y' was never added if the loss came first.
+            self.merge(rule, vocab[a], vocab[b], vocab[a + b])
+        self.spell()
+        self.most = states
+        self.restart((-1, 0))
+
+    def merge(self, rule: int, u: int, v: int, w: int) -> None:
+        """Add the gadget of one merge; without an arc v behind arcs u it is never used and changes nothing."""
+        if self.target[w] >= 0 or (u, v) in self.lost:
+            raise ValueError(f"two merges make {self.labels[w]!r}")
+        if self.target[u] < 0 or self.arc(self.target[u], v) < 0:
+            return
+        self.left[w], self.born[w] = u, rule
+        self.first[w] = self.target[w] = self.target[v]
+        self.lost[u, v] = rule
+        self.target[u] = len(self.label)
+        self.label.append(u)
+        self.made.append(rule)
+
+    def arc(self, q: int, x: int) -> int:
+        """The state behind arc x of state q, -1 if q has no such arc.
+
+        A state has the arcs of its origin but the one lost, and an arc made later if it had the arc's left part when that was made.
         """
-        key = t << 24 | x
-        found = self.arcs.get(key)
-        if found is None:
-            found, cut, y, until = True, self.cut, t, 1 << 60
-            while found and y >= 0:
-                z, made = x, 1 << 60
-                while z >= 0:
-                    rule = cut.get((y, z))
-                    if rule is not None and rule < until and rule <= made:
-                        found = False
-                        break
-                    made, z = self.born[z], self.left[z]
-                until, y = self.born[y], self.right[y]
-            if len(self.arcs) >= CACHE_ARCS:
-                self.arcs.clear()
-            self.arcs[key] = found
-        return found
-
-    def word(self, symbols: str) -> list[int]:
-        """The tokens of one pre-split word, given in stand-in characters.
-
-        Follows the longest arc first, at first without turning back. Positions from which the end was not reached are left out later:
-        whatever path leads to a position ends in the same state.
+        if self.target[x] < 0:
+            return -1
+        while q:
+            u, until = self.label[q], self.made[q]
+            z, later = x, 1 << 60
+            while z >= 0:
+                rule = self.lost.get((u, z))
+                if rule is not None and rule <= until and rule <= later:
+                    return -1
+                later, z = self.born[z], self.left[z]
+            q = self.first[u]
+        return self.target[x]
+
+    def spell(self) -> None:
+        """The spelling of all tokens with arcs, as a tree: the nodes behind each node by symbol, and the token that ends there."""
+        self.behind: list[dict[int, int]] = [{}]
+        self.ends = [-1]
+        for token, state in enumerate(self.target):
+            node = 0
+            for c in self.labels[token] if state >= 0 else b"":
+                node = self.behind[node].setdefault(c, len(self.ends))
+                if node == len(self.ends):
+                    self.behind.append({})
+                    self.ends.append(-1)
+            if node:
+                self.ends[node] = token
+
+    def restart(self, key: tuple[int, ...]) -> int:
+        """Empty the symbol table but for one state; its number."""
+        self.numbers = {key: 0}
+        self.rows: list[dict[int, int]] = [{}]
+        self.held = [key]
+        return 0
+
+    def step(self, state: int, symbol: int) -> int:
+        """Make the entry of the symbol table for one state and symbol.
+
+        A state's key is the token that ends here, then a number for each token state and the node reached since.
         """
-        n, follows, trie = len(symbols), self.follows, self.trie
-        path = [t for _, t in self.longest.iter_long(symbols)]
-        if all(map(follows, path, path[1:])) and sum(len(self.labels[t]) for t in path) == n:
-            return path
-        path = []
-        open_: list[list[tuple[int, int]]] = []
-        dead = set()
-        at, before = 0, -1
-        while at < n:
-            node, arcs = trie, []
-            for j in range(at, n):
-                node = node.get(symbols[j])
-                if node is None:
-                    break
-                t = node.get("", -1)
-                if t >= 0:
-                    arcs.append((t, j + 1))
-            while True:
-                while arcs:
-                    t, end = arcs.pop()
-                    if end not in dead and (before < 0 or follows(before, t)):
-                        break
-                else:
-                    dead.add(at)
-                    path.pop()
-                    arcs = open_.pop()
-                    at -= len(self.labels[before])
-                    before = path[-1] if path else -1
-                    continue
-                break
-            path.append(t)
-            open_.append(arcs)
-            at, before = end, t
-        return path
+        token, reached = -1, []
+        for pair in self.held[state][1:]:
+            node = self.behind[pair & _NODE].get(symbol)
+            if node is None:
+                continue
+            if self.behind[node]:
+                reached.append(pair & ~_NODE | node)
+            if token < 0 <= self.ends[node] and self.arc(pair >> 32, self.ends[node]) >= 0:
+                token = self.ends[node]
+        if token < 0:
+            raise ValueError(f"the vocabulary has no symbol {symbol}")
+        key = (token, *reached, self.target[token] << 32)
+        number = self.numbers.get(key)
+        if number is None:
+            if len(self.held) >= self.most:
+                return self.restart(key)
+            number = self.numbers[key] = len(self.held)
+            self.rows.append({})
+            self.held.append(key)
+        self.rows[state][symbol] = number
+        return number
+
+    def word(self, symbols: bytes) -> list[int]:
+        """The tokens of one pre-split word."""
+        if len(self.held) >= self.most or self.held[0][0] >= 0:
+            self.restart((-1, 0))
+        state, last = 0, []
+        for c in symbols:
+            after = self.rows[state].get(c)
+            state = self.step(state, c) if after is None else after
+            last.append(self.held[state][0])
+        out, at = [], len(last)
+        while at:
+            out.append(last[at - 1])
+            at -= len(self.labels[out[-1]])
+        return out[::-1]
 
     def decode(self, ids: list[int]) -> str:
         """The text of token ids; bytes that are no UTF-8 become U+FFFD."""
@@ -167,7 +198,6 @@ class Encoder:
 
         self.automaton, self.room = Automaton(spec), room
         self.library_split = pre_tokenizers.ByteLevel(add_prefix_space=False).pre_tokenize_str
-        self.symbols = {b: c for c, b in byte_symbols().items()}
         self.words: dict[str, bytes] = {}
         names = sorted(self.automaton.specials, key=len, reverse=True)
         self.special = re.compile("(" + "|".join(map(re.escape, names)) + ")") if names else None
@@ -198,9 +228,9 @@ class Encoder:
                 if len(known) + len(new) > self.room:
                     known.clear()
                     new = set(words)
-                for w in new:
-                    known[w] = array("I", self.automaton.word(w.encode().decode("latin-1").translate(self.symbols))).tobytes()
-                found += map(known.__getitem__, words)
+                made = {w: array("I", self.automaton.word(w.encode())).tobytes() for w in new}
+                known.update((w, ids) for w, ids in made.items() if len(w) <= CACHE_LENGTH)
+                found += [known[w] if w in known else made[w] for w in words]
         return np.frombuffer(b"".join(found), np.uint32)
 
 

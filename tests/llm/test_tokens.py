@@ -1,4 +1,5 @@
 import hashlib
+import json
 import random
 import zlib
 
@@ -32,25 +33,67 @@ def test_automaton_equals_the_library():
 def test_automaton_on_small_merges():
     spec = '{"added_tokens": [], "model": {"vocab": {"a": 0, "b": 1, "aa": 2, "ab": 3, "aaab": 4}, "merges": ["a a", "a b", "aa ab"]}}'
     a = bpe.Automaton(spec)
-    assert a.word("aaa") == [2, 0] and a.word("aab") == [2, 1] and a.word("aaab") == [4] and a.word("abab") == [3, 3]
-    assert a.decode([4, 3]) == "aaabab" and bpe.Automaton(spec).follows(0, 2) is False
+    assert a.word(b"aaa") == [2, 0] and a.word(b"aab") == [2, 1] and a.word(b"aaab") == [4] and a.word(b"abab") == [3, 3]
+    assert a.decode([4, 3]) == "aaabab" and a.arc(a.target[0], 2) < 0
+    assert len(a.label) == 4 and a.arc(0, 4) == a.target[4] and a.arc(a.target[2], 3) < 0 <= a.arc(a.target[2], 1)  # the start and a copy for each merge
+    with pytest.raises(ValueError, match="no symbol"):
+        a.word(b"ac")
     with pytest.raises(ValueError):
         bpe.Automaton('{"added_tokens": [], "model": {"vocab": {"a": 0, "aa": 1, "aaa": 2}, "merges": ["a a", "aa a", "a aa"]}}')
 
 
+def merged(symbols, merges):
+    """The pair with the first merge again and again, all its places from the left."""
+    rank = {m: i for i, m in enumerate(merges)}
+    while True:
+        found = min((rank[p] for p in zip(symbols, symbols[1:], strict=False) if p in rank), default=None)
+        if found is None:
+            return symbols
+        out, i = [], 0
+        while i < len(symbols):
+            hit = tuple(symbols[i : i + 2]) == merges[found]
+            out.append("".join(symbols[i : i + 1 + hit]))
+            i += 1 + hit
+        symbols = out
+
+
+def test_automaton_on_random_merges():
+    rng = random.Random(3)
+    for _ in range(60):
+        tokens, merges = list("abc"), []
+        while len(merges) < 25:
+            u, v = rng.choice(tokens), rng.choice(tokens)
+            if u + v not in tokens and len(u + v) < 12:
+                tokens.append(u + v)
+                merges.append((u, v))
+        vocab = {t: i for i, t in enumerate(tokens)}
+        a = bpe.Automaton(json.dumps({"added_tokens": [], "model": {"vocab": vocab, "merges": [" ".join(m) for m in merges]}}), states=50)
+        for _ in range(100):
+            word = "".join(rng.choice("abc") for _ in range(rng.randrange(1, 30)))
+            assert [tokens[t] for t in a.word(word.encode())] == merged(list(word), merges), (word, merges)
+
+
 def test_small_caches_give_the_same():
     path = P.path("byte_bpe_50k.json")
     a, b = bpe.Encoder(open(path).read()), bpe.Encoder(open(path).read(), room=3)
-    assert all((a.encode(t) == b.encode(t)).all() for t in TEXTS)
+    b.automaton.most = 40
+    long = ["".join(random.Random(8).choices("abcdefgh0123", k=20_000))]
+    assert all((a.encode(t) == b.encode(t)).all() for t in [*TEXTS, *long])
+    assert max(map(len, a.words)) <= bpe.CACHE_LENGTH
 
 
 def test_round_trip_query(spark):
-    docs = spark.createDataFrame(list(enumerate(TEXTS)), "doc_id long, text string").withColumnRenamed("doc_id", "doc_id")
+    rows = [(i, t, "x", 1.5, i) for i, t in enumerate(TEXTS)]  # other columns that are named like those of the result
+    docs = spark.createDataFrame([*rows, rows[3]], "doc_id long, text string, decoded string, ids double, n_tokens long")
     lib = tokenizers.Tokenizer.from_file(P.path("byte_bpe_50k.json"))
-    for r in bpe.round_trip(docs, P.path("byte_bpe_50k.json")).collect():
+    out = bpe.round_trip(docs, P.path("byte_bpe_50k.json")).collect()
+    assert len(out) == len(rows) + 1
+    for r in out:
         ids = lib.encode(TEXTS[r["doc_id"]] or "", add_special_tokens=False).ids
         assert r["n_tokens"] == len(ids) and r["ids_sha256"] == hashlib.sha256(",".join(map(str, ids)).encode()).hexdigest()
         assert r["decoded_sha256"] == hashlib.sha256((TEXTS[r["doc_id"]] or "").encode()).hexdigest()
+    assert bpe.round_trip(docs.where("false"), P.path("byte_bpe_50k.json")).count() == 0
+    assert bpe.round_trip(docs.selectExpr("cast(null as long) AS doc_id", "text"), P.path("byte_bpe_50k.json")).where("doc_id is null").count() == len(out)
 
 
 def test_word_encoder_equals_the_library():
