@@ -17,7 +17,10 @@ A link whose similarity reaches 0.85 is missed with a chance below one in a mill
 distinct sets share a 64-bit node number with a chance of n*n/2**65 for n documents.
 
 Defined results: a text without words (or null) has an empty set and is its own component; equal rows
-link; rows that share a doc_id are taken each for itself; an empty table gives an empty result.
+link; rows that share a doc_id are taken each for itself, each text compared; rows with a null doc_id are compared
+too, but a component without any other doc_id has a null component_id; very long texts are taken whole; of tied
+ids the row with the least text hash stands for the component; an empty table gives an empty result;
+columns beside the two are ignored by ``classes`` and kept by ``representatives``, whatever their names.
 """
 
 from __future__ import annotations
@@ -166,15 +169,10 @@ def compare(rows: DataFrame, percent: int) -> DataFrame:
 
     def solve(nodes: list[int], component: list[int], side: list[bool], texts: list[str]) -> list[tuple[int, int]]:
         order = sorted(range(len(nodes)), key=lambda i: (not side[i], nodes[i]))
-        order = [i for k, i in enumerate(order) if k == 0 or nodes[i] != nodes[order[k - 1]]]
-        sets, good = [], []
-        for i in order:
-            s = shingles(texts[i])
-            if len(s) and node_of(s) == nodes[i]:  # another text under the same doc_id is left out
-                sets.append(s)
-                good.append(i)
+        good = [i for k, i in enumerate(order) if k == 0 or nodes[i] != nodes[order[k - 1]]]
         if len(good) < 2:
             return []
+        sets = [shingles(texts[i]) for i in good]
         found = links_of(sets, [component[i] for i in good], sum(side[i] for i in good), percent)
         return [(nodes[good[i]], nodes[good[j]]) for i, j in found]
 
@@ -215,6 +213,20 @@ def components(links: DataFrame) -> DataFrame:
             return labels
 
 
+def texts_of(docs: DataFrame, found: DataFrame, nodes: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """(node, text) for each of ``nodes`` (node): the text of one of its rows, found again by doc_id (null too) and the hash of the text.
+
+    Rows that repeat that doc_id and text are counted first; only of those are repeats removed here.
+    """
+    same = found.where("node is not null").groupBy("node", "doc_id", "text_hash").agg(F.count("*").alias("n"))
+    one = same.groupBy("node").agg(F.min(F.struct("doc_id", "text_hash", "n")).alias("x")).join(nodes, "node").select("node", "x.*")
+    rows = docs.select(F.col(id_col).cast("long").alias("own_id"), F.col(text_col).alias("text"))
+    hit = rows.join(one, rows["own_id"].eqNullSafe(one["doc_id"]) & (F.xxhash64(rows["text"]) == one["text_hash"])).select("node", "text", "n")
+    hit = save(hit, "texts")
+    single, repeated = (hit.where(c).select("node", "text") for c in ("n = 1", "n > 1"))
+    return single.unionByName(repeated.dropDuplicates(["node"]))
+
+
 def classes(docs: DataFrame, *, percent: int = 85, id_col: str = "doc_id", text_col: str = "text", chunk: int = CHUNK) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept, component, text_hash) for every row of ``docs``.
 
@@ -227,9 +239,7 @@ def classes(docs: DataFrame, *, percent: int = 85, id_col: str = "doc_id", text_
     stats = spread.groupBy("bucket").agg(F.count("*").alias("n"), F.bit_xor(F.xxhash64("node")).alias("x"), F.min("node").alias("least")).where("n > 1")
     once = stats.groupBy("n", "x", "least").agg(F.min("bucket").alias("bucket"))
     member = save(spread.join(once.select("bucket", "n"), "bucket"), "members")
-    texts = save(
-        member.select("node").distinct().join(nodes, "node").join(docs.select(F.col(id_col).cast("long").alias("first"), F.col(text_col).alias("text")), "first").select("node", "text"), "texts"
-    )
+    texts = texts_of(docs, found, member.select("node").distinct(), id_col, text_col)
 
     parts = F.ceil(F.col("n") / F.lit(chunk)).cast("long")
     zero = F.lit(0).cast("long")

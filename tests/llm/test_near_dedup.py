@@ -58,6 +58,24 @@ def test_repeated_rows_and_null_ids(spark):
     assert {(1, 1, True, 46), (2, 1, False, 46), (None, 1, False, 46)} == got
 
 
+@pytest.mark.parametrize("other_first", [False, True])
+def test_every_text_of_a_repeated_id_is_compared(spark, other_first):
+    rows = []
+    for k in range(20):  # two texts under one id, and a near copy of the second under the next
+        own = [f"t{k}_{i}" for i in range(100)]
+        two = [(3 * k, " ".join(own)), (3 * k, f"other {k} " + " ".join(f"o{k}_{i}" for i in range(60)))]
+        rows += [*(two[::-1] if other_first else two), (3 * k + 1, " ".join([*own[:99], "z"]))]
+    want = brute(rows, 85)
+    assert len({c for _, c, *_ in want}) == 20 and found(spark, rows) == want
+
+
+def test_null_ids_are_compared(spark):
+    rows = [(None, text(0, 100)), (None, text(0, 100)), (None, text(200, 300)), (None, text(200, 299, "y")), (8, text(0, 99, "x")), (9, text(200, 298, "a", "b")), (None, text(300, 350)), (None, text(300, 350, "q"))]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = sorted((str(r["doc_id"]), str(r["component_id"])) for r in nd.classes(docs).collect())
+    assert got == sorted([("None", "8"), ("None", "8"), ("8", "8"), ("None", "9"), ("None", "9"), ("9", "9"), ("None", "None"), ("None", "None")])
+
+
 @pytest.mark.parametrize("chunk", [512, 6])
 def test_chains_and_large_groups(spark, chunk):
     rng = np.random.default_rng(5)
