@@ -5,16 +5,20 @@ words so has one retained place of its own within its first WINDOW words, the sa
 words from there that lie in each such run are the suffix's head. Heads that occur in one document only
 are dropped by a count; of the others, the runs around each head are compared as wholes, by the least and the
 greatest doc_id that hold each run: it is repeated if they differ, and a later copy in all documents but the least.
-The runs of a head with few places are compared inside one task; those of a hot head are rows of their own, counted
-with partial sums and joined back, so no task sees all of a hot head. Longer passages are covered by their runs.
+The runs of a head with few places are compared inside one task. Those of a hot head are not: its places with the
+same runs are folded into one surrounding by partial sums, the runs of the distinct surroundings are counted and
+joined back to them, and each place meets its surrounding again, so no task sees all of a hot head. Longer passages
+are covered by their runs.
 
 A passage stays in the document with the least doc_id; the words that a document shares with an earlier
 one are removed by ``without_repeats``.
 
 Words are white-space separated, A-Z lower-cased; runs are compared by 64-bit hashes.
 
-Defined results: null and short texts have no passages; repeats within one document don't count; rows
-that share a doc_id count as one document; an empty table gives an empty result.
+Defined results: null, empty and short texts have no passages; repeats within one document don't count; rows
+that share a doc_id count as one document, whose first copy stays in each of them; rows with a null doc_id take no part
+and keep their text; very long texts are read whole; no two documents tie, as their ids differ; an empty table
+gives an empty result; columns beside the two are ignored or, by ``without_repeats``, kept, whatever their names.
 """
 
 from __future__ import annotations
@@ -24,6 +28,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -36,8 +41,8 @@ HEAD = MIN_WORDS - WINDOW + 1
 #: Rows that a comparison step holds at least; places of a head from which it is hot.
 STEP_ROWS, HOT = 65_536, 512
 
-#: ``key`` is the head of a place, with the hashes of its runs from ``start``, or the hash of one run of a hot head at ``start``.
-RUNS = "key long, doc_id long, place int, start int, runs binary"
+#: A place: ``runs`` has the hashes of its runs, the first of which begins at ``start``; ``key`` is its head, or for a hot head the hash of the runs.
+RUNS = "key long, doc_id long, start int, runs binary, hot boolean"
 _WORD = re.compile(r"[^\x20\x09-\x0D]+")
 _P = np.uint64(0x9E3779B97F4A7C15)
 
@@ -127,29 +132,45 @@ def runs_around(docs: DataFrame, places: DataFrame) -> DataFrame:
                         continue
                     heads_ = rolled(w, HEAD)
                     hashes = run_hashes(heads_)
-
-                    def spread(some: np.ndarray, start=start, n=n) -> np.ndarray:
-                        before = np.cumsum(n[some]) - n[some]
-                        return np.repeat(start[some] - before, n[some]) + np.arange(n[some].sum())
-
-                    for kind in (False, True):
-                        some = np.flatnonzero(hot == kind)
-                        if not len(some):
-                            continue
-                        each = spread(some)
-                        if kind:
-                            key, of, first, runs = hashes[each], np.repeat(place[some], n[some]), each, pa.nulls(len(each), pa.binary())
-                        else:
-                            key, of, first = heads_[place[some]], place[some], start[some]
-                            ends = np.concatenate([[0], np.cumsum(8 * n[some])]).astype(np.int32)
-                            runs = pa.Array.from_buffers(pa.binary(), len(some), [None, pa.py_buffer(ends.tobytes()), pa.py_buffer(hashes[each].tobytes())])
-                        cols = [pa.array(key.view(np.int64)), pa.array(np.full(len(key), name, np.int64)), pa.array(of.astype(np.int32)), pa.array(first.astype(np.int32)), runs]
-                        yield pa.record_batch(cols, names=[x.split()[0] for x in RUNS.split(", ")])
+                    first = np.cumsum(n) - n
+                    raw = hashes[np.repeat(start - first, n) + np.arange(n.sum())].tobytes()
+                    ends = np.append(8 * first, len(raw))
+                    runs = pa.Array.from_buffers(pa.binary(), len(place), [None, pa.py_buffer(ends.astype(np.int32).tobytes()), pa.py_buffer(raw)])
+                    key = heads_[place].view(np.int64)
+                    for i in np.flatnonzero(hot):
+                        key[i] = np.uint64(xxhash.xxh3_64_intdigest(raw[ends[i] : ends[i + 1]])).view(np.int64)
+                    cols = [pa.array(key), pa.array(np.full(len(key), name, np.int64)), pa.array(start.astype(np.int32)), runs, pa.array(hot)]
+                    yield pa.record_batch(cols, names=[x.split()[0] for x in RUNS.split(", ")])
 
     joined = docs.join(places, "doc_id").select("doc_id", "text", "codes")
     return joined.mapInArrow(run, RUNS)
 
 
+def each_run(around: DataFrame) -> DataFrame:
+    """(run, key, i, a, b): the i-th run of each surrounding (key, a, b, runs)."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            n = np.fromiter(map(len, raw := batch.column(3).to_pylist()), np.int64, batch.num_rows) // 8
+            of = np.repeat(np.arange(len(n)), n)
+            i = np.arange(len(of)) - (np.cumsum(n) - n)[of]
+            cols = [pa.array(np.frombuffer(b"".join(raw), np.int64)), batch.column(0).take(pa.array(of)), pa.array(i.astype(np.int32)), *[batch.column(c).take(pa.array(of)) for c in (1, 2)]]
+            yield pa.record_batch(cols, names=["run", "key", "i", "a", "b"])
+
+    return around.select("key", "a", "b", "runs").mapInArrow(run, "run long, key long, i int, a long, b long")
+
+
+def compare_hot(places: DataFrame) -> DataFrame:
+    """The spans of shared_runs() for rows of RUNS around hot heads, by way of their distinct surroundings."""
+    around = save(places.groupBy("key").agg(F.min("doc_id").alias("a"), F.max("doc_id").alias("b"), F.first("runs").alias("runs")), "surroundings")
+    ends = each_run(around).groupBy("run").agg(F.min("a").alias("least"), F.max("b").alias("most")).where("least <> most").select("run", "least")
+    found = each_run(around).join(save(ends, "repeated-runs"), "run").groupBy("key").agg(F.collect_list(F.struct("i", "least")).alias("found"))  # a surrounding has WINDOW runs at most
+    each = places.join(found, "key")
+    i = lambda later: F.transform(F.filter("found", lambda x: x["least"] < F.col("doc_id")) if later else F.col("found"), lambda x: x["i"])
+    cols = [(F.col("start") + f(i(later)) + more).alias(name) for later, k in ((False, ""), (True, "later_")) for f, more, name in ((F.array_min, 0, f"{k}start"), (F.array_max, MIN_WORDS, f"{k}end"))]
+    return each.select("doc_id", *cols)
+
+
 def shared_runs(t: pa.Table) -> pa.RecordBatch:
     """(doc_id, start, end, later_start, later_end) of the places in whole heads that have a repeated run."""
     doc, start = (t.column(c).to_numpy() for c in ("doc_id", "start"))
@@ -208,15 +229,9 @@ def matches(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     twice = save(counts.where("a <> b").select("head", (F.col("n") > HOT).cast("long").alias("hot")), "repeated-heads")
     places = found.join(twice, "head").groupBy("doc_id").agg(F.collect_list(F.col("code") + F.col("hot")).alias("codes"))
     every = save(runs_around(rows, places), "runs")
-    cold = every.where("runs is not null")
+    cold = every.where("not hot")
     few = compare(cold.repartition(pieces(cold), "key").sortWithinPartitions("key"))
-    hot = every.where("runs is null").select("key", "doc_id", "place", "start")
-    ends = save(hot.groupBy("key").agg(F.min("doc_id").alias("a"), F.max("doc_id").alias("b")).where("a <> b").select("key", "a"), "repeated-runs")
-    later = F.when(F.col("doc_id") > F.col("a"), F.col("start"))
-    each = hot.join(ends, "key").select("doc_id", "place", "start", later.alias("later"))
-    spans = each.groupBy("doc_id", "place").agg(*[f(c).alias(n) for c, k in (("start", ""), ("later", "later_")) for f, n in ((F.min, f"{k}start"), (F.max, f"{k}end"))])
-    many = spans.select("doc_id", "start", (F.col("end") + MIN_WORDS).alias("end"), "later_start", (F.col("later_end") + MIN_WORDS).alias("later_end"))
-    return few.unionByName(many)
+    return few.unionByName(compare_hot(every.where("hot")))
 
 
 def _cover(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:

@@ -1,6 +1,7 @@
 from collections import defaultdict
 
 import numpy as np
+import pytest
 
 from flowcluster.llm import suffix_dedup as sd
 
@@ -65,14 +66,25 @@ def test_edges(spark):
     rng = np.random.default_rng(3)
     p = words(rng, 60)
     inner = " ".join(p + ["x"] + p)
-    rows = [(1, None), (2, ""), (3, "a"), (None, " ".join(p)), (4, inner), (5, "b " * 30_000), (6, "b " * 100)]
-    cover, _ = spans(spark, rows[:5])
-    assert not cover  # a repeat within one document does not count, and a null id takes no part
-    cover, gone = spans(spark, [(5, "b " * 300), (6, "b " * 100)])
-    assert cover[6] == set(range(100)) and gone[6] == set(range(100))
+    rows = [(1, None), (2, ""), (3, "a"), (None, " ".join(p)), (4, inner), (5, "b " * 30_000), (6, "c " * 100)]
+    cover, _ = spans(spark, rows)
+    assert not cover  # a repeat within one document does not count, not even in a very long one, and a null id takes no part
+    cover, gone = spans(spark, [*rows[:5], (7, "b " * 100), (8, "b " * 30_000)])
+    assert cover[7] == set(range(100)) and not gone[7] and cover[8] == gone[8] == set(range(30_000))
     assert not spans(spark, [])[0]
 
 
+@pytest.mark.parametrize(("rows_of_head", "hot"), [(17, 8), (100, 512), (5000, 512)])
+def test_text_behind_a_common_start_stays(spark, monkeypatch, rows_of_head, hot):
+    """Documents with one common start of 45 words that go on in two ways: only what an earlier document holds is removed."""
+    monkeypatch.setattr(sd, "HOT", hot)
+    rng = np.random.default_rng(rows_of_head)
+    start, ways = words(rng, 45), [words(rng, 40), words(rng, 40)]
+    rows = [(d, " ".join([*words(rng, 3), *start, *ways[int(rng.integers(0, 2))]])) for d in range(rows_of_head)]
+    got, want = spans(spark, rows), brute(rows)
+    assert got == want and min(want[1]) > 0 and len(want[1]) == rows_of_head - 2
+
+
 def test_removal_keeps_the_first_and_all_columns(spark):
     rng = np.random.default_rng(4)
     p, a, b = words(rng, 70), words(rng, 30), words(rng, 30)
