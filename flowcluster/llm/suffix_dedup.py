@@ -165,7 +165,7 @@ def compare_hot(places: DataFrame) -> DataFrame:
     around = save(places.groupBy("key").agg(F.min("doc_id").alias("a"), F.max("doc_id").alias("b"), F.first("runs").alias("runs")), "surroundings")
     ends = each_run(around).groupBy("run").agg(F.min("a").alias("least"), F.max("b").alias("most")).where("least <> most").select("run", "least")
     found = each_run(around).join(save(ends, "repeated-runs"), "run").groupBy("key").agg(F.collect_list(F.struct("i", "least")).alias("found"))  # a surrounding has WINDOW runs at most
-    each = places.join(found, "key")
+    each = places.join(save(found, "found-runs"), "key")  # saved first: Spark splits a hot key's partition only where both sides are shuffled for the join
     i = lambda later: F.transform(F.filter("found", lambda x: x["least"] < F.col("doc_id")) if later else F.col("found"), lambda x: x["i"])
     cols = [(F.col("start") + f(i(later)) + more).alias(name) for later, k in ((False, ""), (True, "later_")) for f, more, name in ((F.array_min, 0, f"{k}start"), (F.array_max, MIN_WORDS, f"{k}end"))]
     return each.select("doc_id", *cols)
