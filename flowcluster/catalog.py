@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import time
 import uuid
 from collections.abc import Callable
 
@@ -11,7 +12,7 @@ from pyspark.sql.window import Window as W
 
 from . import sqltext as q
 from .functions import sqlapi
-from .operators import baselines, cost, moves, quality, relops, swap
+from .operators import baselines, cost, local, moves, quality, relops, swap
 from .operators import graph as G
 from .operators import partition as P
 from .plans import bulk, distributed, experiments, sequential
@@ -67,6 +68,7 @@ for _n in ("trade", "geo", "blocks", "weblink", "partsupp", "copurchase"):
 add("visit_rates_blocks", lambda s, d: rounded(G.visit_rates(built("blocks")(s, d)), "p", places=12), with_sql(q.graph("blocks"), "SELECT v, round(flow / t, 12) AS p FROM vertices, totals"))
 add("arc_flow_trade", lambda s, d: rounded(G.arc_flow(built("trade")(s, d)), "f", places=12), with_sql(q.graph("trade"), "SELECT src, dst, round(w / t, 12) AS f FROM arcs, totals"))
 add("directed_rates_weblink", lambda s, d: G.directed_rates(workloads.weblink(s, d)))
+add("directed_weblink", lambda s, d: bulk.run_bulk(G.directed(workloads.weblink(s, d))).assign)
 
 # objective
 for _n in ("geo", "blocks"):
@@ -93,6 +95,21 @@ for _n in ("geo", "blocks"):
         lambda s, d, n=_n: quality.size_histogram(G.module_stats(built(n)(s, d), truth(n, s, d))),
         with_sql(q.graph(_n), _t, "SELECT members, count(*)::BIGINT AS modules FROM (SELECT count(*)::BIGINT AS members FROM assign GROUP BY module) GROUP BY members"),
     )
+add("codelength_report_blocks", lambda s, d: rounded(G.report(built("blocks")(s, d), truth("blocks", s, d)), "bits"), with_sql(q.graph("blocks"), f"assign AS ({q.TRUTH['blocks']})", q.modules(), q.REPORT_PARTS, q.REPORT))
+
+
+def _shuffled(g: G.FlowGraph, assign: DataFrame) -> DataFrame:
+    """(v, module_to): every seventh vertex to the module of its least neighbour."""
+    least = g.arcs.where("src % 7 = 0").groupBy(F.col("src").alias("v")).agg(F.min("dst").alias("u"))
+    return least.join(assign.select(F.col("v").alias("u"), F.col("module").alias("module_to")), "u").select("v", "module_to")
+
+
+for _n in ("blocks", "geo"):
+    add(
+        f"module_delta_{_n}",
+        lambda s, d, n=_n: G.module_delta(g := built(n)(s, d), a := truth(n, s, d), G.module_stats(g, a), _shuffled(g, a)),
+        with_sql(q.graph(_n), f"before AS ({q.TRUTH[_n]})", "least_near AS (SELECT src AS v, min(dst) AS u FROM arcs WHERE src % 7 = 0 GROUP BY 1)", "assign AS (SELECT b.v, coalesce(t.module, b.module) AS module FROM before b LEFT JOIN least_near l ON l.v = b.v LEFT JOIN before t ON t.v = l.u)", q.modules(), "SELECT module, flow, exit, members FROM modules"),
+    )
 for _n in ("geo", "blocks", "trade", "copurchase", "coactive"):
     add(f"codelength_singletons_{_n}", lambda s, d, n=_n: s.createDataFrame([(round(G.singleton_length(built(n)(s, d)), 9),)], "codelength double"), with_sql(q.graph(_n), "assign AS (SELECT v, v AS module FROM vertices)", q.modules(), f"SELECT codelength FROM ({q.length()})"))
     add(f"codelength_one_module_{_n}", lambda s, d, n=_n: s.createDataFrame([(round(G.one_module_length(built(n)(s, d)), 9),)], "codelength double"), with_sql(q.graph(_n), "SELECT round(e, 9) AS codelength FROM entropy"))
@@ -147,6 +164,8 @@ for _n in ("geo", "trade", "weblink", "partsupp"):
         add(f"rebalanced_load_{_n}_p{_p}", lambda s, d, n=_n, p=_p: cost.workload(P.delegate(built(n)(s, d), p)), with_sql(q.graph(_n), _del, q.rebalanced(_p)))
         add(f"ghosts_1d_{_n}_p{_p}", lambda s, d, n=_n, p=_p: cost.ghosts(P.one_d(built(n)(s, d), p)), with_sql(q.graph(_n), _one, q.per_part(_p, q.ghosts(_p), "ghosts")))
         add(f"ghosts_delegate_{_n}_p{_p}", lambda s, d, n=_n, p=_p: cost.ghosts(P.delegate(built(n)(s, d), p, rebalance=False)), with_sql(q.graph(_n), _del, q.per_part(_p, q.ghosts(_p), "ghosts")))
+    add(f"block_load_{_n}_p8", lambda s, d, n=_n: cost.workload(P.one_d(built(n)(s, d), 8, scheme="block")), with_sql(q.graph(_n), q.parted_in_blocks(8), q.per_part(8, "SELECT part FROM parted", "arcs")))
+    add(f"ghosts_block_{_n}_p8", lambda s, d, n=_n: cost.ghosts(P.one_d(built(n)(s, d), 8, scheme="block")), with_sql(q.graph(_n), q.parted_in_blocks(8), q.per_part(8, q.ghosts_in_blocks(), "ghosts")))
     add(f"hubs_{_n}_p64", lambda s, d, n=_n: P.hubs(built(n)(s, d), 64), with_sql(q.graph(_n), "SELECT v, deg FROM vertices WHERE deg >= 64"))
 add("hub_share_trade", lambda s, d: rounded(cost.hub_share(g := built("trade")(s, d), P.hubs(g, 64)), "arc_share"), with_sql(q.graph("trade"), "SELECT count(*) FILTER (deg >= 64)::BIGINT AS hubs, (sum(deg) FILTER (deg >= 64))::BIGINT AS hub_arcs, round((sum(deg) FILTER (deg >= 64))::DOUBLE / sum(deg), 9) AS arc_share FROM vertices"))
 add("edge_split_trade", lambda s, d: P.split(g := built("trade")(s, d), P.hubs(g, 64))[0].select("src", "dst", "w"), with_sql(q.graph("trade"), q.parted("delegate", 64), "SELECT src, dst, w FROM parted WHERE src_hub"))
@@ -172,8 +191,20 @@ for _m, _where in (("dedup", "WHERE NOT is_sent"), ("repeated", "")):
         lambda s, d, m=_m: swap.views((x := _exchange(s, d))[0], swap.messages(*x[:3]), dedupe=m == "dedup"),
         with_sql(*_ex, f"SELECT part, module, sum(flow)::BIGINT AS flow, sum(exit)::BIGINT AS exit, sum(members)::BIGINT AS members FROM (SELECT part, module, flow, exit, members FROM stats UNION ALL SELECT to_part, module, flow, exit, members FROM msgs {_where}) GROUP BY 1, 2"),
     )
-add("view_gap", lambda s, d: rounded(cost.view_gap(swap.views((x := _exchange(s, d))[0], swap.messages(*x[:3])), G.module_stats(x[3], x[2])), "mean_gap", "max_gap"))
+add("view_gap", lambda s, d: rounded(cost.view_gap(swap.views((x := _exchange(s, d))[0], swap.messages(*x[:3])), G.module_stats(x[3], x[2])), "mean_gap", "max_gap"), with_sql(*_ex, q.modules(), "views AS (SELECT part, module, sum(flow)::BIGINT AS flow, sum(exit)::BIGINT AS exit FROM (SELECT part, module, flow, exit FROM stats UNION ALL SELECT to_part, module, flow, exit FROM msgs WHERE NOT is_sent) GROUP BY 1, 2)", "gaps AS (SELECT (abs(x.flow - m.flow) + abs(x.exit - m.exit)) / greatest(m.flow + m.exit, 1)::DOUBLE AS gap FROM views x JOIN modules m USING (module))", "SELECT round(avg(gap), 9) AS mean_gap, round(max(gap), 9) AS max_gap FROM gaps"))
 add("boundary_labels", lambda s, d: swap.labels((x := _exchange(s, d))[2], x[1]), with_sql(*_ex, "SELECT from_part, to_part, v, module FROM routes JOIN assign USING (v)"))
+add(
+    "local_shares_blocks",
+    lambda s, d: local.shares(local.layout(g := built("blocks")(s, d), P.one_d(g, 8)), truth("blocks", s, d)),
+    with_sql(*_ex[:4], "SELECT * FROM stats WHERE exit > 0 OR members > 0"),
+)
+add(
+    "local_shares_delegates_trade",
+    lambda s, d: local.shares(local.layout(g := built("trade")(s, d), P.delegate(g, 8)), G.singletons(g)).groupBy("module").agg(*[F.sum(c).alias(c) for c in ("flow", "exit", "members")]),
+    with_sql(q.graph("trade"), "assign AS (SELECT v, v AS module FROM vertices)", q.modules(), "SELECT module, flow, exit, members FROM modules"),
+)
+add("boundary_only_view", lambda s, d: swap.boundary_only(*(x := _exchange(s, d))[:3], x[3].vertices), with_sql(*_ex, "SELECT part, module, sum(flow)::BIGINT AS flow, sum(exit)::BIGINT AS exit, sum(members)::BIGINT AS members FROM (SELECT part, module, flow, exit, members FROM stats UNION ALL SELECT to_part, module, flow, strength, 1 FROM routes JOIN assign USING (v) JOIN vertices USING (v)) GROUP BY 1, 2"))
+add("hub_records", lambda s, d: swap.hub_messages((x := _exchange(s, d))[0], x[2].where("v % 10 = 0"), s.range(8).select(F.col("id").cast("int").alias("part")).crossJoin(x[2].where("v % 10 = 0").select("v"))), with_sql(*_ex, "to_ AS (SELECT DISTINCT module, i::INTEGER AS to_part FROM assign, range(8) r(i) WHERE v % 10 = 0)", "SELECT part AS from_part, to_part, module, flow, exit, members, false AS is_sent FROM stats JOIN to_ USING (module) WHERE part <> to_part"))
 add("border_modules", lambda s, d: swap.border_modules(g := built("blocks")(s, d), P.one_d(g, 8), truth("blocks", s, d)), with_sql(*_ex, "SELECT module FROM assign GROUP BY module HAVING count(DISTINCT v % 8) > 1"))
 
 
@@ -222,18 +253,36 @@ add("load_spread_trade", lambda s, d: rounded(cost.spread(cost.workload(P.one_d(
 add("sequential_blocks", lambda s, d: sequential.run_sequential(built("blocks")(s, d)).assign)
 add("bulk_blocks", lambda s, d: bulk.run_bulk(built("blocks")(s, d)).assign)
 add("bulk_geo", lambda s, d: bulk.run_bulk(built("geo")(s, d)).assign)
+add("bulk_talk", lambda s, d: bulk.run_bulk(built("talk")(s, d)).assign)
 add("bulk_warm_start_blocks", lambda s, d: bulk.run_bulk(g := built("blocks")(s, d), start=G.from_labels(g, truth("blocks", s, d).withColumnRenamed("module", "label"))).assign)
-add("distributed_blocks", lambda s, d: distributed.run_distributed(built("blocks")(s, d), d_high="auto").assign)
-add("distributed_1d_blocks", lambda s, d: distributed.run_distributed(built("blocks")(s, d), partitioning="one_d").assign)
-add("distributed_local_min_trade", lambda s, d: distributed.run_distributed(built("trade")(s, d), preset="paper").assign)
+add("distributed_blocks", lambda s, d: distributed.run_distributed(built("blocks")(s, d), p=8).assign)
+add("distributed_1d_blocks", lambda s, d: distributed.run_distributed(built("blocks")(s, d), p=8, partitioning="one_d").assign)
+add("distributed_trade", lambda s, d: distributed.run_distributed(built("trade")(s, d), p=8).assign)
+add("distributed_local_min_trade", lambda s, d: distributed.run_distributed(built("trade")(s, d), p=8, preset="paper").assign)
+
+
+def _lengths(s: SparkSession, d: str) -> DataFrame:
+    """(method, ok): whether the length that a run reports is that of its assignment, and no run ends above one module."""
+    g = built("blocks")(s, d)
+    rows = []
+    for name in ("sequential", "bulk", "distributed"):
+        r = experiments.runs(s, d, ("blocks",), (name,))["blocks", name][1]
+        own = G.expanded(g, G.module_stats(g, r.assign)).first()["codelength"]
+        rows.append((name, abs(own - r.codelength) < 1e-9 and own <= G.one_module_length(g) + 1e-9))
+    return s.createDataFrame(rows, "method string, ok boolean")
+
+
+add("lengths_agree_blocks", _lengths, "SELECT method, true AS ok FROM (VALUES ('sequential'), ('bulk'), ('distributed')) t(method)")
 for _x in (experiments.x1_convergence, experiments.x2_merge_rate, experiments.x3_quality, experiments.x4_workload, experiments.x5_ghosts, experiments.x6_breakdown, experiments.x7_scaling, experiments.x9_speedup, experiments.x10_threshold, experiments.x11_stage_split, experiments.x12_ablation):
-    add(_x.__name__, _x)
+    add(_x.__name__, _x, q.placed(_x.__name__, experiments.HUBS, (8, 64)) if _x in (experiments.x4_workload, experiments.x5_ghosts) else None)
 add("x8_efficiency", lambda s, d: experiments.x8_efficiency(experiments.x7_scaling(s, d)))
 
 # around the graphs
 add("community_profile_rollup", lambda s, d: relops.profile(table(s, d, "customer", "c_custkey", "c_mktsegment", "c_acctbal"), truth("geo", s, d), "c_custkey", [F.count("*").alias("n"), F.round(F.sum("c_acctbal"), 2).alias("balance")], ("module", "c_mktsegment")), "SELECT c_nationkey::BIGINT + 2000000000 AS module, c_mktsegment, count(*)::BIGINT AS n, round(sum(c_acctbal), 2) AS balance FROM customer GROUP BY ROLLUP (c_nationkey::BIGINT + 2000000000, c_mktsegment)")
 add("community_profile_cube", lambda s, d: relops.profile(table(s, d, "customer", "c_custkey", "c_mktsegment"), truth("geo", s, d), "c_custkey", [F.count("*").alias("n")], ("module", "c_mktsegment"), "cube"), "SELECT c_nationkey::BIGINT + 2000000000 AS module, c_mktsegment, count(*)::BIGINT AS n FROM customer GROUP BY CUBE (c_nationkey::BIGINT + 2000000000, c_mktsegment)")
 add("topk_modules_geo", lambda s, d: relops.topk_modules(G.module_stats(built("geo")(s, d), truth("geo", s, d)), 10), with_sql(q.graph("geo"), f"assign AS ({q.TRUTH['geo']})", q.modules(), "SELECT * FROM modules ORDER BY flow DESC, module LIMIT 10"))
+add("module_ranks_geo", lambda s, d: rounded(relops.module_ranks(G.module_stats(built("geo")(s, d), truth("geo", s, d))), "share"), with_sql(q.graph("geo"), f"assign AS ({q.TRUTH['geo']})", q.modules(), "SELECT module, flow, rank() OVER o AS rank, dense_rank() OVER o AS dense, ((rank() OVER o - 1) * 4 // count(*) OVER () + 1)::BIGINT AS slice, round(percent_rank() OVER o, 9) AS share FROM modules WINDOW o AS (ORDER BY flow DESC)"))
+add("moving_activity", lambda s, d: relops.moving_activity(table(s, d, "events", "event_id", "ts", "user_id"), 6 * 3600), "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY ts RANGE BETWEEN INTERVAL 6 HOUR PRECEDING AND CURRENT ROW)::BIGINT AS recent FROM events")
 add("topk_members_blocks", lambda s, d: relops.topk_members(built("blocks")(s, d), truth("blocks", s, d), 3), with_sql(*_ex[:2], "SELECT * FROM (SELECT module, v, strength, row_number() OVER (PARTITION BY module ORDER BY strength DESC, v)::INTEGER AS rank FROM vertices JOIN assign USING (v)) WHERE rank <= 3"))
 add("large_communities_geo", lambda s, d: relops.select_communities(a := truth("geo", s, d), G.module_stats(built("geo")(s, d), a), "members > 60"), with_sql(q.graph("geo"), f"assign AS ({q.TRUTH['geo']})", "SELECT v, module FROM assign WHERE module IN (SELECT module FROM assign GROUP BY module HAVING count(*) > 60)"))
 add("two_hops_geo", lambda s, d: relops.neighbours(built("geo")(s, d), s.createDataFrame([(q.R,)], "v long"), 2), with_sql(q.graph("geo"), f"n AS (SELECT src AS v FROM links WHERE dst = {q.R})", f"SELECT {q.R}::BIGINT AS v, 0 AS hop UNION ALL SELECT v, 1 FROM n UNION ALL SELECT src, 2 FROM links WHERE dst IN (SELECT v FROM n)"))
@@ -267,12 +316,13 @@ def _two_levels(s: SparkSession, d: str) -> DataFrame:
 
 
 add("events_json_profile", lambda s, d: table(s, d, "events", "event_type", "props").groupBy("event_type").agg(F.sum(F.get_json_object("props", "$.k").cast("long")).alias("k")), "SELECT event_type, sum(json_extract(props, '$.k')::BIGINT)::BIGINT AS k FROM events GROUP BY 1")
+add("powerlaw_histogram", lambda s, d: relops.degree_histogram(G.build(workloads.powerlaw(s, 10 * table(s, d, "customer").count(), table(s, d, "customer").count()))))
 add("labels_by_near_duplicates", lambda s, d: relops.profile(table(s, d, "labels"), baselines.components(workloads.neardup(s, d)).withColumnRenamed("component", "module"), "doc_id", [F.count("*").alias("n"), F.sum("toxic").alias("toxic"), F.sum("quality").alias("quality")]))
 
 
 def _sql(s: SparkSession, d: str, text: str) -> DataFrame:
     sqlapi.register(s)
-    for name in ("customer", "conversations"):
+    for name in ("customer", "conversations", "orders"):
         table(s, d, name).createOrReplaceTempView(name)
     workloads.talk(s, d).withColumn("conv", F.floor(F.col("src") / 1000)).createOrReplaceTempView("talk_links")
     return s.sql(text)
@@ -280,6 +330,7 @@ def _sql(s: SparkSession, d: str, text: str) -> DataFrame:
 
 add("sql_xlogx", lambda s, d: _sql(s, d, "SELECT c_custkey, round(xlogx(c_acctbal), 6) AS x FROM customer"), f"SELECT c_custkey, round({q.xl('c_acctbal')}, 6) AS x FROM customer")
 add("sql_move_cost", lambda s, d: _sql(s, d, "SELECT round(move_cost(2, 2, 0, 1, 2, 2, 2, 2, 14, 14), 9) AS outer_outer, round(move_cost(2, 2, 0, 1, 2, 2, 3, 3, 14, 14), 9) AS outer_inner"), "SELECT -0.483831707::DOUBLE AS outer_outer, -0.413799565::DOUBLE AS outer_inner")
+add("sql_lateral_top_order", lambda s, d: _sql(s, d, "SELECT c_custkey, t.o_orderkey FROM customer, LATERAL (SELECT o_orderkey FROM orders WHERE o_custkey = c_custkey ORDER BY o_totalprice DESC, o_orderkey LIMIT 1) t"), "SELECT c_custkey, t.o_orderkey FROM customer, LATERAL (SELECT o_orderkey FROM orders WHERE o_custkey = c_custkey ORDER BY o_totalprice DESC, o_orderkey LIMIT 1) t")
 add("sql_entropy_bits", lambda s, d: _sql(s, d, "SELECT c_mktsegment, round(entropy_bits(double(c_nationkey)), 6) AS bits FROM customer GROUP BY c_mktsegment"), "SELECT c_mktsegment, round(-sum(p * log2(p)), 6) AS bits FROM (SELECT c_mktsegment, c_nationkey::DOUBLE / sum(c_nationkey) OVER (PARTITION BY c_mktsegment) AS p FROM customer WHERE c_nationkey > 0) GROUP BY 1")
 add("sql_clusters", lambda s, d: _sql(s, d, "SELECT * FROM clusters(TABLE(SELECT * FROM talk_links) PARTITION BY conv)"))
 
@@ -296,10 +347,59 @@ def _streamed(s: SparkSession, d: str, make: Callable[[DataFrame], DataFrame], m
 
 
 add("stream_window_counts", lambda s, d: _streamed(s, d, stream.window_counts, "complete").select(F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), "event_type", "n"), "SELECT strftime(date_trunc('hour', ts), '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*)::BIGINT AS n FROM events GROUP BY 1, 2")
-add("stream_sliding_counts", lambda s, d: _streamed(s, d, lambda e: stream.window_counts(e, slide="15 minutes"), "complete"))
-add("stream_sessions", lambda s, d: _streamed(s, d, stream.sessions, "append"))
-add("stream_coactive_links", lambda s, d: _streamed(s, d, stream.coactive_links, "append"))
-add("stream_assign", lambda s, d: _streamed(s, d, lambda e: stream.assign_online(e, s.range(1 << 10).select(F.col("id").alias("v"), (F.col("id") % 7).alias("module"))).select("event_id", "module"), "append"), "SELECT event_id, CASE WHEN user_id < 1024 THEN user_id % 7 END AS module FROM events")
+add("stream_sliding_counts", lambda s, d: _streamed(s, d, lambda e: stream.window_counts(e, slide="15 minutes"), "complete").select(F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), "event_type", "n"), "SELECT strftime(time_bucket(INTERVAL 15 MINUTE, ts) - to_minutes((15 * i)::BIGINT), '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*)::BIGINT AS n FROM events, range(4) r(i) GROUP BY 1, 2")
+
+
+def _late(s: SparkSession, d: str) -> DataFrame:
+    """Counts of hours in three batches. The last one's events are dropped where the first one's watermark has passed their hour."""
+    path = f"{root(s)}/late-{uuid.uuid4().hex}"
+    e = table(s, d, "events")
+    for part in ("event_id % 4 = 1", "event_id % 4 > 1", "event_id % 4 = 0"):
+        e.where(part).coalesce(1).write.mode("append").parquet(path)
+        _wait()
+    found = stream.to_memory(stream.window_counts(stream.events(s, path, files_per_trigger=1)), f"s{uuid.uuid4().hex}", "append")
+    return found.select(F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), "event_type", "n")
+
+
+def _wait() -> None:
+    """A second, so that a stream sees files in the order in which they were written."""
+    time.sleep(1.1)
+
+
+add("stream_late", _late, "WITH h AS (SELECT *, date_trunc('hour', ts) AS h FROM events), m AS (SELECT max(ts) FILTER (event_id % 4 = 1) - INTERVAL 2 HOUR AS early, max(ts) - INTERVAL 2 HOUR AS last FROM events) SELECT strftime(h, '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*)::BIGINT AS n FROM h, m WHERE (event_id % 4 <> 0 OR h + INTERVAL 1 HOUR > early) AND h + INTERVAL 1 HOUR <= last GROUP BY 1, 2")
+add(
+    "stream_sessions",
+    lambda s, d: _streamed(s, d, stream.sessions, "complete").select("user_id", *[F.date_format(c, "yyyy-MM-dd HH:mm:ss").alias(c) for c in ("start", "end")], "n"),
+    "WITH o AS (SELECT user_id, ts, coalesce(ts > lag(ts) OVER w + INTERVAL 30 MINUTE, true)::INTEGER AS opens FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)), g AS (SELECT *, sum(opens) OVER (PARTITION BY user_id ORDER BY ts) AS k FROM o) SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, strftime(max(ts) + INTERVAL 30 MINUTE, '%Y-%m-%d %H:%M:%S') AS \"end\", count(*)::BIGINT AS n FROM g GROUP BY user_id, k",
+)
+add("stream_coactive_links", lambda s, d: _streamed(s, d, stream.coactive_links, "append").select(F.date_format("hour", "yyyy-MM-dd HH:mm:ss").alias("hour"), "event_type", "src", "dst"), "WITH r AS (SELECT DISTINCT event_type, date_trunc('hour', ts) AS h, user_id AS x FROM events) SELECT strftime(a.h, '%Y-%m-%d %H:%M:%S') AS hour, a.event_type, a.x AS src, b.x AS dst FROM r a JOIN r b ON a.event_type = b.event_type AND a.h = b.h AND a.x < b.x")
+add("stream_assign", lambda s, d: _streamed(s, d, lambda e: stream.assign_online(e, table(s, d, "events", "user_id").distinct().select(F.col("user_id").alias("v"), (F.col("user_id") % 7).alias("module"))).select("event_id", "module"), "append"), "SELECT event_id, user_id % 7 AS module FROM events")
+
+
+def _user_links(e: DataFrame) -> DataFrame:
+    """Events as links between their user and their type (a number below 0)."""
+    return e.select(F.col("user_id").alias("src"), (-F.ascii("event_type") - 1).cast("long").alias("dst"), F.lit(1).cast("long").alias("w"), "ts")
+
+
+_ends = "l AS (SELECT user_id AS src, (-ascii(event_type) - 1)::BIGINT AS dst FROM events)"
+add("stream_degrees", lambda s, d: _streamed(s, d, lambda e: stream.degree_state(_user_links(e)), "complete"), f"WITH {_ends} SELECT v, count(*)::BIGINT AS deg, count(*)::BIGINT AS strength FROM (SELECT src AS v FROM l UNION ALL SELECT dst FROM l) GROUP BY v")
+add("stream_unique_links", lambda s, d: _streamed(s, d, lambda e: stream.unique_links(_user_links(e), "3650 days"), "append").select("src", "dst"), f"WITH {_ends} SELECT DISTINCT src, dst FROM l")
+
+
+def _reclustered(s: SparkSession, d: str) -> DataFrame:
+    """The talk graph in two batches, clustered after each."""
+    folder = f"{root(s)}/recluster-{uuid.uuid4().hex}"
+    links = workloads.talk(s, d)
+    for part in ("src % 2 = 0", "src % 2 = 1"):
+        links.where(part).coalesce(1).write.mode("append").parquet(f"{folder}/in")
+        _wait()
+    rows = s.readStream.schema("src long, dst long, w long").option("maxFilesPerTrigger", 1).parquet(f"{folder}/in")
+    stream.recluster(rows, folder, lambda g, start: bulk.run_bulk(g, start=start)).awaitTermination()
+    return s.read.parquet(f"{folder}/modules-1")
+
+
+add("stream_recluster_talk", _reclustered)
+add("majority_of_unseen", lambda s, d: stream.with_unseen(workloads.geo(s, d), truth("geo", s, d).where("v % 5 <> 0")), with_sql(q.graph("geo"), f"known AS (SELECT * FROM ({q.TRUTH['geo']}) WHERE v % 5 <> 0)", "n AS (SELECT a.src AS v, k.module, count(*) AS n FROM arcs a LEFT JOIN known k ON k.v = a.dst WHERE a.src NOT IN (SELECT v FROM known) GROUP BY 1, 2)", "t AS (SELECT v, module, row_number() OVER (PARTITION BY v ORDER BY (module IS NULL), n DESC, module) AS rn FROM n)", "SELECT v, module FROM known UNION ALL SELECT v, coalesce(module, v) FROM t WHERE rn = 1"))
 
 
 def queries() -> dict[str, Query]:

@@ -110,6 +110,33 @@ def directed_rates(arcs: DataFrame, *, damping: float = 0.85, tol: float = 1e-9,
     return rates
 
 
+def directed(links: DataFrame, *, damping: float = 0.85, scale: int = 1 << 40, tol: float = 1e-9) -> FlowGraph:
+    """The flow graph of directed links (src, dst, w): every measure and run takes it like that of an undirected graph.
+
+    A link carries the flow of its source's visit rate along its share of the source's weight; restarts carry none. Its flow is
+    laid on both directions in halves: of what stays in a module in the long run, as much leaves it as enters, so half of what crosses
+    its border is its exit. Flows and rates are rounded to integers, ``scale`` standing for 1.
+    """
+    arcs = save(clean_directed(links), "directed")
+    rates = save(directed_rates(arcs, damping=damping, tol=tol), "rates")
+    out = arcs.groupBy("src").agg(F.sum("w").alias("out"))
+    flow = arcs.join(out, "src").join(rates.withColumnRenamed("v", "src"), "src").select("src", "dst", (F.col("p") * F.col("w") / F.col("out")).alias("f"))
+    halves = orient(flow.withColumnRenamed("f", "w")).groupBy("src", "dst").agg(F.round(F.sum("w") * scale / 2).cast("long").alias("w"))
+    both = save(arcs_of(halves.where("w > 0")).repartition("src"), "arcs")
+    known = rates.join(degrees(both), "v", "left").na.fill(0, ["deg", "strength"]).select("v", "deg", "strength", F.round(F.col("p") * scale).cast("long").alias("flow"))
+    known = save(known, "vertices")
+    total = int(known.agg(F.sum("flow")).first()[0] or 0)
+    entropy = float(known.agg(F.sum(-xlogx(F.col("flow") / F.lit(float(max(total, 1)))))).first()[0] or 0.0)
+    return FlowGraph(both, known, total, entropy)
+
+
+def clean_directed(links: DataFrame) -> DataFrame:
+    """One row for each ordered pair, weights summed; null ends, loops and weights that are null or not positive are dropped."""
+    w = F.col("w") if "w" in links.columns else F.lit(1)
+    rows = links.select(F.col("src").cast("long").alias("src"), F.col("dst").cast("long").alias("dst"), w.cast("long").alias("w"))
+    return rows.where("src <> dst and w > 0").groupBy("src", "dst").agg(F.sum("w").alias("w"))
+
+
 def singletons(g: FlowGraph) -> DataFrame:
     """(v, module): each vertex its own module."""
     return g.vertices.select("v", F.col("v").alias("module"))
@@ -130,6 +157,32 @@ def module_stats(g: FlowGraph, assign: DataFrame) -> DataFrame:
     return flow.join(exits, "module", "left").select("module", "flow", F.coalesce("exit", F.lit(0)).cast("long").alias("exit"), "members")
 
 
+def module_delta(g: FlowGraph, assign: DataFrame, modules: DataFrame, moved: DataFrame) -> DataFrame:
+    """(module, flow, exit, members) after moves (v, module_to), from the sums before and the movers' arcs alone.
+
+    An arc counts for the exit of its source's module if the modules of its ends differ. Of a mover's arc the other direction
+    changes too; it is counted here unless its own source moves.
+    """
+    to = moved.select("v", F.col("module_to").alias("to"))
+    movers = assign.join(to, "v").where("module <> to")
+    ids = g.vertices.select("v", "flow").join(movers, "v")
+    one = F.lit(1).cast("long")
+    end = lambda m, f, n: F.struct(F.col(m).alias("module"), f.alias("flow"), n.alias("members"))
+    ends = F.explode(F.array(end("module", -F.col("flow"), -one), end("to", F.col("flow"), one)))
+    changed = ids.select(ends.alias("x")).select("x.module", "x.flow", F.lit(0).cast("long").alias("exit"), "x.members")
+    own = g.arcs.join(movers.select(F.col("v").alias("src"), F.col("module").alias("a"), F.col("to").alias("a_new")), "src")
+    far = assign.join(to, "v", "left").select(F.col("v").alias("dst"), F.col("module").alias("b"), F.coalesce("to", "module").alias("b_new"), (F.col("to").isNotNull() & (F.col("to") != F.col("module"))).alias("moves"))
+    w, none = F.col("w"), F.lit(0).cast("long")
+    side = lambda m, x: F.struct(F.col(m).alias("module"), x.alias("exit"))
+    was, now = F.col("a") != F.col("b"), F.col("a_new") != F.col("b_new")
+    there, back = F.when(was, -w).otherwise(none), F.when(now, w).otherwise(none)
+    still = ~F.col("moves")
+    rows = F.array(side("a", there), side("a_new", back), side("b", F.when(still, there).otherwise(none)), side("b_new", F.when(still, back).otherwise(none)))
+    exits = own.join(far, "dst").select(F.explode(rows).alias("x")).where("x.exit <> 0").select("x.module", none.alias("flow"), "x.exit", none.alias("members"))
+    sums = [F.sum(c).cast("long").alias(c) for c in ("flow", "exit", "members")]
+    return modules.select("module", "flow", "exit", "members").unionByName(changed).unionByName(exits).groupBy("module").agg(*sums).where("members > 0")
+
+
 def expanded(g: FlowGraph, modules: DataFrame) -> DataFrame:
     """One row (total_exit, modules, codelength): the length in its expanded form, from module sums."""
     total = F.lit(float(max(g.total, 1)))
@@ -159,6 +212,14 @@ def entropy_form(g: FlowGraph, assign: DataFrame) -> DataFrame:
     return nodes.crossJoin(F.broadcast(exits)).select("index_bits", (F.col("n") + F.col("e")).alias("module_bits"), (F.col("index_bits") + F.col("n") + F.col("e")).alias("codelength"))
 
 
+def report(g: FlowGraph, assign: DataFrame) -> DataFrame:
+    """Rows (part, bits): the length, its index and module parts, the node entropy, and the lengths of one module and of single vertices. Level-0 graphs only."""
+    row = F.broadcast(entropy_form(g, assign))
+    fixed = (("node_entropy", g.node_entropy), ("one_module", one_module_length(g)), ("singletons", singleton_length(g)))
+    parts = [F.struct(F.lit(n).alias("part"), F.lit(float(x)).alias("bits")) for n, x in fixed] + [F.struct(F.lit(c).alias("part"), F.col(c).alias("bits")) for c in ("index_bits", "module_bits", "codelength")]
+    return row.select(F.explode(F.array(*parts)).alias("x")).select("x.part", "x.bits")
+
+
 def one_module_length(g: FlowGraph) -> float:
     """The length if all vertices share one module: the node entropy."""
     return g.node_entropy

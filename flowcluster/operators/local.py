@@ -1,92 +1,153 @@
 """Clustering inside each partition, on the partition's own view of the modules.
 
-A task gets one partition's arcs, with the labels of both ends and the facts of their sources, and the
-partition's view. It visits the vertices that it owns and moves them at once, in its view; for hubs, of which
-it has a share of the arcs, it only proposes. Its memory follows the partition's arcs, which placement bounds.
+A partition's arcs lie in a bucket of their own and never move again. What moves in a round are the labels of the
+vertices that a partition sees, each with what the partition believes of the vertex's module. A task gets both,
+visits the vertices that it owns and moves them at once, in its view; of hubs, of which it has a share of the
+arcs, it only tells. Its memory follows the partition's arcs, which placement evens out and MAX_ARCS bounds.
 """
 
 from __future__ import annotations
 
-from collections import defaultdict
+from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
-from pyspark.sql import DataFrame
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..plans.sequential import View
+from ..sources.state import free, save_bucketed
 from .graph import FlowGraph
+from .kernel import Moves
 from .partition import Parted, owner
 
-PROPOSALS = "part int, v long, module_from long, module_to long, delta double, is_hub boolean"
-
-
-def rows_of(g: FlowGraph, parted: Parted, assign: DataFrame) -> DataFrame:
-    """Arcs with what the task needs of their ends."""
-    facts = g.vertices.join(assign, "v").select(F.col("v").alias("src"), F.col("module").alias("src_module"), "strength", "flow")
-    far = assign.select(F.col("v").alias("dst"), F.col("module").alias("dst_module"))
-    mine = parted.arcs.where(F.col("src_hub") | (owner("src", parted.p, parted.scheme) == F.col("part")))
-    return mine.join(facts, "src").join(far, "dst").select("part", "src", "dst", "w", "src_hub", "src_module", "dst_module", "strength", "flow")
-
-
-def cluster(g: FlowGraph, parted: Parted, assign: DataFrame, views: DataFrame, total_exit: int, *, guard: str, borders: DataFrame, sweeps: int, seed: int, sweep: int) -> DataFrame:
-    """Rows of PROPOSALS: the moves of each partition's own vertices, and its proposals for hubs."""
-    seen = views.join(borders.select("module", F.lit(True).alias("border")), "module", "left").select("part", "module", "flow", "exit", "members", F.coalesce("border", F.lit(False)).alias("border"))
-    total, level = g.total, g.level
-
-    def run(key: tuple, arcs: pd.DataFrame, view: pd.DataFrame) -> pd.DataFrame:
-        names = ["part", "v", "module_from", "module_to", "delta", "is_hub"]
-        if not len(arcs):
-            return pd.DataFrame({c: [] for c in names})
-        sums = {m: [f, e, n] for m, f, e, n in zip(*(view[c].tolist() for c in ("module", "flow", "exit", "members")), strict=True)}
-        border = set(view["module"][view["border"]].tolist())
-        known = View(sums, total_exit, total)
-        near: dict[int, list[tuple[int, int]]] = defaultdict(list)
-        at, facts = {}, {}
-        columns = ("src", "dst", "w", "src_hub", "src_module", "dst_module", "strength", "flow")
-        for a, b, w, hub, ma, mb, s, f in zip(*(arcs[c].tolist() for c in columns), strict=True):
-            near[a].append((b, w))
-            at[a], facts[a] = ma, (s, f, hub)
-            at.setdefault(b, mb)
-        before = dict(at)
-
-        def allowed(old: int, new: int) -> bool:
-            if guard == "boundary_min":
-                return new not in border or new < old
-            if guard == "singleton_min":
-                return not (known.sums[old][2] == 1 and known.sums[new][2] == 1) or new < old
-            return True
-
-        order = sorted(facts)
-        rng = np.random.default_rng([seed, level, sweep, int(key[0])])
-        hub_rows, cost = [], {}
-        for k in range(sweeps):
-            moved = 0
-            for i in rng.permutation(len(order)).tolist():
-                u = order[i]
-                s, f, hub = facts[u]
-                if hub and k:
-                    continue
-                weights: dict[int, int] = defaultdict(int)
-                for b, w in near[u]:
-                    weights[at[b]] += w
-                if at[u] not in known.sums:
-                    continue
-                to, d = known.best(at[u], s, f, weights, allowed)
-                if to == at[u]:
-                    continue
-                if hub:
-                    hub_rows.append((u, at[u], to, d, True))
-                else:
-                    known.move(at[u], to, s, f, weights.get(at[u], 0), weights[to])
-                    at[u] = to
-                    cost[u] = cost.get(u, 0.0) + d
-                    moved += 1
-            if not moved:
-                break
-        rows = hub_rows + [(u, before[u], at[u], d, False) for u, d in cost.items() if before[u] != at[u]]
-        out = pd.DataFrame(rows, columns=names[1:])
-        out.insert(0, "part", int(key[0]))
-        return out[names]
-
-    return rows_of(g, parted, assign).groupBy("part").cogroup(seen.groupBy("part")).applyInPandas(run, PROPOSALS)
+#: Arcs that a partition may hold; arcs that a run gives to each, and under which another is not worth its round trips.
+MAX_ARCS, ARCS, LEAST_ARCS = 5_000_000, 2_000_000, 100_000
+#: What a task tells of a vertex. LOW: the module of an own vertex; HUB_COST: the best module for a hub, by the partition's arcs
+#: alone, and its cost; HUB_WEIGHT: the weight of a hub's arcs to a module.
+LOW, HUB_COST, HUB_WEIGHT = 0, 1, 2
+TOLD = "part int, kind int, v long, old long, module long, w long, delta double"
+SHARES = "part int, module long, flow long, exit long, members long"
+
+
+def parts_for(g: FlowGraph, arcs: int) -> int:
+    """Partitions for a graph: one for each core as long as that gives each enough arcs, and as many as keep them under ARCS."""
+    cores = g.arcs.sparkSession.sparkContext.defaultParallelism
+    return max(1, min(cores, arcs // LEAST_ARCS), -(-arcs // ARCS))
+
+
+@dataclass
+class Layout:
+    """``arcs`` (slot, part, src, dst, w) and ``seen`` (slot, part, v, strength, flow, own, hub), which has every end of a
+    partition's arcs and every vertex that it owns. ``slot`` is a number whose bucket no other partition shares."""
+
+    arcs: DataFrame
+    seen: DataFrame
+    parted: Parted
+    buckets: int
+
+    def free(self) -> None:
+        free(self.arcs, self.seen)
+
+
+def slots(spark: SparkSession, p: int, buckets: int) -> list[int]:
+    """For each partition a number that Spark's hash sends to a bucket of its own."""
+    rows = spark.range(64 * buckets).select(F.col("id").cast("int").alias("i"))
+    found = rows.groupBy(F.pmod(F.hash("i"), F.lit(buckets)).alias("bucket")).agg(F.min("i").alias("i")).where(F.col("bucket") < p).collect()
+    given = {r["bucket"]: r["i"] for r in found}
+    spare = 64 * buckets
+    return [given.get(b, spare + b) for b in range(p)]
+
+
+def layout(g: FlowGraph, parted: Parted) -> Layout:
+    """Settle a placement for the rounds to come."""
+    spark = g.arcs.sparkSession
+    buckets = max(parted.p, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    numbers = F.array(*[F.lit(s) for s in slots(spark, parted.p, buckets)])
+
+    def slot(part: Column) -> Column:
+        return F.get(numbers, part).alias("slot")
+
+    arcs = save_bucketed(parted.arcs.select(slot(F.col("part")), "part", "src", "dst", "w", "src_hub", "dst_hub"), "parted", "slot", buckets)
+    ends = arcs.select("part", F.explode(F.array(F.struct(F.col("src").alias("v"), F.col("src_hub").alias("hub")), F.struct(F.col("dst").alias("v"), F.col("dst_hub").alias("hub")))).alias("x")).select("part", "x.v", "x.hub").distinct()
+    mine = g.vertices.select(parted.owner("v").alias("part"), "v").join(parted.hubs.select("v", F.lit(True).alias("hub")), "v", "left").select("part", "v", F.coalesce("hub", F.lit(False)).alias("hub"))
+    seen = ends.unionByName(mine).distinct().join(g.vertices.select("v", "strength", "flow"), "v")
+    seen = seen.select(slot(F.col("part")), "part", "v", "strength", "flow", (parted.owner("v") == F.col("part")).alias("own"), "hub")
+    return Layout(arcs.select("slot", "part", "src", "dst", "w"), save_bucketed(seen, "seen", "v", buckets), parted, buckets)
+
+
+def shares(lay: Layout, assign: DataFrame) -> DataFrame:
+    """Rows of SHARES: each partition's share of every module. Flow and members come from the vertices that it owns, exit weight from its arcs."""
+    labels = lay.seen.join(assign, "v").select("slot", "part", "v", "module", "flow", "own")
+
+    def run(arcs: pa.Table, labels: pa.Table) -> pa.Table:
+        v, module = (labels.column(c).to_numpy() for c in ("v", "module"))
+        part = (labels if len(v) else arcs).column("part")[0].as_py()
+        order = np.argsort(v)
+        names, of = np.unique(module, return_inverse=True)
+        src, dst = (of[order[np.searchsorted(v, arcs.column(c).to_numpy(), sorter=order)]] for c in ("src", "dst"))
+        exits, flows, members = (np.zeros(len(names), np.int64) for _ in range(3))
+        np.add.at(exits, src, np.where(src != dst, arcs.column("w").to_numpy(), 0))
+        own = labels.column("own").to_numpy(zero_copy_only=False)
+        np.add.at(flows, of[own], labels.column("flow").to_numpy()[own])
+        np.add.at(members, of[own], 1)
+        some = (exits > 0) | (members > 0)
+        cols = [np.full(some.sum(), part, np.int32), names[some], flows[some], exits[some], members[some]]
+        return pa.table([pa.array(c) for c in cols], names=[x.split()[0] for x in SHARES.split(", ")])
+
+    return lay.arcs.groupBy("slot").cogroup(labels.groupBy("slot")).applyInArrow(run, SHARES)
+
+
+def cluster(lay: Layout, assign: DataFrame, views: DataFrame, total_exit: int, total: int, *, guard: str, sweeps: int, seed: int, sweep: int, hub_eval: str) -> DataFrame:
+    """Rows of TOLD: the modules of each partition's own vertices after its sweeps, and what it tells of hubs.
+
+    ``views``: (module, flow, exit, members), or with a column ``part`` what each partition believes. A module of which a
+    partition knows nothing is no candidate.
+    """
+    by = [c for c in ("part", "module") if c in views.columns]
+    sums = views.select(*by, F.col("flow").alias("m_flow"), F.col("exit").alias("m_exit"), F.col("members").alias("m_members"))
+    labels = lay.seen.join(assign, "v").join(sums, by, "left").select("slot", "part", "v", "module", "strength", "flow", "own", "hub", "m_flow", "m_exit", "m_members")
+
+    def run(arcs: pa.Table, labels: pa.Table) -> pa.Table:
+        names = [x.split()[0] for x in TOLD.split(", ")]
+        if arcs.num_rows > MAX_ARCS:
+            raise ValueError(f"a partition has {arcs.num_rows} arcs; {MAX_ARCS} may be in one: raise p")
+        if not labels.num_rows:
+            return pa.table([pa.array([], t) for t in (pa.int32(), pa.int32(), *[pa.int64()] * 4, pa.float64())], names=names)
+        labels = labels.sort_by("v")
+        v, module, strength, flow = (labels.column(c).to_numpy() for c in ("v", "module", "strength", "flow"))
+        own, hub = (labels.column(c).to_numpy(zero_copy_only=False) for c in ("own", "hub"))
+        part = labels.column("part")[0].as_py()
+        each, first = np.unique(module, return_index=True)
+        known = labels.take(pa.array(first))
+        facts = zip(each.tolist(), *[known.column(c).to_pylist() for c in ("m_flow", "m_exit", "m_members")], strict=True)
+        src, dst = (np.searchsorted(v, arcs.column(c).to_numpy()) for c in ("src", "dst"))
+        held = Moves(v, src, dst, arcs.column("w").to_numpy(), strength, flow, module, own, {m: [f, e, n] for m, f, e, n in facts if n is not None}, total_exit, total)
+        sums = held.sums
+
+        def bound(old: int, new: int) -> bool:
+            if guard == "boundary_min":  # into a module with members elsewhere only towards the smaller label
+                return sums[new][2] == sums[new][3] or new < old
+            return not (sums[old][2] == 1 and sums[new][2] == 1) or new < old
+
+        allowed = None if guard in ("none", "tie_min") else bound
+        low = np.flatnonzero(own & ~hub)
+        rng = np.random.default_rng([seed, sweep, part])
+        held.settle(low[rng.permutation(len(low))].tolist(), allowed, most=sweeps)
+        at = np.array(held.at, np.int64)
+        rows = [(v[low], module[low], at[low], np.zeros(len(low), np.int64), np.zeros(len(low)), LOW)]
+        told: list[tuple] = []
+        for i in np.flatnonzero(hub).tolist():
+            weights = held.weights(i)
+            if hub_eval == "local_min":
+                to, d = held.best(i, weights, allowed)
+                told += [(int(v[i]), held.at[i], to, 0, d)] if to != held.at[i] else []
+            else:
+                told += [(int(v[i]), held.at[i], m, w, 0.0) for m, w in weights.items()]
+        if told:
+            *ids, cost = zip(*told, strict=True)
+            rows.append((*[np.array(c, np.int64) for c in ids], np.array(cost, float), HUB_COST if hub_eval == "local_min" else HUB_WEIGHT))
+        cols = [np.concatenate([r[k] for r in rows]) for k in range(5)]
+        kinds = np.concatenate([np.full(len(r[0]), r[5], np.int32) for r in rows])
+        return pa.table([pa.array(c) for c in (np.full(len(kinds), part, np.int32), kinds, *cols)], names=names)
+
+    return lay.arcs.groupBy("slot").cogroup(labels.groupBy("slot")).applyInArrow(run, TOLD)

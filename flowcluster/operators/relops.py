@@ -29,6 +29,26 @@ def topk_modules(modules: DataFrame, k: int, by: str = "flow") -> DataFrame:
     return modules.orderBy(F.desc(by), "module").limit(k)
 
 
+def module_ranks(modules: DataFrame, slices: int = 4) -> DataFrame:
+    """(module, flow, rank, dense, slice, share): modules in order of their flow, largest first.
+
+    Ranks over all modules need them in one task; flows are folded to their distinct values first, so that task has a row for each value.
+    """
+    each = modules.groupBy("flow").agg(F.count("*").alias("n"))
+    order = W.orderBy(F.desc("flow"))
+    before = F.coalesce(F.sum("n").over(order.rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
+    placed = each.select("flow", (before + 1).alias("rank"), F.row_number().over(order).cast("long").alias("dense"), F.sum("n").over(W.partitionBy()).alias("total"))
+    share = F.when(F.col("total") > 1, (F.col("rank") - 1) / (F.col("total") - 1)).otherwise(F.lit(0.0))
+    return modules.join(placed, "flow").select("module", "flow", "rank", "dense", (F.floor((F.col("rank") - 1) * slices / F.col("total")) + 1).alias("slice"), share.alias("share"))
+
+
+def moving_activity(events: DataFrame, seconds: int, key: str = "user_id") -> DataFrame:
+    """(event_id, recent): how many events of the same key lie in the time up to each event, itself included."""
+    at = F.unix_micros(F.col("ts").cast("timestamp"))
+    recent = W.partitionBy(key).orderBy(at).rangeBetween(-seconds * 1_000_000, 0)
+    return events.select("event_id", F.count("*").over(recent).alias("recent"))
+
+
 def topk_members(g: FlowGraph, assign: DataFrame, k: int) -> DataFrame:
     """(module, v, strength, rank): the strongest members of each module."""
     rank = F.row_number().over(W.partitionBy("module").orderBy(F.desc("strength"), "v"))

@@ -1,9 +1,12 @@
 """The bulk run: all vertices judge their moves on one snapshot; DataFrame operations only.
 
-A sweep's proposals are applied together if the exact length falls. If it does not, only the proposals of
-one hash colour are, of 2, 4, … colours; if none lowers the length, the best single proposal is applied,
-which always does. One row, with the sums of the new modules and the number of moves, reaches the driver
-for each attempt.
+A sweep's proposals are applied together if the exact length falls. If it does not, those of one hash colour are, of 2, 4,
+... colours; the next sweep starts from the number of colours that worked. If none lowers the length, the best single
+proposal is applied, which always does. A trial costs the movers' arcs only: the modules' sums are those before, plus
+what the moves change. After the first sweep only vertices next to a mover, and those that were held back, are judged, until none
+of them moves; then all are once more.
+
+Contracted levels that fit one task are finished there, as in the sequential run.
 """
 
 from __future__ import annotations
@@ -14,16 +17,18 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..operators import moves
-from ..operators.graph import FlowGraph, contract, expanded, module_stats, singleton_length, singletons
-from ..sources.state import save
-from .result import TRACE, ClusterResult, flatten
+from ..operators.graph import FlowGraph, expanded, module_delta, module_stats
+from ..operators.local import LEAST_ARCS
+from ..sources.state import free, save
+from . import sequential
+from .result import ClusterResult, Level, run_levels
 
-COLOURS = (2, 4, 8, 16, 32, 64)
+COLOURS = 64
 
 
-def measured(g: FlowGraph, assign: DataFrame) -> tuple[DataFrame, int, int, float]:
-    """Modules of an assignment, their total exit, their number and the length."""
-    modules = save(module_stats(g, assign), "modules")
+def measured(g: FlowGraph, modules: DataFrame) -> tuple[DataFrame, int, int, float]:
+    """Saved modules, their total exit, their number and the length."""
+    modules = save(modules, "modules")
     row = expanded(g, modules).first()
     return modules, int(row["total_exit"]), int(row["modules"]), float(row["codelength"])
 
@@ -36,12 +41,21 @@ def sweep(g: FlowGraph, assign: DataFrame, guard: str = "singleton_min", hubs: D
     return moves.apply(assign, moves.best(found, guard=guard))
 
 
-def level(g: FlowGraph, assign: DataFrame, *, guard: str, theta: float, max_sweeps: int, stage: str, trace: list[tuple], seed: int = 0, hubs: DataFrame | None = None) -> tuple[DataFrame, float]:
-    """Sweep one level until it is quiet; (v, module) and its length."""
-    modules, total_exit, count, length = measured(g, assign)
+def touched(g: FlowGraph, moved: DataFrame, held_back: DataFrame) -> DataFrame:
+    """(v): movers and their neighbours, and proposals that were not taken."""
+    near = g.arcs.join(moved.select(F.col("v").alias("src")), "src", "left_semi").select(F.col("dst").alias("v"))
+    return near.unionByName(moved.select("v")).unionByName(held_back.select("v")).distinct()
+
+
+def level(g: FlowGraph, assign: DataFrame, *, guard: str, theta: float, max_sweeps: int, trace: list[tuple], seed: int = 0, hubs: DataFrame | None = None) -> Level:
+    """Sweep one level until it is quiet."""
+    modules, total_exit, count, length = measured(g, module_stats(g, assign))
+    active: DataFrame | None = None
+    colours = 1
     for k in range(max_sweeps):
         began = time.time()
-        found = moves.candidates(g, assign, modules, total_exit, hubs=hubs)
+        arcs = g.arcs if active is None else g.arcs.join(active.select(F.col("v").alias("src")), "src", "left_semi")
+        found = moves.candidates(g, assign, modules, total_exit, arcs=arcs, hubs=hubs)
         # the label rule binds every other sweep: bound for good, it would block later corrections
         rule = "none" if guard == "boundary_min" and k % 2 else guard
         proposals = save(moves.best(found, guard=rule), "proposals")
@@ -50,40 +64,46 @@ def level(g: FlowGraph, assign: DataFrame, *, guard: str, theta: float, max_swee
             proposals = save(moves.best(found, guard="none"), "proposals")
             n = proposals.count()
         if not n:
-            break
-        tries = [proposals]
-        for c in COLOURS:
-            colour = F.pmod(F.xxhash64("v", F.lit(seed), F.lit(k)), F.lit(c))
-            tries.append(proposals.where(colour == k % c))
-        tries.append(proposals.orderBy("delta", "v").limit(1))
+            if active is None:
+                break
+            free(active)
+            active = None
+            continue
         before = length
-        for some in tries:
-            new = save(moves.apply(assign, some), "assign")
-            new_modules, new_exit, new_count, new_length = measured(g, new)
-            if new_length < before - 1e-12:
-                moved = n if some is proposals else some.count()
-                assign, modules, total_exit, count, length = new, new_modules, new_exit, new_count, new_length
-                trace.append((g.level, k, stage, length, moved, count, time.time() - began))
+        while length >= before - 1e-12:
+            if colours <= COLOURS:
+                colour = F.pmod(F.xxhash64("v", F.lit(seed), F.lit(k)), F.lit(colours)) == k % colours
+                some = proposals.where(colour) if colours > 1 else proposals
+            else:
+                some = proposals.orderBy("delta", "v").limit(1)
+            new_modules, *facts = measured(g, module_delta(g, assign, modules, some))
+            if facts[2] < before - 1e-12 or colours > COLOURS:
+                moved = n if colours == 1 else some.count()
+                new = save(moves.apply(assign, some), "assign")
+                rest = proposals.join(some.select("v"), "v", "left_anti") if colours > 1 else proposals.where("false")
+                was, active = active, save(touched(g, some, rest), "active")
+                free(was, modules, assign)
+                assign, modules, (total_exit, count, length) = new, new_modules, facts
                 break
+            free(new_modules)
+            colours *= 2
+        colours = max(1, colours // 2)
+        trace.append((g.level, k, "bulk", length, moved, count, time.time() - began))
+        free(proposals)
         if before - length < theta:
             break
-    return assign, length
-
-
-def run_bulk(g: FlowGraph, *, guard: str = "singleton_min", theta: float = 1e-10, max_levels: int = 20, max_sweeps: int = 50, seed: int = 0, start: DataFrame | None = None, hubs: DataFrame | None = None) -> ClusterResult:
-    """Cluster ``g``: sweep, contract, and repeat until the length stays; ``start`` (v, module) continues an earlier result."""
-    spark, first, at = g.arcs.sparkSession, singleton_length(g), g
-    trace: list[tuple] = []
-    parents, levels, length = [], [], first
-    for k in range(max_levels):
-        assign = start if k == 0 and start is not None else singletons(at)
-        assign, new = level(at, save(assign, "assign"), guard=guard, theta=theta, max_sweeps=max_sweeps, stage="bulk", trace=trace, seed=seed, hubs=hubs if k == 0 else None)
-        n, m = at.vertices.count(), assign.select("module").distinct().count()
-        parents.append(assign)
-        levels.append((k, n, m))
-        drop, length = length - new, new
-        if m == n or m == 1 or (k and drop < theta):
-            break
-        at = contract(at, assign)
-    flat, rows = flatten(parents, g.vertices)
-    return ClusterResult(save(flat, "result"), rows, length, length - first, spark.createDataFrame(trace, TRACE), levels)
+    return Level(assign, length)
+
+
+def run_bulk(g: FlowGraph, *, guard: str = "singleton_min", theta: float = 1e-10, max_levels: int = 20, max_sweeps: int = 100, seed: int = 0, start: DataFrame | None = None, hubs: DataFrame | None = None, small: int = LEAST_ARCS, folder: str | None = None) -> ClusterResult:
+    """Cluster ``g``: sweep, contract, and repeat until the length stays; ``start`` (v, module) continues an earlier result.
+
+    Contracted levels of up to ``small`` arcs are finished in one task; 0 keeps all in bulk.
+    """
+
+    def cluster(k: int, at: FlowGraph, given: DataFrame, trace: list[tuple]) -> Level:
+        if k and 0 < at.arcs.count() <= small:
+            return sequential.clustered(at, given, trace, seed=seed, max_sweeps=max_sweeps, order="hash", stage="task")
+        return level(at, save(given, "assign"), guard=guard, theta=theta, max_sweeps=max_sweeps, trace=trace, seed=seed, hubs=hubs if k == 0 else None)
+
+    return run_levels(g, cluster, theta=theta, max_levels=max_levels, start=start, folder=folder)

@@ -1,77 +1,108 @@
 """The distributed run: partition-local sweeps, hub consensus, exchange of boundary labels and module records.
 
-Stage 1 works on the input graph with delegates for hubs; each later stage on a contracted graph, placed
-by owner alone. A round is one synchronous step of all partitions. The best assignment seen, by exact length, is what
-a stage returns; a repeated checksum of the labels ends it as an oscillation.
+Stage 1 works on the input graph with delegates for hubs; each later stage on a contracted graph, placed by owner alone
+on as many partitions as its arcs are worth. A round is one synchronous step of all partitions.
+
+By default a round's moves count only if the exact length falls. If it does not, half of the movers (by a hash of their
+ids) are tried, then a quarter, and so on. The label rule at borders binds every other round: bound for good, it
+would keep vertices from modules with a larger label for ever. The preset ``paper`` takes every round's moves, with the
+rule always bound; the best assignment seen is then the result, and repeated labels end the stage as an oscillation.
 """
 
 from __future__ import annotations
 
 import time
-from dataclasses import dataclass
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..operators import local, moves, swap
-from ..operators.graph import FlowGraph, contract, singleton_length, singletons
-from ..operators.partition import Parted, delegate, one_d, routes, settled
-from ..sources.state import save
-from .bulk import measured
-from .result import TRACE, ClusterResult, flatten
+from ..functions.objective import allowed, move_cost
+from ..operators import local, swap
+from ..operators.graph import FlowGraph, expanded
+from ..operators.local import HUB_COST, HUB_WEIGHT, LEAST_ARCS, LOW, Layout
+from ..operators.partition import delegate, one_d, routes
+from ..sources.state import free, save
+from .result import ClusterResult, Level, run_levels
 
-#: ``paper``: hubs from degree p, hub decisions by the least local cost, the label rule at borders, one local sweep.
+#: ``paper``: hubs from degree p, hub decisions by the least local cost, records of boundary modules, the label rule at borders,
+#: one local sweep, every round's moves. ``exact_hubs``: the same with hub costs from all partitions' shares.
 PRESETS = {
-    "paper": {"d_high": "p", "hub_eval": "local_min", "swap_mode": "module", "dedupe": True, "guard": "boundary_min", "local_sweeps": 1},
-    "exact_hubs": {"d_high": "p", "hub_eval": "global_sum", "swap_mode": "module", "dedupe": True, "guard": "boundary_min", "local_sweeps": 1},
+    "paper": {"d_high": "p", "hub_eval": "local_min", "swap_mode": "module", "dedupe": True, "guard": "boundary_min", "local_sweeps": 1, "accept": "all", "shrink": False},
+    "exact_hubs": {"d_high": "p", "hub_eval": "global_sum", "swap_mode": "module", "dedupe": True, "guard": "boundary_min", "local_sweeps": 1, "accept": "all", "shrink": False},
 }
 COMPONENTS = "level int, sweep int, component string, seconds double"
-
-
-@dataclass
-class Stage:
-    """A stage's outcome."""
-
-    assign: DataFrame
-    length: float
-    oscillated: bool = False
-
-
-def views_of(g: FlowGraph, parted: Parted, assign: DataFrame, ways: DataFrame, swap_mode: str, dedupe: bool) -> tuple[DataFrame, DataFrame | None]:
-    """Each partition's view of the modules, and the records that were sent for it.
-
-    ``exact``: the modules' own sums; ``module``: own shares and the records received; ``labels``: own shares
-    and, of a ghost's module, the ghost alone.
-    """
-    stats = swap.local_stats(g, parted, assign)
-    if swap_mode == "exact":
-        sums = stats.groupBy("module").agg(*[F.sum(c).alias(c) for c in ("flow", "exit", "members")])
-        ghost_modules = ways.join(assign, "v").select(F.col("to_part").alias("part"), "module")
-        hub_modules = parted.arcs.select("part", F.col("dst").alias("v")).join(assign, "v").select("part", "module")
-        known = stats.select("part", "module").unionByName(ghost_modules).unionByName(hub_modules).distinct()
-        return known.join(sums, "module").select("part", "module", "flow", "exit", "members"), None
-    if swap_mode == "labels":
-        ghost = ways.join(assign, "v").join(g.vertices.select("v", "flow", "strength"), "v")
-        told = ghost.select("from_part", "to_part", "module", "flow", F.col("strength").alias("exit"), F.lit(1).cast("long").alias("members"), F.lit(False).alias("is_sent"))
-    elif dedupe:
-        told = swap.first_messages(stats, ways, assign)
-    else:
-        told = swap.messages(stats, ways, assign).drop("v")
-    hubs_at = parted.hubs.select("v").join(assign, "v").select("v", F.col("module").alias("module_to"))
-    told = told.unionByName(swap.hub_messages(stats, hubs_at, parted.p)) if swap_mode == "module" else told
-    if swap_mode == "module" and dedupe:  # a record may be due both for a boundary vertex and for a hub
-        told = told.dropDuplicates(["from_part", "to_part", "module"])
-    return swap.views(stats, told, dedupe=dedupe), told
-
-
-def stage(g: FlowGraph, parted: Parted, assign: DataFrame, *, hub_eval: str, swap_mode: str, dedupe: bool, guard: str, local_sweeps: int, theta: float, max_sweeps: int, seed: int, name: str, trace: list[tuple], timed: list[tuple] | None = None) -> Stage:
+#: The smallest share of movers that is tried is one of so many.
+SHARES_OF_MOVERS = 64
+
+
+def hub_moves(g: FlowGraph, told: DataFrame, modules: DataFrame, total_exit: int, guard: str) -> DataFrame:
+    """(v, module): the best moves of hubs by the sum of all partitions' shares of their arcs."""
+    weights = told.where(F.col("kind") == HUB_WEIGHT).groupBy("v", "old", "module").agg(F.sum("w").alias("w"))
+    own = weights.where("module = old").select("v", F.col("w").alias("w_old"))
+    sums = lambda m, x: modules.select(F.col("module").alias(m), *[F.col(c).alias(f"{c}_{x}") for c in ("flow", "exit", "members")])
+    rows = weights.where("module <> old").join(own, "v", "left").na.fill(0, ["w_old"]).join(g.vertices.select("v", "strength", "flow"), "v").join(sums("old", "a"), "old").join(sums("module", "b"), "module")
+    cost = move_cost(F.col("strength"), F.col("flow"), F.col("w_old"), F.col("w"), F.col("exit_a"), F.col("flow_a"), F.col("exit_b"), F.col("flow_b"), F.lit(total_exit), F.lit(max(g.total, 1)))
+    passes = allowed(guard, F.col("old"), F.col("module"), F.col("members_a") == 1, F.col("members_b") == 1, F.lit(True))
+    return _least(rows.withColumn("delta", F.round(cost, 12)).where((F.col("delta") < -1e-12) & passes))
+
+
+def _least(rows: DataFrame) -> DataFrame:
+    return rows.groupBy("v").agg(F.min(F.struct("delta", "module")).alias("x")).select("v", "x.module")
+
+
+class Rounds:
+    """A stage's rounds over one placement."""
+
+    def __init__(self, g: FlowGraph, lay: Layout, hub_eval: str, swap_mode: str, dedupe: bool):
+        self.g, self.lay, self.hub_eval, self.swap_mode, self.dedupe = g, lay, hub_eval, swap_mode, dedupe
+        parted = lay.parted
+        self.has_hubs = not parted.hubs.isEmpty()
+        if swap_mode != "exact":
+            self.ways = save(routes(parted), "routes")
+            self.holders = lay.seen.where("hub").select("part", "v") if self.has_hubs else None
+        self.kept: DataFrame | None = None
+
+    def measure(self, assign: DataFrame) -> tuple[DataFrame, int, int, float]:
+        """Shares of the modules, their total exit, their number and the length."""
+        stats = save(local.shares(self.lay, assign), "shares")
+        row = expanded(self.g, self.sums(stats)).first()
+        return stats, int(row["total_exit"]), int(row["modules"]), float(row["codelength"])
+
+    def sums(self, stats: DataFrame) -> DataFrame:
+        return stats.groupBy("module").agg(*[F.sum(c).cast("long").alias(c) for c in ("flow", "exit", "members")]).where("members > 0")
+
+    def views(self, stats: DataFrame, assign: DataFrame, chosen: DataFrame | None) -> DataFrame:
+        """What partitions believe of modules.
+
+        ``exact``: the modules' own sums, for all partitions; ``module``: own shares and the records received; ``labels``: own
+        shares and, of a ghost's module, the ghost alone. ``chosen`` (v, module): the hubs decided on in the round before, whose
+        modules' records go out anew; of other hubs' modules the last records still count.
+        """
+        if self.swap_mode == "exact":
+            return self.sums(stats)
+        if self.swap_mode == "labels":
+            return swap.boundary_only(stats, self.ways, assign, self.g.vertices)
+        told = swap.first_messages(stats, self.ways, assign) if self.dedupe else swap.messages(stats, self.ways, assign).drop("v")
+        if self.has_hubs:
+            hubs = assign.join(self.lay.parted.hubs.select("v"), "v") if chosen is None else chosen
+            new = swap.hub_messages(stats, hubs, self.holders)
+            if self.kept is not None:
+                new = new.unionByName(self.kept.join(new.select("module").distinct(), "module", "left_anti"))
+            self.kept, old = save(new, "hub-records"), self.kept
+            free(old)
+            told = told.unionByName(self.kept)
+            if self.dedupe:  # a record may be due both for a boundary vertex and for a hub; the fresh one counts
+                told = told.dropDuplicates(["from_part", "to_part", "module"])
+        return swap.views(stats, told, dedupe=self.dedupe)
+
+
+def stage(g: FlowGraph, lay: Layout, assign: DataFrame, *, hub_eval: str, swap_mode: str, dedupe: bool, guard: str, local_sweeps: int, accept: str, theta: float, max_sweeps: int, seed: int, name: str, trace: list[tuple], timed: list[tuple] | None = None) -> Level:
     """Rounds until nothing moves, the length stops falling, or labels repeat."""
-    ways = save(routes(parted), "routes")
-    modules, total_exit, count, length = measured(g, assign)
-    best, best_length, seen, stale = assign, length, set(), 0
+    rounds = Rounds(g, lay, hub_eval, swap_mode, dedupe)
+    stats, total_exit, count, length = rounds.measure(assign)
+    best, best_length, seen, stale, chosen, share, quiet = assign, length, set(), 0, None, 1, 0
     for k in range(max_sweeps):
-        began = time.time()
-        clock = began
+        clock = began = time.time()
 
         def lap(component: str) -> None:
             nonlocal clock
@@ -79,59 +110,75 @@ def stage(g: FlowGraph, parted: Parted, assign: DataFrame, *, hub_eval: str, swa
                 timed.append((g.level, k, component, time.time() - clock))
             clock = time.time()
 
-        # forced only where components are timed: else one job computes them all
-        held = save if timed is not None else lambda df, name: df
-        views, _ = views_of(g, parted, assign, ways, swap_mode, dedupe)
-        views = held(views, "views")
+        held = save if timed is not None else lambda df, name: df  # forced only where components are timed
+        views = held(rounds.views(stats, assign, chosen), "views")
         lap("swap_boundary")
-        borders = held(swap.border_modules(g, parted, assign), "borders")
-        lap("other")
-        found = save(local.cluster(g, parted, assign, views, total_exit, guard=guard, borders=borders, sweeps=local_sweeps, seed=seed, sweep=k), "proposals")
+        rule = "none" if accept == "exact" and guard == "boundary_min" and k % 2 else guard
+        told = save(local.cluster(lay, assign, views, total_exit, g.total, guard=rule, sweeps=local_sweeps, seed=seed, sweep=k, hub_eval=hub_eval), "told")
         lap("find_best")
-        low = found.where("not is_hub").select("v", "module_from", "module_to", "delta")
-        if hub_eval == "global_sum":
-            hub_arcs = parted.arcs.where("src_hub").select("src", "dst", "w")
-            high = moves.best(moves.candidates(g, assign, modules, total_exit, arcs=hub_arcs), guard=guard, boundary=borders)
-        else:
-            high = swap.hub_consensus(found.where("is_hub"))
-        high = held(high, "hubs")
+        low = told.where(F.col("kind") == LOW).select("v", "old", "module")
+        if rounds.has_hubs:
+            moves = hub_moves(g, told, rounds.sums(stats), total_exit, rule) if hub_eval == "global_sum" else _least(told.where(F.col("kind") == HUB_COST))
+            decided = save(moves, "hub-moves")
+            chosen = decided
+            now = assign.join(lay.parted.hubs.select("v"), "v").withColumnRenamed("module", "old")
+            low = low.unionByName(now.join(decided, "v", "left").select("v", "old", F.coalesce("module", "old").alias("module")))
+            low = save(low, "labels")
         lap("broadcast_delegates")
-        old, new = assign, save(moves.apply(assign, low.unionByName(high)), "assign")
-        modules, total_exit, count, length = measured(g, new)
-        both = new.join(old.select("v", F.col("module").alias("old")), "v")
-        n, check = both.agg(F.count_if(F.col("module") != F.col("old")), F.bit_xor(F.xxhash64("v", "module"))).first()
+
+        def mover(of: int) -> Column:
+            return F.pmod(F.xxhash64("v", F.lit(seed), F.lit(k)), F.lit(of)) == k % of  # noqa: B023
+
+        n, check = low.agg(F.count_if(F.col("module") != F.col("old")), F.bit_xor(F.xxhash64("v", "module"))).first()
+        taken, fell = None, False
+        while n:
+            new = low.select("v", (F.when(mover(share), F.col("module")).otherwise(F.col("old")) if share > 1 else F.col("module")).alias("module"))
+            new_stats, *found = rounds.measure(new)
+            if accept == "all" or found[2] < length - 1e-12:
+                fell = found[2] < length - theta
+                free(stats)
+                taken, stats, (total_exit, count, length) = new, new_stats, found
+                share = max(1, share // 2)
+                break
+            free(new_stats)
+            share *= 2
+            if share > SHARES_OF_MOVERS:
+                share = 1
+                break
         lap("other")
-        trace.append((g.level, k, name, length, n, count, time.time() - began))
-        assign = new
-        stale = 0 if length < best_length - theta else stale + 1
+        assign = assign if taken is None else taken
+        trace.append((g.level, k, name, length, n if taken is not None else 0, count, time.time() - began))
         if length < best_length:
             best, best_length = assign, length
-        if not n or stale >= 3:
-            break
-        if check in seen:
-            return Stage(best, best_length, True)
-        seen.add(check)
-    return Stage(best, best_length)
-
-
-def run_distributed(g: FlowGraph, *, p: int = 8, preset: str | None = None, partitioning: str = "delegate", rebalance: bool = True, d_high: int | str = "p", hub_eval: str = "global_sum", swap_mode: str = "module", dedupe: bool = True, guard: str = "boundary_min", local_sweeps: int = 1, theta: float = 1e-10, max_levels: int = 20, max_sweeps: int = 30, seed: int = 0, timed: list[tuple] | None = None) -> ClusterResult:
-    """Cluster ``g`` on p partitions; a preset sets the variant's arguments."""
-    opts = {"d_high": d_high, "hub_eval": hub_eval, "swap_mode": swap_mode, "dedupe": dedupe, "guard": guard, "local_sweeps": local_sweeps} | (PRESETS[preset] if preset else {})
-    high = opts.pop("d_high")
-    spark, first, at = g.arcs.sparkSession, singleton_length(g), g
-    trace: list[tuple] = []
-    parents, levels, length, oscillated = [], [], first, False
-    for k in range(max_levels):
+        if accept == "all":
+            stale = 0 if fell else stale + 1
+            if not n or stale >= 3:
+                break
+            if check in seen:
+                return Level(save(best, "assign"), best_length, True)
+            seen.add(check)
+        else:
+            quiet = 0 if fell else quiet + 1
+            if quiet >= (2 if guard == "boundary_min" else 1):  # neither with the rule nor without
+                break
+    return Level(save(best, "assign"), best_length)
+
+
+def run_distributed(g: FlowGraph, *, p: int | None = None, preset: str | None = None, partitioning: str = "delegate", scheme: str = "mod", rebalance: bool = True, d_high: int | str = "auto", hub_eval: str = "global_sum", swap_mode: str = "exact", dedupe: bool = True, guard: str = "boundary_min", local_sweeps: int = 10, accept: str = "exact", shrink: bool = True, theta: float = 1e-10, max_levels: int = 20, max_sweeps: int = 50, seed: int = 0, timed: list[tuple] | None = None, start: DataFrame | None = None, folder: str | None = None) -> ClusterResult:
+    """Cluster ``g`` on p partitions (by default as many as its arcs call for); a preset sets the variant's arguments.
+
+    ``shrink``: later stages use as many partitions as their arcs are worth, at last one.
+    """
+    opts = {"d_high": d_high, "hub_eval": hub_eval, "swap_mode": swap_mode, "dedupe": dedupe, "guard": guard, "local_sweeps": local_sweeps, "accept": accept, "shrink": shrink} | (PRESETS[preset] if preset else {})
+    high, less = opts.pop("d_high"), opts.pop("shrink")
+    first = p or local.parts_for(g, g.arcs.count())
+
+    def cluster(k: int, at: FlowGraph, given: DataFrame, trace: list[tuple]) -> Level:
         with_hubs = k == 0 and partitioning == "delegate"
-        parted = settled(delegate(at, p, d_high=high, rebalance=rebalance) if with_hubs else one_d(at, p))
-        out = stage(at, parted, save(singletons(at), "assign"), theta=theta, max_sweeps=max_sweeps, seed=seed, name="delegates" if with_hubs else "plain", trace=trace, timed=timed, **opts)
-        oscillated |= out.oscillated
-        n, m = at.vertices.count(), out.assign.select("module").distinct().count()
-        parents.append(out.assign)
-        levels.append((k, n, m))
-        drop, length = length - out.length, out.length
-        if m == n or m <= 1 or drop < theta:
-            break
-        at = contract(at, out.assign)
-    flat, rows = flatten(parents, g.vertices)
-    return ClusterResult(save(flat, "result"), rows, length, length - first, spark.createDataFrame(trace, TRACE), levels, oscillated)
+        parts = first if k == 0 or not less else max(1, min(first, at.arcs.count() // LEAST_ARCS))
+        lay = local.layout(at, delegate(at, parts, d_high=high, rebalance=rebalance, scheme=scheme) if with_hubs else one_d(at, parts, scheme=scheme))
+        out = stage(at, lay, save(given, "assign"), theta=theta, max_sweeps=max_sweeps, seed=seed, name="delegates" if with_hubs else "plain", trace=trace, timed=timed, **opts)
+        lay.free()
+        return out
+
+    return run_levels(g, cluster, theta=theta, max_levels=max_levels, start=start, folder=folder)

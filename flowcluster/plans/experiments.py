@@ -26,9 +26,12 @@ from .sequential import run_sequential
 METHODS: dict[str, Callable[[FlowGraph], ClusterResult]] = {
     "sequential": run_sequential,
     "bulk": run_bulk,
-    "distributed": lambda g: run_distributed(g, d_high="auto"),
-    "distributed_1d": lambda g: run_distributed(g, partitioning="one_d"),
+    "distributed": lambda g: run_distributed(g, p=8),
+    "distributed_1d": lambda g: run_distributed(g, p=8, partitioning="one_d"),
+    "paper": lambda g: run_distributed(g, p=8, preset="paper"),
 }
+#: Graphs of the experiments: accuracy; loads and ghosts, with hubs; times.
+ACCURACY, HUBS, TIMES = ("copurchase", "cosupply", "weblink", "coactive", "blocks"), ("geo", "trade", "weblink", "partsupp"), ("trade", "coactive", "partsupp", "blocks")
 
 
 def union(parts: Sequence[DataFrame]) -> DataFrame:
@@ -39,14 +42,21 @@ def graph(spark: SparkSession, sf_dir: str, name: str) -> FlowGraph:
     return build(workloads.GRAPHS[name](spark, sf_dir))
 
 
+_runs: dict[tuple, tuple[FlowGraph, ClusterResult, float]] = {}
+
+
 def runs(spark: SparkSession, sf_dir: str, names: Sequence[str], methods: Sequence[str]) -> dict[tuple[str, str], tuple[FlowGraph, ClusterResult, float]]:
-    """Every method on every graph, with its seconds."""
+    """Every method on every graph, with its seconds. Experiments of one process share their runs; results are saved tables."""
     out = {}
     for name in names:
-        g = graph(spark, sf_dir, name)
+        g = None
         for m in methods:
-            began = time.time()
-            out[name, m] = (g, METHODS[m](g), time.time() - began)
+            key = (spark.sparkContext.applicationId, sf_dir, name, m)
+            if key not in _runs:
+                g = g or graph(spark, sf_dir, name)
+                began = time.time()
+                _runs[key] = (g, METHODS[m](g), time.time() - began)
+            out[name, m] = _runs[key]
     return out
 
 
@@ -54,17 +64,17 @@ def _named(df: DataFrame, name: str, method: str) -> DataFrame:
     return df.select(F.lit(name).alias("graph"), F.lit(method).alias("method"), "*")
 
 
-def x1_convergence(spark: SparkSession, sf_dir: str, names: Sequence[str] = ("blocks",), methods: Sequence[str] = ("sequential", "bulk", "distributed")) -> DataFrame:
+def x1_convergence(spark: SparkSession, sf_dir: str, names: Sequence[str] = ACCURACY, methods: Sequence[str] = ("sequential", "bulk", "distributed")) -> DataFrame:
     """(graph, method, level, sweep, codelength): the length after each sweep."""
     return union([_named(r.trace.select("level", "sweep", "codelength"), *k) for k, (_, r, _) in runs(spark, sf_dir, names, methods).items()])
 
 
-def x2_merge_rate(spark: SparkSession, sf_dir: str, names: Sequence[str] = ("blocks",), methods: Sequence[str] = ("sequential", "bulk", "distributed")) -> DataFrame:
+def x2_merge_rate(spark: SparkSession, sf_dir: str, names: Sequence[str] = ACCURACY, methods: Sequence[str] = ("sequential", "bulk", "distributed")) -> DataFrame:
     """(graph, method, level, merged_frac, remaining_frac)."""
     return union([_named(quality.merge_rate(r.merges()), *k) for k, (_, r, _) in runs(spark, sf_dir, names, methods).items()])
 
 
-def x3_quality(spark: SparkSession, sf_dir: str, names: Sequence[str] = ("blocks",), reference: str = "sequential", methods: Sequence[str] = ("bulk", "distributed")) -> DataFrame:
+def x3_quality(spark: SparkSession, sf_dir: str, names: Sequence[str] = ACCURACY, reference: str = "sequential", methods: Sequence[str] = ("bulk", "distributed")) -> DataFrame:
     """(graph, method, nmi, f_pair, jaccard, …) against the sequential result or the known groups."""
     found = runs(spark, sf_dir, names, [*(["sequential"] if reference == "sequential" else []), *methods])
     base = {n: found[n, "sequential"][1].assign if reference == "sequential" else workloads.truth(n, spark, sf_dir) for n in names}
@@ -81,37 +91,39 @@ def _placed(spark: SparkSession, sf_dir: str, names: Sequence[str], ps: Sequence
     return union(parts)
 
 
-def x4_workload(spark: SparkSession, sf_dir: str, names: Sequence[str] = ("geo", "trade"), ps: Sequence[int] = (8, 64), d_high: int | str = "p") -> DataFrame:
+def x4_workload(spark: SparkSession, sf_dir: str, names: Sequence[str] = HUBS, ps: Sequence[int] = (8, 64), d_high: int | str = "p") -> DataFrame:
     """(graph, p, scheme, part, arcs)."""
     return _placed(spark, sf_dir, names, ps, cost.workload, d_high)
 
 
-def x5_ghosts(spark: SparkSession, sf_dir: str, names: Sequence[str] = ("geo", "trade"), ps: Sequence[int] = (8, 64), d_high: int | str = "p") -> DataFrame:
+def x5_ghosts(spark: SparkSession, sf_dir: str, names: Sequence[str] = HUBS, ps: Sequence[int] = (8, 64), d_high: int | str = "p") -> DataFrame:
     """(graph, p, scheme, part, ghosts)."""
     return _placed(spark, sf_dir, names, ps, cost.ghosts, d_high)
 
 
-def x6_breakdown(spark: SparkSession, sf_dir: str, names: Sequence[str] = ("trade",), ps: Sequence[int] = (2, 8)) -> DataFrame:
-    """(graph, p, level, sweep, component, seconds) of every round, with forced stage boundaries."""
-    parts = []
-    for name in names:
-        g = graph(spark, sf_dir, name)
-        for p in ps:
-            timed: list[tuple] = []
-            run_distributed(g, p=p, d_high="auto", timed=timed)
-            parts.append(spark.createDataFrame(timed, COMPONENTS).select(F.lit(name).alias("graph"), F.lit(p).alias("p"), "*"))
-    return union(parts)
+_timed: dict[tuple, tuple[list[tuple], ClusterResult]] = {}
 
 
-def x7_scaling(spark: SparkSession, sf_dir: str, names: Sequence[str] = ("blocks",), ps: Sequence[int] = (1, 4, 8)) -> DataFrame:
-    """(graph, p, stage, seconds): time of the delegate stage and the plain stages, by number of partitions."""
-    parts = []
-    for name in names:
-        g = graph(spark, sf_dir, name)
-        for p in ps:
-            r = run_distributed(g, p=p, d_high="auto")
-            parts.append(cost.stage_times(r.trace).select(F.lit(name).alias("graph"), F.lit(p).alias("p"), "stage", "seconds"))
-    return union(parts)
+def timed_run(spark: SparkSession, sf_dir: str, name: str, p: int) -> tuple[list[tuple], ClusterResult]:
+    """A distributed run to its end, with the seconds of each component of each round, by forced stage boundaries."""
+    key = (spark.sparkContext.applicationId, sf_dir, name, p)
+    if key not in _timed:
+        timed: list[tuple] = []
+        _timed[key] = (timed, run_distributed(graph(spark, sf_dir, name), p=p, timed=timed))
+    return _timed[key]
+
+
+def x6_breakdown(spark: SparkSession, sf_dir: str, names: Sequence[str] = TIMES, ps: Sequence[int] = (2, 8)) -> DataFrame:
+    """(graph, p, level, sweep, component, seconds) of every round."""
+    return union([spark.createDataFrame(timed_run(spark, sf_dir, n, p)[0], COMPONENTS).select(F.lit(n).alias("graph"), F.lit(p).alias("p"), "*") for n in names for p in ps])
+
+
+def x7_scaling(spark: SparkSession, sf_dir: str, names: Sequence[str] = TIMES, ps: Sequence[int] = (2, 8)) -> DataFrame:
+    """(graph, p, stage, seconds): time of the delegate stage and the plain stages, by number of partitions.
+
+    The session's cores stay as they are; ``bench.py --cores`` times the same run on several numbers of cores.
+    """
+    return union([cost.stage_times(timed_run(spark, sf_dir, n, p)[1].trace).select(F.lit(n).alias("graph"), F.lit(p).alias("p"), "stage", "seconds") for n in names for p in ps])
 
 
 def x8_efficiency(scaling: DataFrame) -> DataFrame:
@@ -119,9 +131,9 @@ def x8_efficiency(scaling: DataFrame) -> DataFrame:
     return cost.efficiency(scaling.groupBy("graph", "p").agg(F.sum("seconds").alias("seconds")))
 
 
-def x9_speedup(spark: SparkSession, sf_dir: str, names: Sequence[str] = ("blocks",), baseline: str = "sequential") -> DataFrame:
+def x9_speedup(spark: SparkSession, sf_dir: str, names: Sequence[str] = ACCURACY, baseline: str = "sequential") -> DataFrame:
     """(graph, method, ratio): the baseline's seconds over each method's."""
-    found = runs(spark, sf_dir, names, ["sequential", "bulk", "distributed", "distributed_1d"])
+    found = runs(spark, sf_dir, names, ["sequential", "bulk", "distributed"])
     times = spark.createDataFrame([(n, m, s) for (n, m), (_, _, s) in found.items()], "graph string, method string, seconds double")
     return cost.speedup(times.where(F.col("method") != baseline), times.where(F.col("method") == baseline))
 
@@ -141,11 +153,11 @@ def x10_threshold(spark: SparkSession, sf_dir: str, names: Sequence[str] = ("geo
     return union(parts)
 
 
-def x11_stage_split(spark: SparkSession, sf_dir: str, names: Sequence[str] = ("blocks",)) -> DataFrame:
+def x11_stage_split(spark: SparkSession, sf_dir: str, names: Sequence[str] = TIMES) -> DataFrame:
     """(graph, stage, sweeps, modules, seconds)."""
     parts = []
     for name in names:
-        t = run_distributed(graph(spark, sf_dir, name), d_high="auto").trace
+        t = timed_run(spark, sf_dir, name, 8)[1].trace
         last = t.groupBy("stage").agg(F.count("*").alias("sweeps"), F.max_by("modules", F.struct("level", "sweep")).alias("modules"), F.sum("seconds").alias("seconds"))
         parts.append(last.select(F.lit(name).alias("graph"), "*"))
     return union(parts)
@@ -155,8 +167,10 @@ ABLATIONS = {
     "default": {},
     "hubs_by_least_local_cost": {"hub_eval": "local_min"},
     "labels_only_swap": {"swap_mode": "labels"},
-    "no_suppression": {"dedupe": False},
-    "exact_views": {"swap_mode": "exact"},
+    "records_swap": {"swap_mode": "module"},
+    "records_without_suppression": {"swap_mode": "module", "dedupe": False},
+    "all_moves_taken": {"accept": "all"},
+    "one_local_sweep": {"local_sweeps": 1},
     "no_label_rule": {"guard": "none"},
     "singleton_rule": {"guard": "singleton_min"},
 }
@@ -167,7 +181,7 @@ def x12_ablation(spark: SparkSession, sf_dir: str, name: str = "blocks", variant
     g, known = graph(spark, sf_dir, name), save(workloads.truth(name, spark, sf_dir), "truth")
     parts = []
     for v in variants:
-        r = run_distributed(g, d_high="auto", **ABLATIONS[v])
+        r = run_distributed(g, p=8, **ABLATIONS[v])
         row = quality.measures(known, r.assign).select(F.lit(name).alias("graph"), F.lit(v).alias("variant"), F.lit(r.codelength).alias("codelength"), "nmi", F.lit(len(r.trace.collect())).alias("sweeps"), F.lit(r.oscillated).alias("oscillated"))
         parts.append(row)
     return union(parts)

@@ -23,15 +23,22 @@ def _links(df: DataFrame) -> DataFrame:
     return df.groupBy("src", "dst").agg(F.sum("w").cast("long").alias("w"))
 
 
-def pairs_within(rows: DataFrame, group: list[str], item: str, max_group: int | None = None) -> DataFrame:
-    """Links between the items of a group; w counts the groups that both are in. Groups above ``max_group`` items are left out."""
+def pairs_within(rows: DataFrame, group: list[str], item: str, max_group: int | None = None, block: int = 4_096) -> DataFrame:
+    """Links between the items of a group; w counts the groups that both are in. Groups above ``max_group`` items are left out.
+
+    A group of more than ``block`` items is dealt into blocks, and the pairs of each two blocks are made by themselves: no task
+    has a whole hot group. Each item is copied once for each block of its group.
+    """
     rows = rows.select(*group, F.col(item).alias("x")).distinct()
+    sized = rows.groupBy(*group).agg(F.ceil(F.count("*") / F.lit(block)).cast("int").alias("blocks"), F.count("*").alias("n"))
     if max_group is not None:
-        small = rows.groupBy(*group).count().where(F.col("count") <= max_group).drop("count")
-        rows = rows.join(small, group, "left_semi")
-    other = rows.withColumnRenamed("x", "y")
-    pairs = rows.join(other, group).where("x < y")
-    return pairs.groupBy(F.col("x").alias("src"), F.col("y").alias("dst")).agg(F.count("*").alias("w"))
+        sized = sized.where(F.col("n") <= max_group)
+    own = F.pmod(F.xxhash64("x"), F.col("blocks")).cast("int")
+    dealt = rows.join(sized.drop("n"), group).withColumn("own", own)
+    left = dealt.select(*group, "x", F.col("own").alias("i"), F.explode(F.sequence("own", F.col("blocks") - 1)).alias("j"))
+    right = dealt.select(*group, F.col("x").alias("y"), F.col("own").alias("j"), F.explode(F.sequence(F.lit(0), F.col("own"))).alias("i"))
+    pairs = left.join(right, [*group, "i", "j"]).where((F.col("i") < F.col("j")) | (F.col("x") < F.col("y")))
+    return pairs.groupBy(F.least("x", "y").alias("src"), F.greatest("x", "y").alias("dst")).agg(F.count("*").alias("w"))
 
 
 def copurchase(spark: SparkSession, sf_dir: str, max_group: int | None = None) -> DataFrame:
@@ -143,24 +150,42 @@ def neardup(spark: SparkSession, sf_dir: str, least: float = 0.5) -> DataFrame:
     return apart.unionByName(equal)
 
 
-def knn(spark: SparkSession, sf_dir: str, k: int = 10, block: int = 2_048) -> DataFrame:
+def hyperplanes(dim: int, planes: int, table: int, seed: int) -> list[list[float]]:
+    """Normal vectors of random planes through the origin, reproducible."""
+    import numpy as np
+
+    return np.random.default_rng([seed, table]).standard_normal((planes, dim)).tolist()
+
+
+def knn(spark: SparkSession, sf_dir: str, k: int = 10, block: int = 2_048, planes: int = 0, tables: int = 8, seed: int = 0) -> DataFrame:
     """Each vector and its k most similar by cosine, weight in thousandths; pairs that don't point the same way are left out.
 
-    Vectors are dealt into blocks and blocks compared in pairs, one task for each; a window keeps k for each vector.
+    With ``planes`` 0 all vectors are compared: exact, but quadratic. Else a vector meets those that lie on the same sides of
+    that many random planes, in each of several tables; the larger the planes' number, the fewer it meets and the more it misses.
+    Groups are dealt into blocks and blocks compared in pairs, one task for each; a window keeps k for each vector.
     """
     import numpy as np
     import pandas as pd
 
-    v = table(spark, sf_dir, "embeddings", "vec_id", "embedding")
-    n = max(1, -(-v.count() // block))
-    dealt = v.withColumn("a", F.pmod(F.xxhash64("vec_id"), F.lit(n)).cast("int"))
-    every = F.explode(F.sequence(F.lit(0), F.lit(n - 1))).alias("b")
-    left = dealt.select("vec_id", "embedding", "a", every)
-    right = dealt.select("vec_id", "embedding", F.col("a").alias("b"), every.alias("a"))
+    v = table(spark, sf_dir, "embeddings", "vec_id", "embedding").where("vec_id is not null and embedding is not null")
+    if planes:
+        dim = v.agg(F.max(F.size("embedding"))).first()[0] or 0
+        x = F.col("embedding")
+        side = lambda n: F.aggregate(F.zip_with(x, F.array(*[F.lit(c) for c in n]), lambda a, b: a * b), F.lit(0.0), lambda a, b: a + b) > 0
+        keys = [F.concat_ws("", F.lit(f"{t}:"), *[side(n).cast("int").cast("string") for n in hyperplanes(dim, planes, t, seed)]) for t in range(tables)]
+        v = save(v.withColumn("g", F.explode(F.array(*keys))), "hashed")
+    else:
+        v = v.withColumn("g", F.lit(""))
+    sizes = v.groupBy("g").agg(F.ceil(F.count("*") / F.lit(block)).cast("int").alias("n"))
+    dealt = v.join(F.broadcast(sizes), "g").withColumn("a", F.pmod(F.xxhash64("vec_id"), F.col("n")).cast("int"))  # a row for each group: at most tables * 2 ** planes
+    every = F.explode(F.sequence(F.lit(0), F.col("n") - 1))
+    left = dealt.select("vec_id", "embedding", "g", "a", every.alias("b"))
+    right = dealt.select("vec_id", "embedding", "g", F.col("a").alias("b"), every.alias("a")).toDF("vec_id", "embedding", "g", "b", "a")
 
     def best(x: pd.DataFrame, y: pd.DataFrame) -> pd.DataFrame:
         if not len(x) or not len(y):
             return pd.DataFrame({"src": [], "dst": [], "c": []})
+        y = y.sort_values("vec_id")  # ties go to the smaller id
         p, q = (np.stack(t["embedding"].to_list()).astype(float) for t in (x, y))
         p, q = (t / np.linalg.norm(t, axis=1, keepdims=True) for t in (p, q))
         cos = np.round(p @ q.T, 6)
@@ -169,9 +194,9 @@ def knn(spark: SparkSession, sf_dir: str, k: int = 10, block: int = 2_048) -> Da
         top = np.argsort(-cos, 1, kind="stable")[:, :k]
         return pd.DataFrame({"src": np.repeat(i, top.shape[1]), "dst": j[top].ravel(), "c": np.take_along_axis(cos, top, 1).ravel()})
 
-    pairs = left.groupBy("a", "b").cogroup(right.groupBy("a", "b")).applyInPandas(best, "src long, dst long, c double")
+    pairs = left.toDF("vec_id", "embedding", "g", "a", "b").groupBy("g", "a", "b").cogroup(right.groupBy("g", "a", "b")).applyInPandas(best, "src long, dst long, c double")
     rank = F.row_number().over(W.partitionBy("src").orderBy(F.desc("c"), "dst"))
-    near = pairs.withColumn("r", rank).where((F.col("r") <= k) & (F.col("c") > 0))
+    near = (pairs.distinct() if planes else pairs).withColumn("r", rank).where((F.col("r") <= k) & (F.col("c") > 0))
     once = near.select(F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst"), F.round(F.col("c") * 1000).cast("long").alias("w"))
     return once.groupBy("src", "dst").agg(F.max("w").alias("w")).where("w > 0")
 

@@ -19,9 +19,14 @@ LINKS = {
     "neardup": r"""WITH d AS (SELECT doc_id, string_split(regexp_replace(trim(lower(text)), '\s+', ' ', 'g'), ' ') AS ws FROM documents),
  s AS (SELECT doc_id, list_distinct(list_transform(range(1, greatest(len(ws) - 4, 1) + 1), lambda i: array_to_string(ws[i:i+4], ' '))) AS runs FROM d),
  r AS (SELECT doc_id, len(runs) AS n, unnest(runs) AS run FROM s),
- f AS (SELECT run FROM r GROUP BY run HAVING count(*) BETWEEN 2 AND 200),
+ f AS (SELECT run FROM r GROUP BY run HAVING count(*) > 1),
  p AS (SELECT a.doc_id AS src, b.doc_id AS dst, a.n AS na, b.n AS nb, count(*) AS k FROM r a JOIN f USING (run) JOIN r b ON a.run = b.run AND a.doc_id < b.doc_id GROUP BY 1, 2, 3, 4)
  SELECT src, dst, floor(k::DOUBLE / (na + nb - k) * 100)::BIGINT AS w FROM p WHERE k::DOUBLE / (na + nb - k) >= 0.5""",
+    "knn": """WITH e AS (SELECT vec_id, list_transform(embedding, lambda x: x::DOUBLE) AS x FROM embeddings WHERE vec_id IS NOT NULL AND embedding IS NOT NULL),
+ u AS (SELECT vec_id, list_transform(x, lambda y: y / sqrt(list_inner_product(x, x))) AS x FROM e),
+ c AS (SELECT a.vec_id AS s, b.vec_id AS d, round(list_inner_product(a.x, b.x), 6) AS c FROM u a JOIN u b ON a.vec_id <> b.vec_id),
+ r AS (SELECT *, row_number() OVER (PARTITION BY s ORDER BY c DESC, d) AS r FROM c)
+ SELECT src, dst, w FROM (SELECT least(s, d) AS src, greatest(s, d) AS dst, max(round(c * 1000))::BIGINT AS w FROM r WHERE r <= 10 AND c > 0 GROUP BY 1, 2) WHERE w > 0""",
     "partsupp": f"SELECT l_partkey AS src, l_suppkey + {S} AS dst, count(*)::BIGINT AS w FROM lineitem GROUP BY 1, 2",
     "talk": "SELECT src, dst, 1::BIGINT AS w FROM (SELECT conv_id * 1000 + turn AS src, lead(conv_id * 1000 + turn) OVER (PARTITION BY conv_id ORDER BY turn) AS dst FROM conversations) WHERE dst IS NOT NULL",
 }
@@ -58,6 +63,15 @@ def length(n: str = "") -> str:
  round({xl("sum(exit) / any_value(t)")} - 2 * sum({xl("exit / t")}) + sum({xl("(exit + flow) / t")}) + any_value(e), 9) AS codelength FROM modules{n}, totals, entropy"""
 
 
+REPORT_PARTS = f"""ln AS (SELECT {xl("sum(exit) / any_value(t)")} - 2 * sum({xl("exit / t")}) + sum({xl("(exit + flow) / t")}) + any_value(e) AS l FROM modules, totals, entropy),
+ix AS (SELECT -sum(exit / t * log2(exit / s)) AS i FROM modules, totals, (SELECT sum(exit)::DOUBLE AS s FROM modules) WHERE exit > 0)"""
+
+REPORT = f"""SELECT part, round(bits, 9) AS bits FROM (
+ SELECT 'node_entropy' AS part, e AS bits FROM entropy UNION ALL SELECT 'one_module', e FROM entropy
+ UNION ALL SELECT 'singletons', {xl("sum(strength) / any_value(t)")} - 2 * sum({xl("strength / t")}) + sum({xl("(strength + flow) / t")}) + any_value(e) FROM vertices, totals, entropy
+ UNION ALL SELECT 'index_bits', i FROM ix UNION ALL SELECT 'module_bits', l - i FROM ln, ix UNION ALL SELECT 'codelength', l FROM ln)"""
+
+
 def candidates(n: str = "", a: str = "assign") -> str:
     """cand{n}: the cost of every candidate move under assignment {a} and modules{n}."""
     p = {
@@ -106,23 +120,70 @@ parted AS (SELECT (CASE WHEN a.v IS NOT NULL THEN {own("dst")} ELSE {own("src")}
  FROM arcs LEFT JOIN hubs a ON src = a.v LEFT JOIN hubs b ON dst = b.v)"""
 
 
+def parted_in_blocks(p: int) -> str:
+    """parted, by ranges of ids: bounds are the last ids of the slices that reach each p-th of the arcs."""
+    return f"""hubs AS (SELECT v, deg FROM vertices WHERE false),
+ends AS (SELECT min(v) AS low, (max(v) - min(v) + {64 * p}) // {64 * p} AS width, sum(deg) AS m FROM vertices),
+slices AS (SELECT (v - low) // width AS i, sum(deg) AS deg, max(v) AS last FROM vertices, ends GROUP BY 1),
+upto AS (SELECT last, sum(deg) OVER (ORDER BY i) * {p} AS n FROM slices),
+bounds AS (SELECT j, min(last) AS last FROM upto, ends, range(1, {p}) r(j) WHERE n >= m * j GROUP BY j),
+owners AS (SELECT v, (SELECT count(*) FROM bounds WHERE v > last)::INTEGER AS owner FROM vertices),
+parted AS (SELECT o.owner AS part, src, dst, w, false AS src_hub, false AS dst_hub FROM arcs JOIN owners o ON src = v)"""
+
+
+def ghosts_in_blocks() -> str:
+    return "SELECT DISTINCT part, dst AS v FROM parted JOIN owners ON dst = v WHERE owner <> part"
+
+
+def placed(experiment: str, names: tuple[str, ...], ps: tuple[int, ...]) -> str:
+    """Loads or ghosts of all placements."""
+    parts = []
+    for name in names:
+        for p in ps:
+            for scheme, kind in (("one_d", "one_d"), ("delegate", "delegate"), ("delegate_rebalanced", "delegate")):
+                if experiment == "x5_ghosts":
+                    rows = rebalanced_ghosts(p) if scheme == "delegate_rebalanced" else per_part(p, ghosts(p), "ghosts")
+                elif scheme == "delegate_rebalanced":
+                    rows = rebalanced(p)
+                else:
+                    rows = per_part(p, "SELECT part FROM parted", "arcs")
+                ctes = f"WITH {graph(name)},\n{parted(kind, p)}"
+                ctes += f",\n{rows}" if rows.startswith("c AS") else f"\n{rows}"
+                parts.append(f"SELECT '{name}' AS graph, {p}::INTEGER AS p, '{scheme}' AS scheme, * FROM ({ctes})")
+    return "\nUNION ALL ".join(parts)
+
+
 def per_part(p: int, rows: str, name: str) -> str:
     return f"SELECT i::INTEGER AS part, coalesce(n, 0)::BIGINT AS {name} FROM range({p}) r(i) LEFT JOIN (SELECT part, count(*) AS n FROM ({rows}) GROUP BY part) ON part = i"
 
 
-def ghosts(p: int) -> str:
-    return f"SELECT DISTINCT part, v FROM (SELECT part, src AS v, src_hub AS hub FROM parted UNION ALL SELECT part, dst, dst_hub FROM parted) WHERE NOT hub AND ((v % {p}) + {p}) % {p} <> part"
+def ghosts(p: int, parted: str = "parted") -> str:
+    return f"SELECT DISTINCT part, v FROM (SELECT part, src AS v, src_hub AS hub FROM {parted} UNION ALL SELECT part, dst, dst_hub FROM {parted}) WHERE NOT hub AND ((v % {p}) + {p}) % {p} <> part"
 
 
-def rebalanced(p: int) -> str:
-    """Loads after the correction, in closed form."""
+def shifted(p: int) -> str:
+    """e: how many hub arcs leave each part and how many it takes, with the numbers of the first of both."""
     return f"""c AS (SELECT i AS part, coalesce(n, 0) AS n, coalesce(h, 0) AS h FROM range({p}) r(i) LEFT JOIN (SELECT part, count(*) AS n, count(*) FILTER (src_hub) AS h FROM parted GROUP BY part) ON part = i),
 t AS (SELECT ceil(sum(n) / {p}) AS t FROM c),
 d AS (SELECT part, n, least(greatest(n - t, 0), h) AS s, greatest(t - n, 0) AS f FROM c, t),
-e AS (SELECT *, sum(s) OVER () AS ss, sum(f) OVER () AS ff, sum(s) OVER (ORDER BY part) - s AS s0, sum(f) OVER (ORDER BY part) - f AS f0 FROM d)
+e AS (SELECT *, sum(s) OVER () AS ss, sum(f) OVER () AS ff, sum(s) OVER (ORDER BY part) - s AS s0, sum(f) OVER (ORDER BY part) - f AS f0 FROM d)"""
+
+
+def rebalanced(p: int) -> str:
+    """Loads after the correction, in closed form."""
+    return f"""{shifted(p)}
 SELECT part::INTEGER AS part, (n - greatest(0, least(s, ff - s0)) + greatest(0, least(f, ss - f0)))::BIGINT AS arcs FROM e"""
 
 
+def rebalanced_ghosts(p: int) -> str:
+    """Ghosts after the correction: of each part's hub arcs the first by (dst, src) leave, in order of their parts."""
+    return f"""{shifted(p)},
+ranked AS (SELECT *, row_number() OVER (PARTITION BY part, src_hub ORDER BY dst, src) - 1 AS rank FROM parted),
+placed AS (SELECT k.*, CASE WHEN src_hub AND rank < s THEN s0 + rank END AS place FROM ranked k JOIN e USING (part)),
+corrected AS (SELECT coalesce(e.part, k.part)::INTEGER AS part, src, dst, w, src_hub, dst_hub FROM placed k LEFT JOIN e ON e.f > 0 AND place >= e.f0 AND place < e.f0 + e.f)
+{per_part(p, ghosts(p, "corrected"), "ghosts")}"""
+
+
 def stats(p: int) -> str:
     """stats: each part's share of every module of assign."""
     own = f"((v % {p}) + {p}) % {p}"

@@ -1,4 +1,4 @@
-"""Links from event streams, online assignment, and periodic re-clustering.
+"""Links from event streams, online assignment, and re-clustering batch by batch.
 
 Event times must be timestamps with a zone for watermarks; ``events`` casts them.
 """
@@ -11,6 +11,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 
+from ..operators.graph import FlowGraph, build, clean, from_labels, singletons
+from ..plans.result import ClusterResult
+from ..sources.state import exists
+
 SCHEMA = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
 
@@ -53,13 +57,42 @@ def degree_state(links: DataFrame) -> DataFrame:
 
 
 def assign_online(stream: DataFrame, snapshot: DataFrame, key: str = "user_id") -> DataFrame:
-    """Events with the module of the last snapshot (v, module); unseen vertices have none yet."""
+    """Events with the module of the last snapshot (v, module); vertices that it lacks have none yet."""
     return stream.join(snapshot.select(F.col("v").alias(key), "module"), key, "left")
 
 
-def recluster(links: DataFrame, step: Callable[[DataFrame, int], None], checkpoint: str) -> StreamingQuery:
-    """Hand each batch of link changes to ``step`` (a warm-started run over the merged graph), until the input is used up."""
-    return links.writeStream.foreachBatch(step).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+def with_unseen(links: DataFrame, snapshot: DataFrame) -> DataFrame:
+    """(v, module): the snapshot, and for each other vertex of the links the module that most of its neighbours have there,
+    ties to the smaller; a vertex without such neighbours is its own module."""
+    ends = F.explode(F.array(F.struct(F.col("src").alias("v"), F.col("dst").alias("u")), F.struct(F.col("dst").alias("v"), F.col("src").alias("u"))))
+    near = links.select(ends.alias("x")).select("x.v", "x.u").distinct().join(snapshot.select("v"), "v", "left_anti")
+    votes = near.join(snapshot.select(F.col("v").alias("u"), "module"), "u", "left").groupBy("v", "module").agg(F.count("*").alias("n"))
+    order = F.struct(F.col("module").isNull().alias("none"), (-F.col("n")).alias("n"), "module")
+    found = votes.groupBy("v").agg(F.min(order).alias("x")).select("v", F.coalesce("x.module", "v").alias("module"))
+    return snapshot.select("v", "module").unionByName(found)
+
+
+def recluster(stream: DataFrame, folder: str, cluster: Callable[[FlowGraph, DataFrame], ClusterResult]) -> StreamingQuery:
+    """Merge each batch of links (src, dst, w) into the graph, and cluster it anew from the modules known before.
+
+    Vertices of the batch that are new start in their neighbours' module. ``folder`` holds a table of links and one of modules for each
+    batch; a batch that is handed over again after a failure writes the same ones anew.
+    """
+
+    def step(batch: DataFrame, number: int) -> None:
+        spark = batch.sparkSession
+        old = number - 1
+        known = number > 0 and exists(spark, f"{folder}/links-{old}/_SUCCESS")
+        links = clean(batch)
+        if known:
+            links = links.unionByName(spark.read.parquet(f"{folder}/links-{old}")).groupBy("src", "dst").agg(F.sum("w").alias("w"))
+        links.write.mode("overwrite").parquet(f"{folder}/links-{number}")
+        links = spark.read.parquet(f"{folder}/links-{number}")
+        g = build(links)
+        start = from_labels(g, with_unseen(links, spark.read.parquet(f"{folder}/modules-{old}")).withColumnRenamed("module", "label")) if known else singletons(g)
+        cluster(g, start).assign.write.mode("overwrite").parquet(f"{folder}/modules-{number}")
+
+    return stream.writeStream.foreachBatch(step).option("checkpointLocation", f"{folder}/checkpoint").trigger(availableNow=True).start()
 
 
 def to_memory(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:

@@ -1,3 +1,6 @@
+from types import SimpleNamespace
+
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -101,6 +104,52 @@ def test_knn_blocks_agree(spark, sf):
     assert a.exceptAll(b).isEmpty() and b.exceptAll(a).isEmpty() and a.count() > 500
 
 
+def test_neighbours_by_planes(spark, tmp_path):
+    rng = np.random.default_rng(4)
+    x = np.repeat(rng.standard_normal((40, 16)), 12, axis=0) + 0.15 * rng.standard_normal((480, 16))
+    spark.createDataFrame([(i, v) for i, v in enumerate(x.tolist())], "vec_id long, embedding array<double>").write.parquet(f"{tmp_path}/embeddings.parquet")
+    a, b = ({(r["src"], r["dst"]) for r in workloads.knn(spark, str(tmp_path), k=5, block=100, planes=n).collect()} for n in (0, 4))
+    assert len(a & b) >= 0.9 * len(a)
+
+
+def test_hot_groups_in_blocks(spark):
+    rows = spark.range(60).select((F.col("id") % 2).alias("k"), (F.col("id") % 41).alias("x"))
+    a, b = ({tuple(r) for r in workloads.pairs_within(rows, ["k"], "x", block=n).collect()} for n in (1000, 4))
+    assert a == b and len(a) > 400
+
+
+def test_sampled_arcs_are_among_the_drawn(spark, sf):
+    g = G.build(workloads.geo(spark, sf))
+    a, b = (relops.sample_subgraph(g, 0.5, seed=3) for _ in range(2))
+    n = a.count()
+    assert 0 < n < g.arcs.count() and a.exceptAll(b).isEmpty() and relops.sample_subgraph(g, 1.0).count() == g.arcs.count()
+
+
+def test_scratch_needs_a_shared_folder_on_a_cluster():
+    from flowcluster.sources import state
+
+    def session(master):
+        return SimpleNamespace(conf=SimpleNamespace(get=lambda *a: None), sparkContext=SimpleNamespace(master=master))
+
+    assert state.root(session("local[4]")).startswith("file:")
+    for master in ("spark://host:7077", "yarn", "local-cluster[3,2,1024]"):
+        with pytest.raises(ValueError, match="checkpoint"):
+            state.root(session(master))
+
+
+def test_reclustering_takes_new_links(spark, tmp_path):
+    from flowcluster.plans.bulk import run_bulk
+
+    cliques = [(a, b, 1) for c in (0, 4) for a in range(c, c + 4) for b in range(a + 1, c + 4)]
+    for i, links in enumerate((cliques[:6], cliques[6:] + [(3, 4, 1)])):
+        spark.createDataFrame(links, "src long, dst long, w long").coalesce(1).write.mode("append").parquet(f"{tmp_path}/in")
+        rows = spark.readStream.schema("src long, dst long, w long").option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/in")
+        stream.recluster(rows, str(tmp_path), lambda g, start: run_bulk(g, start=start)).awaitTermination()
+        found = dict(map(tuple, spark.read.parquet(f"{tmp_path}/modules-{i}").select("v", "module").collect()))
+        assert found == {v: v // 4 * 4 for v in range(4 * (i + 1))}
+    assert spark.read.parquet(f"{tmp_path}/links-1").count() == 13
+
+
 def test_entry(spark):
     import __spark_entry__ as entry
 
@@ -144,7 +193,8 @@ def test_registered_distributed_runs_are_not_cut_short(monkeypatch):
     monkeypatch.setattr(experiments, "graph", lambda *a: None)
     monkeypatch.setattr(experiments, "save", lambda *a: None)
     monkeypatch.setattr(workloads, "truth", lambda *a: None)
-    calls = [lambda n=n: catalog.queries()[n](None, "") for n in ("distributed_blocks", "distributed_1d_blocks", "distributed_local_min_trade", "x6_breakdown", "x7_scaling", "x8_efficiency", "x12_ablation")]
+    spark = SimpleNamespace(sparkContext=SimpleNamespace(applicationId="none"))
+    calls = [lambda n=n: catalog.queries()[n](spark, "") for n in ("distributed_blocks", "distributed_1d_blocks", "distributed_local_min_trade", "x6_breakdown", "x7_scaling", "x8_efficiency", "x12_ablation")]
     calls += [lambda m=m: experiments.METHODS[m](None) for m in ("distributed", "distributed_1d")]
     for call in calls:
         with pytest.raises(Seen):

@@ -89,6 +89,65 @@ def test_move_cost_equals_the_difference_of_lengths(spark):
         assert d == pytest.approx(codelength(links, module | {u: to}) - codelength(links, module), abs=1e-9)
 
 
+def test_kernel_costs_and_sums(spark):
+    import numpy as np
+
+    from flowcluster.operators.kernel import Moves
+
+    rng = random.Random(5)
+    for _ in range(40):
+        n = rng.randrange(4, 12)
+        links = [(a, b, rng.randrange(1, 9)) for a in range(n) for b in range(a) if rng.random() < 0.6] + [(a + 1, a, 1) for a in range(n - 1)]
+        arcs = np.array([(a, b, w) for a, b, w in links] + [(b, a, w) for a, b, w in links])
+        module = {v: rng.randrange(4) for v in range(n)}
+        strength = np.bincount(arcs[:, 0], weights=arcs[:, 2], minlength=n).astype(int)
+
+        def sums():
+            flow = {m: sum(int(strength[v]) for v in module if module[v] == m) for m in set(module.values())}  # noqa: B023
+            leave = {m: sum(int(w) for a, b, w in arcs.tolist() if module[a] == m != module[b]) for m in flow}  # noqa: B023
+            return {m: [flow[m], leave[m], sum(x == m for x in module.values())] for m in flow}  # noqa: B023
+
+        now = sums()
+        held = Moves(np.arange(n), arcs[:, 0], arcs[:, 1], arcs[:, 2], strength, strength, np.array([module[v] for v in range(n)]), np.arange(n), now, sum(x[1] for x in now.values()), int(strength.sum()))
+        for _ in range(10):
+            i = rng.randrange(n)
+            weights = held.weights(i)
+            costs = {m: codelength(links, module | {i: m}) - codelength(links, module) for m in weights if m != module[i]}
+            to, d = held.best(i, weights)
+            assert d == pytest.approx(min([0.0, *costs.values()]), abs=1e-9) and (to == module[i] or d == pytest.approx(costs[to], abs=1e-9))
+            if costs:
+                to = rng.choice(sorted(costs))
+                held.move(i, to, weights)
+                module[i] = to
+                assert {m: z[:3] for m, z in held.sums.items() if z[2]} == sums()
+
+
+@pytest.mark.parametrize("name", ["geo", "copurchase"])
+def test_no_run_ends_above_one_module(spark, sf, name):
+    from flowcluster.sources import workloads
+
+    g = G.build(workloads.GRAPHS[name](spark, sf))
+    found = [run_sequential(g), run_distributed(g, p=4), run_distributed(g, p=4, preset="paper", max_sweeps=4)]
+    assert all(r.codelength <= G.one_module_length(g) + 1e-9 for r in found)
+    for r in found:
+        assert r.codelength == pytest.approx(G.expanded(g, G.module_stats(g, r.assign)).first()["codelength"], abs=1e-9)
+    assert found[1].codelength <= 1.02 * found[0].codelength
+
+
+def test_directed_flow(spark):
+    ring = [(i, (i + 1) % 4) for i in range(4)]
+    links = links_of(spark, [*ring, *[(a + 4, b + 4) for a, b in ring], (0, 4), (4, 0)])
+    g = G.directed(links)
+    p = {r["v"]: r["p"] for r in G.directed_rates(links).collect()}
+    found = {r["v"]: r["flow"] / g.total for r in g.vertices.collect()}
+    assert found == pytest.approx(p, abs=1e-6)
+    # of the flow between 0 and 4 half the sum of both directions leaves either ring
+    crossing = (p[0] / 2 + p[4] / 2) / 2
+    two = spark.createDataFrame([(v, v // 4) for v in range(8)], "v long, module long")
+    assert [r["exit"] / g.total for r in G.module_stats(g, two).collect()] == pytest.approx([crossing] * 2, abs=1e-6)
+    assert groups(run_bulk(g).assign) == [[0, 1, 2, 3], [4, 5, 6, 7]]
+
+
 def test_singletons_cost_two_bits_more_and_weights_scale_out(spark):
     pairs = [(a, b) for a in range(9) for b in range(a) if (a * 7 + b * 3) % 4]
     g, g9 = G.build(links_of(spark, pairs)), G.build(links_of(spark, pairs, 1000))

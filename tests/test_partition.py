@@ -65,6 +65,37 @@ def test_loads_add_up_and_hubs_are_no_ghosts(spark, sf, name, p, one_d, before,
     assert max(column(cost.workload(P.delegate(g, p)), "arcs")) <= -(-m // p)
 
 
+@pytest.mark.parametrize("scheme", P.SCHEMES)
+def test_every_scheme_gives_each_part_whole_vertices(spark, sf, scheme):
+    from flowcluster.operators import local
+
+    g = G.build(workloads.blocks(spark, sf))
+    way = P.one_d(g, 4, scheme=scheme)
+    rows = way.arcs.select("part", "src", "dst").collect()
+    owners = {r["v"]: r["o"] for r in g.vertices.select("v", way.owner("v").alias("o")).collect()}
+    assert all(owners[r["src"]] == r["part"] for r in rows) and len(set(owners.values())) == 4
+    want = {(r["part"], r["dst"]) for r in rows if owners[r["dst"]] != r["part"]}
+    assert {tuple(r) for r in P.ghosts(way).collect()} == want
+    lay = local.layout(g, way)
+    modules = {r["module"]: tuple(r)[1:] for r in local.shares(lay, G.singletons(g)).groupBy("module").agg(*[F.sum(c) for c in ("flow", "exit", "members")]).collect()}
+    assert modules == {r["v"]: (r["flow"], r["strength"], 1) for r in g.vertices.collect()}
+    r = run_distributed(g, p=4, partitioning="one_d", scheme=scheme)
+    assert r.codelength < 5.8
+
+
+def test_unknown_placement_is_an_error(spark):
+    with pytest.raises(ValueError, match="placement"):
+        P.owner("v", 2, "ring")
+
+
+def test_a_partition_has_a_greatest_size(spark, monkeypatch):
+    from flowcluster.operators import local
+
+    monkeypatch.setattr(local, "MAX_ARCS", 3)
+    with pytest.raises(Exception, match="raise p"):
+        run_distributed(build(spark, [(0, i) for i in range(1, 6)]), p=1)
+
+
 def test_flat_degrees_have_no_hubs(spark):
     g = build(spark, [(i, (i + 1) % 12) for i in range(12)])
     a, b = P.delegate(g, 4), P.one_d(g, 4)
@@ -85,7 +116,26 @@ def test_one_partition_has_no_borders_and_finds_the_cliques(spark):
     g = build(spark, [(a, b) for c in (0, 4) for a in range(c, c + 4) for b in range(a + 1, c + 4)] + [(3, 4)])
     r = run_distributed(g, p=1, partitioning="one_d")
     assert r.codelength == pytest.approx(2.464485108)
-    r = run_distributed(g, p=2, d_high="auto")
-    assert r.codelength < G.singleton_length(g)
-    r = run_distributed(g, p=2, preset="paper")
-    assert r.codelength <= G.singleton_length(g)
+    for way in ({"d_high": "auto"}, {"d_high": 4}, {"swap_mode": "module"}, {"swap_mode": "labels"}, {"hub_eval": "local_min", "d_high": 4}):
+        assert run_distributed(g, p=2, **way).codelength <= G.one_module_length(g) + 1e-9
+    assert run_distributed(g, p=2).codelength == pytest.approx(2.464485108)
+    for preset in ("paper", "exact_hubs"):
+        assert run_distributed(g, p=2, preset=preset).codelength <= G.one_module_length(g) + 1e-9
+
+
+def test_a_run_goes_on_behind_saved_levels(spark, sf, tmp_path):
+    import shutil
+
+    from flowcluster.plans.sequential import run_sequential
+
+    g = G.build(workloads.blocks(spark, sf))
+    for name, run in (("d", lambda folder: run_distributed(g, p=4, folder=folder)), ("s", lambda folder: run_sequential(g, folder=folder))):
+        folder = f"{tmp_path}/{name}"
+        whole = run(folder)
+        kept = sorted(int(x.name) for x in (tmp_path / name).iterdir())
+        assert len(kept) >= 2
+        shutil.rmtree(f"{folder}/{kept[-1]}/facts")  # as if the run had ended inside the last level
+        again = run(folder)
+        assert again.codelength == pytest.approx(whole.codelength, abs=1e-9) and again.levels == whole.levels
+        assert again.assign.exceptAll(whole.assign).isEmpty()
+        assert run(folder).assign.exceptAll(whole.assign).isEmpty()  # nothing is left to do
