@@ -11,7 +11,8 @@ long a run as they have characters.
 
 Defined results: a null text is empty; two empty texts are alike (1), an empty and another text are not
 (0); equal texts have equal fingerprints and likeness 1; the last document's next one is the first; rows
-with equal ids follow each other in the order of their texts; an empty table gives an empty result.
+with equal ids follow each other in the order of their texts, null ids first; very long texts are hashed whole; an empty table gives an
+empty result; columns beside the two are ignored, whatever their names.
 """
 
 from __future__ import annotations

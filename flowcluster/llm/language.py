@@ -9,8 +9,11 @@ that prediction needs.
 Calibration fits a temperature on held-back texts of the sample, and the least score below which at
 most a stated share of right answers falls; a text below it is not ``accepted``.
 
-Defined results: a null text, or one without a letter, is ``und`` with score 0 and not accepted. Without
-labelled rows every text is ``und``.
+Defined results: a null or empty text, or one without a letter, is ``und`` with score 0 and not accepted. Without
+labelled rows every text is ``und``. Equal texts get equal results; in training, rows that repeat id, text and language count
+once. Of languages with equal scores the first by code point wins. Very long texts are read whole, in steps that bound the
+cache. A null id stays null and counts as the empty text in the fold. An empty table gives an empty result.
+Columns beside id, text and language are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -139,7 +142,7 @@ def fit(docs: DataFrame, learn: Column, per_language: int = SAMPLE_PER_LANGUAGE,
         return None
     share = F.element_at(F.create_map(*[F.lit(x) for k, n in counts.items() for x in (k, min(1.0, per_language / n))]), F.col("label"))
     draw = F.pmod(F.xxhash64("id", "text"), F.lit(1 << 20)) / F.lit(float(1 << 20))
-    got = rows.where(draw < share).select("text", "label").toPandas().sort_values(["label", "text"])
+    got = rows.where(draw < share).select("id", "text", "label").distinct().toPandas().sort_values(["label", "text"])
     return train(got["text"].tolist(), got["label"].tolist())
 
 

@@ -6,7 +6,8 @@ per document, so no source passes through one task. The source's budget then cut
 Budgets above the source's size repeat it: whole epochs first, then the cut.
 
 Defined results: a null text has size 0 and is never taken; a null source is a source of its own,
-last in order; rows with equal ids and texts are separate rows; an empty table gives an empty result.
+last in order; rows with equal ids and texts are separate rows; equal keys are ordered by id and size; very long texts are counted whole and
+never cut; an empty table gives an empty result; other columns are ignored by ``plan`` and kept by ``mix``, whatever their names.
 """
 
 from __future__ import annotations

@@ -49,11 +49,12 @@ def op5_nearest_vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
     return vector_index.search(table(spark, sf_dir, "embeddings", "vec_id", "embedding"), F.col("vec_id") % 20 == 0, top=20)
 
 
-def op6_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Verdicts on all pages; the list holds the pages of LISTED_SITES."""
+def op6_url_filter(spark: SparkSession, sf_dir: str, listed: DataFrame | None = None) -> DataFrame:
+    """Verdicts on all pages. ``listed`` has the URLs to block in a column ``url``; the given tables have no such list, so by default it is made of the pages of LISTED_SITES."""
     pages = table(spark, sf_dir, "pages", "page_id", "url")
-    site = F.regexp_extract(url_filter.host(F.col("url")), r"([^.]+)\.[^.]+\.[^.]+$", 1)
-    listed = pages.where(site.isin(*LISTED_SITES)).select("url")
+    if listed is None:
+        site = F.regexp_extract(url_filter.host(F.col("url")), r"([^.]+)\.[^.]+\.[^.]+$", 1)
+        listed = pages.where(site.isin(*LISTED_SITES)).select("url")
     return url_filter.judge(pages, listed, URL_RULES).select("page_id", "host", "path", "rule", "verdict")
 
 

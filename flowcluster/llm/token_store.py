@@ -8,7 +8,9 @@ four lengths, so numpy decodes a block without a loop over its ids. A block also
 id's place within its shard; shard totals, one number for each partition, give places in the corpus.
 
 Defined results: a null text is empty and still gets the end id; documents with equal ids keep
-separate entries; null ids sort first; an empty table gives empty files and an empty result.
+separate entries; null ids sort first; rows that share an id follow each other; of ids that are equally frequent the smaller gets the
+smaller rank; a very long text is one document of one block, however large; an empty table gives empty files and an empty result;
+columns beside the two are ignored, whatever their names.
 """
 
 from __future__ import annotations

@@ -8,7 +8,11 @@ clean texts and in no toxic one; their matches don't count. The matched weight,
 to the text's length, goes through a logistic curve fitted on the same texts.
 
 Defined results: a null or empty text has no matches and gets the score of such a text; without labelled
-rows, or without toxic ones, the lexicon is empty and scores are the smoothed share of toxic labels.
+rows, or without toxic ones, the lexicon is empty and scores are the smoothed share of toxic labels. Equal texts get equal
+scores; in training, rows that repeat id and text count once, and a doc_id with both labels is toxic. Of entries that
+begin at one place only the one that ends first counts. Very long texts are read whole. Null ids stay null and are not learned from;
+labels other than 0 and 1 are ignored. An empty table gives an empty result. Other columns are ignored by ``predict``
+and kept by ``without_toxic``, whatever their names.
 """
 
 from __future__ import annotations
@@ -164,7 +168,7 @@ def fit(docs: DataFrame, labels: DataFrame, learn_rows: Column, per_label: int =
     share = F.element_at(F.create_map(*[F.lit(x) for k, n in counts.items() for x in (k, min(1.0, per_label / n))]), F.col("toxic"))
     drawn = known.where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 20)) / F.lit(float(1 << 20)) < share)
     # the drawn ids are about 2 * per_label rows, so they go to the texts
-    got = docs.select("doc_id", "text").join(F.broadcast(drawn), "doc_id").toPandas().sort_values(["doc_id", "text"])
+    got = docs.select("doc_id", "text").join(F.broadcast(drawn), "doc_id").distinct().toPandas().sort_values(["doc_id", "text"])
     return learn([t if isinstance(t, str) else None for t in got["text"]], [int(x) for x in got["toxic"]])
 
 

@@ -5,8 +5,11 @@ one bit in every word. The filter is a table of blocks, broadcast while its size
 the count of listed URLs, stays under a bound, and joined by block number beyond it. URLs that pass go
 to an exact join with the list, which removes the false positives.
 
-Defined results: a null URL, or one without ``://``, has an empty host and path, fits no rule and is
-never listed; listed URLs that are null or repeated count once; an empty list blocks nothing.
+Defined results: a null or empty URL, or one without ``://``, has an empty host and path, fits no rule and is
+never listed; listed URLs that are null or repeated count once; an empty list blocks nothing. Repeated pages get a row each,
+with equal verdicts, and a null page_id stays null. Rules of equal length can't both fit, unless they are the same: of those the
+last given wins. Very long URLs are matched whole. An empty pages table gives an empty result. Other columns are ignored, whatever
+their names.
 """
 
 from __future__ import annotations

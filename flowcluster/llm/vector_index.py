@@ -16,7 +16,9 @@ bounded list for each query.
 
 Defined results: rows whose vector is null, zero, of another length than most, or holds null or
 non-finite components, take no part, neither do null ids; ties go to the smaller vec_id; queries with
-fewer candidates return them all; an empty table gives an empty result.
+fewer candidates return them all; rows that repeat a vec_id are candidates each for itself, and one query where their vectors are
+equal; an empty table gives an empty result; other columns
+are ignored, whatever their names.
 """
 
 from __future__ import annotations

@@ -1,5 +1,6 @@
 import zlib
 
+import numpy as np
 import pytest
 
 from flowcluster.llm import language, mixing, toxicity, url_filter
@@ -28,6 +29,27 @@ def test_language(spark):
     assert out[1004]["lang_pred"] == "de" and all(0 <= r["score"] <= 1 for r in out.values())
 
 
+def test_language_against_the_plain_mean(spark):
+    """The query against a model fitted on the same rows, its folded table summed subword by subword."""
+    rows = [(3 * i + k, shuffled(t, i), n) for i in range(30) for k, (n, t) in enumerate((("en", EN), ("de", DE), ("fr", FR)))]
+    rows += [(500, EN + " " + DE, None), (501, "x1 2y", None), (502, "Straße " * 3000, "de"), (502, "Straße " * 3000, "de"), (None, FR, "fr"), (503, "...", "en")]
+    docs = spark.createDataFrame([(*r, 1, "x", True) for r in rows], "doc_id long, text string, lang string, label int, score string, learn boolean")
+    out = sorted((str(r["doc_id"]), r["lang_pred"], r["score"]) for r in language.identify(docs).collect())
+    known = sorted({(n, t, d) for d, t, n in rows if n and zlib.crc32(("" if d is None else str(d)).encode()) % 5}, key=lambda r: (r[0], r[1]))
+    m = language.train([t for _, t, _ in known], [n for n, *_ in known])
+    want = []
+    for d, t, _ in rows:
+        if not any(c.isalpha() for c in t):
+            want.append((str(d), "und", 0.0))
+            continue
+        mean = m.table[[b for w in t.lower().split() for b in language.subwords(w)]].mean(0)
+        z = (mean + m.bias) / m.temperature
+        p = np.exp(z - z.max()) / np.exp(z - z.max()).sum()
+        want.append((str(d), m.languages[int(p.argmax())], float(p.max())))
+    assert [(d, x) for d, x, _ in out] == [(d, x) for d, x, _ in sorted(want)]
+    assert [s for *_, s in out] == pytest.approx([s for *_, s in sorted(want)])
+
+
 def test_language_without_labels(spark):
     docs = spark.createDataFrame([(1, "text", None)], "doc_id long, text string, lang string")
     assert [r["lang_pred"] for r in language.identify(docs).collect()] == ["und"]
@@ -70,6 +92,44 @@ def test_toxicity_query(spark):
     assert toxicity.predict(docs.where("false"), labels.where("false")).count() == 0
 
 
+def plain_score(lexicon, text):
+    """The score by looking for every entry at every place."""
+    t = toxicity.fold(text)
+    hits = sorted((i + len(e), -len(e), e) for e in lexicon.weights for i in range(len(t)) if t.startswith(e, i))
+    total, last = 0.0, -1
+    for end, minus, entry in hits:
+        start = end + minus
+        before, behind = t[:start].split(), t[end:].split(" ", 1)[-1].split()
+        spared = lexicon.exceptions.get(entry, set())
+        if start == last or ("-", before[-1] if before else "") in spared or ("+", behind[0] if behind else "") in spared:
+            continue
+        total, last = total + lexicon.weights[entry], start
+    a, b, c = lexicon.curve
+    return 1 / (1 + np.exp(-np.clip(a + b * total + c * total / np.sqrt(1 + t.count(" ")), -60, 60)))
+
+
+def test_toxicity_against_plain_matching(spark):
+    rows = corpus()
+    rows += [(d, f"{EN} idiot savant {d}", 0) for d in range(700, 720) if zlib.crc32(str(d).encode()) % 3 != 1][:4]
+    rows += [(900, None, None), (901, "", None), (902, "!!", None), (903, "Idi0t trash can IDIOTS 1d\u200b1ot, trash", None), (905, "an idiot. " * 300, None), (905, "an idiot. " * 300, None)]
+    docs = spark.createDataFrame([(d, t, "x", 1) for d, t, _ in rows], "doc_id long, text string, toxic string, predicted int")
+    labels = spark.createDataFrame([(d, y, "t") for d, _, y in rows if y is not None], "doc_id long, toxic int, text string")
+    out = sorted((r["doc_id"], r["score"], r["predicted"]) for r in toxicity.predict(docs, labels).collect())
+    known = sorted((d, t, y) for d, t, y in rows if y is not None and zlib.crc32(str(d).encode()) % 3 != 1)
+    lexicon = toxicity.learn([t for _, t, _ in known], [y for *_, y in known])
+    assert lexicon.weights and lexicon.exceptions
+    want = sorted((d, plain_score(lexicon, t)) for d, t, _ in rows)
+    assert [d for d, *_ in out] == [d for d, _ in want] and [s for _, s, _ in out] == pytest.approx([s for _, s in want])
+    assert all(p == (s >= 0.7) for _, s, p in out)
+
+
+def test_urls_beside_clashing_columns(spark):
+    pages = spark.createDataFrame([(1, "http://x.net/a", "h", "p", "r", "v", "c", True)] * 2 + [(None, "http://spam.com/" + "a" * 50_000, *"hprvc", False)], "page_id long, url string, host string, path string, rule string, verdict string, canonical string, is_listed boolean")
+    listed = spark.createDataFrame([("http://spam.com/" + "a" * 50_000, 1)], "url string, canonical int")
+    out = sorted(map(tuple, url_filter.judge(pages, listed, URL_RULES).select("page_id", "host", "rule", "verdict").collect()), key=str)
+    assert out == [(1, "x.net", "net/", "block")] * 2 + [(None, "spam.com", None, "block")]
+
+
 def test_urls(spark):
     urls = ["http://A.example.NET/en/1", "https://x.net", "https://x.net/", "http://example.com/de/", "http://notexample.com/de/x", "http://sub.org/fr/a?b", "ftp://spam.com/a/?utm_x=1&b=2&a=1#f", "http://www.spam.com/a?a=1&b=2", "http://ok.com/a", None, "no url", "://", "http://spam.com/a", "x://h#f/y"]
     pages = spark.createDataFrame(list(enumerate(urls)), "page_id long, url string")

@@ -73,6 +73,38 @@ def test_stages(spark, sf):
     assert len(five) == sum(times.values()) and all(len(r["ids"]) == 4 * r["n_tokens"] for r in five)
 
 
+SCHEMA = "doc_id long, text string, lang string, source string, n_chars long"
+
+
+def written(spark, folder, rows):
+    spark.createDataFrame(rows, SCHEMA + ", head string, node int").write.parquet(f"{folder}/documents.parquet")
+    spark.createDataFrame([(r[0], 0, 0) for r in rows], "doc_id long, quality int, toxic int").write.parquet(f"{folder}/labels.parquet")
+    return str(folder)
+
+
+def test_stages_on_odd_rows(spark, tmp_path):
+    p = " ".join(f"w{i}" for i in range(70))
+    texts = [(1, None), (2, ""), (3, "a b"), (3, "a b"), (4, p), (4, p), (5, "x y z " + p), (6, "long " * 30_000), (None, "some text of its own"), (7, "x y z " + p[:-3] + "q")]
+    sf = written(spark, tmp_path, [(d, t, None, "s" if d and d % 2 else None, 0, "h", 1) for d, t in texts])
+    docs, kept = table(spark, sf, "documents"), []
+    for name, stage in cp.STAGES[:-1]:
+        out = save(stage(spark, docs, sf), f"odd-{name}")
+        assert out.columns == docs.columns
+        docs = out
+        kept.append(sorted((str(r["doc_id"]), r["text"]) for r in out.select("doc_id", "text").collect() if r["text"]))
+    every = sorted((str(d), t) for d, t in texts if t)
+    assert kept[0] == every
+    once = sorted({(d, t) for d, t in every if d not in ("5", "7")})  # 5 and 7 are near copies of 4
+    assert kept[1] == kept[2] == once
+    assert {d for d, _ in kept[3]} <= {d for d, _ in once} and kept[3]
+    coded = cp.STAGES[-1][1](spark, docs, sf).collect()
+    assert len(coded) == docs.count() and all(r["n_tokens"] > 0 for r in coded)
+
+
+def test_stages_on_an_empty_table(spark, tmp_path):
+    assert cp.run(spark, written(spark, tmp_path, [])).count() == 0
+
+
 def test_run(spark, sf):
     a, b = (sorted(map(tuple, cp.run(spark, sf).select("doc_id", "ids_sha256").collect())) for _ in range(2))
     assert a and a == b

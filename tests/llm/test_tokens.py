@@ -129,6 +129,14 @@ def test_files(spark, tmp_path):
     assert ranks[0] == np.bincount(np.concatenate([np.frombuffer(r["ids"], "<u4") for r in out])).argmax()
 
 
+def test_files_beside_clashing_columns(spark):
+    rows = [(2, "b a " * 40_000), (1, None), (1, ""), (3, "a"), (3, "a")]
+    docs = spark.createDataFrame([(d, t, 5, "x", b"y") for d, t in rows], "doc_id long, text string, n_tokens int, packed string, freq binary")
+    lib = tokenizers.Tokenizer.from_file(P.path("word_bpe_49k.json"))
+    out = token_store.round_trip(docs, P.path("word_bpe_49k.json"), 1).orderBy("start").collect()
+    assert [(r["doc_id"], r["n_tokens"]) for r in out] == [(1, 1), (1, 1), (2, len(lib.encode("b a " * 40_000, add_special_tokens=False).ids) + 1), (3, 2), (3, 2)]
+
+
 def test_empty_files(spark):
     assert token_store.round_trip(spark.createDataFrame([], "doc_id long, text string"), P.path("word_bpe_49k.json"), 1).count() == 0
     nulls = spark.createDataFrame([(None, "a"), (3, None)], "doc_id long, text string")

@@ -48,6 +48,15 @@ def test_equal_vectors_come_by_least_id(spark):
     assert [i for _, i, _ in out[20]] == [i for i in range(1, 22) if i != 20][:20] == [i for _, i in want[20]][:20]
 
 
+def test_vectors_beside_clashing_columns(spark):
+    rng = np.random.default_rng(2)
+    rows = [(i, [float(x) for x in v], i, "x", 1.0, [1]) for i, v in enumerate(rng.normal(size=(50, 8)).astype(np.float32))]
+    t = spark.createDataFrame(rows, "vec_id long, embedding array<float>, entry int, cell string, score double, ids array<int>")
+    out = {(r["query_id"], r["rank"]): r["vec_id"] for r in vi.search(t, F.col("vec_id") % 20 == 0, top=3, aim=1.0).collect()}
+    want = brute([r[:2] for r in rows], 3)
+    assert out == {(q, k + 1): i for q, near in want.items() for k, (_, i) in enumerate(near)}
+
+
 def test_few_and_no_vectors(spark):
     check(spark, [(0, [1.0] * 8), (1, [2.0] * 8), (20, [-1.0] + [0.0] * 7)], recall=1)
     t = spark.createDataFrame([], "vec_id long, embedding array<float>")
