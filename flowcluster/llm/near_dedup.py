@@ -33,7 +33,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import mix64, pieces, save
+from .common import free, mix64, pieces, save
 
 #: Words of a shingle; bands, and rows of a band, of the signature.
 SHINGLE, BANDS, ROWS = 5, 24, 5
@@ -201,15 +201,17 @@ def components(links: DataFrame) -> DataFrame:
     edges = links.where("a <> b").distinct()
     edges = save(edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))), "links")
     labels = edges.groupBy(F.col("a").alias("node")).agg(F.min("b").alias("b")).select("node", F.least("node", "b").alias("component"))
-    labels = save(labels, "labels")
+    labels = step_before = save(labels, "labels")
     while True:
         near = edges.join(labels.select(F.col("node").alias("b"), "component"), "b").groupBy(F.col("a").alias("node")).agg(F.min("component").alias("near"))
         once = labels.join(near, "node").select("node", "component", F.least("component", "near").alias("next"))
         ahead = labels.select(F.col("node").alias("next"), F.col("component").alias("ahead"))
         step = once.join(ahead, "next").select("node", F.col("component").alias("before"), F.least("next", "ahead").alias("component"))
-        step = save(step, "labels")
-        labels = step.select("node", "component")
+        step, old = save(step, "labels"), step_before
+        free(old)
+        step_before, labels = step, step.select("node", "component")
         if step.where("component <> before").isEmpty():
+            free(edges)
             return labels
 
 
@@ -224,7 +226,9 @@ def texts_of(docs: DataFrame, found: DataFrame, nodes: DataFrame, id_col: str, t
     hit = rows.join(one, rows["own_id"].eqNullSafe(one["doc_id"]) & (F.xxhash64(rows["text"]) == one["text_hash"])).select("node", "text", "n")
     hit = save(hit, "texts")
     single, repeated = (hit.where(c).select("node", "text") for c in ("n = 1", "n > 1"))
-    return single.unionByName(repeated.dropDuplicates(["node"]))
+    out = single.unionByName(repeated.dropDuplicates(["node"]))
+    out._saved_at = hit._saved_at
+    return out
 
 
 def classes(docs: DataFrame, *, percent: int = 85, id_col: str = "doc_id", text_col: str = "text", chunk: int = CHUNK) -> DataFrame:
@@ -239,6 +243,7 @@ def classes(docs: DataFrame, *, percent: int = 85, id_col: str = "doc_id", text_
     stats = spread.groupBy("bucket").agg(F.count("*").alias("n"), F.bit_xor(F.xxhash64("node")).alias("x"), F.min("node").alias("least")).where("n > 1")
     once = stats.groupBy("n", "x", "least").agg(F.min("bucket").alias("bucket"))
     member = save(spread.join(once.select("bucket", "n"), "bucket"), "members")
+    free(spread)
     texts = texts_of(docs, found, member.select("node").distinct(), id_col, text_col)
 
     parts = F.ceil(F.col("n") / F.lit(chunk)).cast("long")
@@ -256,6 +261,7 @@ def classes(docs: DataFrame, *, percent: int = 85, id_col: str = "doc_id", text_
     if not large.isEmpty():
         links = links.unionByName(save(compare(blocks(large, labels, chunk).join(texts, "node"), percent), "links-rest"))
         labels = components(links)
+    free(member, texts)
     least = labels.join(nodes, "node").groupBy("component").agg(F.min("first").alias("component_id"))
     of_node = labels.join(least, "component").select("node", "component", "component_id")
     own = F.when(F.col("component").isNull(), F.col("first")).otherwise(F.col("component_id"))

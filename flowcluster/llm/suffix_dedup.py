@@ -32,7 +32,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import mix64, pieces, save
+from .common import free, mix64, pieces, save
 from .near_dedup import word_hashes
 
 #: Least words of a passage; words whose hash ranks a place; places of a window.
@@ -164,8 +164,11 @@ def compare_hot(places: DataFrame) -> DataFrame:
     """The spans of shared_runs() for rows of RUNS around hot heads, by way of their distinct surroundings."""
     around = save(places.groupBy("key").agg(F.min("doc_id").alias("a"), F.max("doc_id").alias("b"), F.first("runs").alias("runs")), "surroundings")
     ends = each_run(around).groupBy("run").agg(F.min("a").alias("least"), F.max("b").alias("most")).where("least <> most").select("run", "least")
-    found = each_run(around).join(save(ends, "repeated-runs"), "run").groupBy("key").agg(F.collect_list(F.struct("i", "least")).alias("found"))  # a surrounding has WINDOW runs at most
-    each = places.join(save(found, "found-runs"), "key")  # saved first: Spark splits a hot key's partition only where both sides are shuffled for the join
+    ends = save(ends, "repeated-runs")
+    found = each_run(around).join(ends, "run").groupBy("key").agg(F.collect_list(F.struct("i", "least")).alias("found"))  # a surrounding has WINDOW runs at most
+    found = save(found, "found-runs")  # saved first: Spark splits a hot key's partition only where both sides are shuffled for the join
+    free(around, ends)
+    each = places.join(found, "key")
     i = lambda later: F.transform(F.filter("found", lambda x: x["least"] < F.col("doc_id")) if later else F.col("found"), lambda x: x["i"])
     cols = [(F.col("start") + f(i(later)) + more).alias(name) for later, k in ((False, ""), (True, "later_")) for f, more, name in ((F.array_min, 0, f"{k}start"), (F.array_max, MIN_WORDS, f"{k}end"))]
     return each.select("doc_id", *cols)
@@ -229,6 +232,7 @@ def matches(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     twice = save(counts.where("a <> b").select("head", (F.col("n") > HOT).cast("long").alias("hot")), "repeated-heads")
     places = found.join(twice, "head").groupBy("doc_id").agg(F.collect_list(F.col("code") + F.col("hot")).alias("codes"))
     every = save(runs_around(rows, places), "runs")
+    free(found, twice)
     cold = every.where("not hot")
     few = compare(cold.repartition(pieces(cold), "key").sortWithinPartitions("key"))
     return few.unionByName(compare_hot(every.where("hot")))
