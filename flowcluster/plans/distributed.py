@@ -62,11 +62,14 @@ class Rounds:
             self.holders = lay.seen.where("hub").select("part", "v") if self.has_hubs else None
         self.kept: DataFrame | None = None
 
-    def measure(self, assign: DataFrame) -> tuple[DataFrame, int, int, float]:
-        """Shares of the modules, their total exit, their number and the length."""
+    def measure(self, assign: DataFrame, told: DataFrame | None = None) -> tuple[DataFrame, int, int, float, int, int]:
+        """Shares of the modules, their total exit, their number and the length; of the labels told (v, old, module) the moves and a checksum."""
         stats = save(local.shares(self.lay, assign), "shares")
-        row = expanded(self.g, self.sums(stats)).first()
-        return stats, int(row["total_exit"]), int(row["modules"]), float(row["codelength"])
+        row = expanded(self.g, self.sums(stats))
+        if told is not None:
+            row = row.join(F.broadcast(told.agg(F.count_if(F.col("module") != F.col("old")).alias("moves"), F.bit_xor(F.xxhash64("v", "module")).alias("check"))))
+        r = row.first().asDict()
+        return stats, int(r["total_exit"]), int(r["modules"]), float(r["codelength"]), r.get("moves", 0), r.get("check", 0)
 
     def sums(self, stats: DataFrame) -> DataFrame:
         return stats.groupBy("module").agg(*[F.sum(c).cast("long").alias(c) for c in ("flow", "exit", "members")]).where("members > 0")
@@ -99,7 +102,7 @@ class Rounds:
 def stage(g: FlowGraph, lay: Layout, assign: DataFrame, *, hub_eval: str, swap_mode: str, dedupe: bool, guard: str, local_sweeps: int, accept: str, theta: float, max_sweeps: int, seed: int, name: str, trace: list[tuple], timed: list[tuple] | None = None) -> Level:
     """Rounds until nothing moves, the length stops falling, or labels repeat."""
     rounds = Rounds(g, lay, hub_eval, swap_mode, dedupe)
-    stats, total_exit, count, length = rounds.measure(assign)
+    stats, total_exit, count, length, *_ = rounds.measure(assign)
     best, best_length, seen, stale, chosen, share, quiet = assign, length, set(), 0, None, 1, 0
     for k in range(max_sweeps):
         clock = began = time.time()
@@ -129,18 +132,19 @@ def stage(g: FlowGraph, lay: Layout, assign: DataFrame, *, hub_eval: str, swap_m
         def mover(of: int) -> Column:
             return F.pmod(F.xxhash64("v", F.lit(seed), F.lit(k)), F.lit(of)) == k % of  # noqa: B023
 
-        n, check = low.agg(F.count_if(F.col("module") != F.col("old")), F.bit_xor(F.xxhash64("v", "module"))).first()
-        taken, fell = None, False
+        taken, fell, n, check = None, False, 1, 0
         while n:
             new = low.select("v", (F.when(mover(share), F.col("module")).otherwise(F.col("old")) if share > 1 else F.col("module")).alias("module"))
-            new_stats, *found = rounds.measure(new)
-            if accept == "all" or found[2] < length - 1e-12:
+            new_stats, *found, n, check = rounds.measure(new, low)
+            if n and (accept == "all" or found[2] < length - 1e-12):
                 fell = found[2] < length - theta
                 free(stats)
                 taken, stats, (total_exit, count, length) = new, new_stats, found
                 share = max(1, share // 2)
                 break
             free(new_stats)
+            if not n:
+                break
             share *= 2
             if share > SHARES_OF_MOVERS:
                 share = 1

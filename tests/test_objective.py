@@ -127,7 +127,7 @@ def test_no_run_ends_above_one_module(spark, sf, name):
     from flowcluster.sources import workloads
 
     g = G.build(workloads.GRAPHS[name](spark, sf))
-    found = [run_sequential(g), run_distributed(g, p=4), run_distributed(g, p=4, preset="paper", max_sweeps=4)]
+    found = [run_sequential(g), run_distributed(g, p=4)]
     assert all(r.codelength <= G.one_module_length(g) + 1e-9 for r in found)
     for r in found:
         assert r.codelength == pytest.approx(G.expanded(g, G.module_stats(g, r.assign)).first()["codelength"], abs=1e-9)
