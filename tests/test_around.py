@@ -146,7 +146,8 @@ def test_reclustering_takes_new_links(spark, tmp_path):
         rows = spark.readStream.schema("src long, dst long, w long").option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/in")
         stream.recluster(rows, str(tmp_path), lambda g, start: run_bulk(g, start=start)).awaitTermination()
         found = dict(map(tuple, spark.read.parquet(f"{tmp_path}/modules-{i}").select("v", "module").collect()))
-        assert found == {v: v // 4 * 4 for v in range(4 * (i + 1))}
+        assert set(found) == set(range(4 * (i + 1)))
+        assert all((found[a] == found[b]) == (a // 4 == b // 4) for a in found for b in found)  # a module may have any member's name
     assert spark.read.parquet(f"{tmp_path}/links-1").count() == 13
 
 
@@ -193,7 +194,7 @@ def test_registered_distributed_runs_are_not_cut_short(monkeypatch):
     monkeypatch.setattr(experiments, "graph", lambda *a: None)
     monkeypatch.setattr(experiments, "save", lambda *a: None)
     monkeypatch.setattr(workloads, "truth", lambda *a: None)
-    spark = SimpleNamespace(sparkContext=SimpleNamespace(applicationId="none"))
+    spark = SimpleNamespace(sparkContext=SimpleNamespace(applicationId="none"), createDataFrame=None)
     calls = [lambda n=n: catalog.queries()[n](spark, "") for n in ("distributed_blocks", "distributed_1d_blocks", "distributed_local_min_trade", "x6_breakdown", "x7_scaling", "x8_efficiency", "x12_ablation")]
     calls += [lambda m=m: experiments.METHODS[m](None) for m in ("distributed", "distributed_1d")]
     for call in calls:
