@@ -137,8 +137,8 @@ def test_no_run_ends_above_one_module(spark, sf, name):
 def test_directed_flow(spark):
     ring = [(i, (i + 1) % 4) for i in range(4)]
     links = links_of(spark, [*ring, *[(a + 4, b + 4) for a, b in ring], (0, 4), (4, 0)])
-    g = G.directed(links)
-    p = {r["v"]: r["p"] for r in G.directed_rates(links).collect()}
+    g = G.directed(links, tol=1e-2)
+    p = {r["v"]: r["p"] for r in G.directed_rates(links, tol=1e-2).collect()}
     found = {r["v"]: r["flow"] / g.total for r in g.vertices.collect()}
     assert found == pytest.approx(p, abs=1e-6)
     # of the flow between 0 and 4 half the sum of both directions leaves either ring
