@@ -245,8 +245,21 @@ _times = [("g", 1, 100.0), ("g", 2, 56.0), ("g", 4, 31.0), ("h", 16, 10.0), ("h"
 _values = ", ".join(f"('{a}', {b}, {c}::DOUBLE)" for a, b, c in _times)
 add("efficiency", lambda s, d: rounded(cost.efficiency(s.createDataFrame(_times, "graph string, p int, seconds double")), "tau"), f"SELECT graph, p::INTEGER AS p, round(first_value(p * seconds) OVER (PARTITION BY graph ORDER BY p) / (p * seconds), 9) AS tau FROM (VALUES {_values}) t(graph, p, seconds)")
 add("speedup", lambda s, d: rounded(cost.speedup((t := s.createDataFrame(_times, "graph string, p int, seconds double")).select("graph", F.col("p").cast("string").alias("method"), "seconds"), t.groupBy("graph").agg(F.max("seconds").alias("seconds"))), "ratio"), f"SELECT graph, p::VARCHAR AS method, round(max(seconds) OVER (PARTITION BY graph) / seconds, 9) AS ratio FROM (VALUES {_values}) t(graph, p, seconds)")
-_levels = [(0, 1000, 480), (1, 480, 90), (2, 90, 85)]
-add("merge_rate", lambda s, d: rounded(quality.merge_rate(s.createDataFrame(_levels, "level int, n_before long, n_after long")), "merged_frac", "remaining_frac"), f"SELECT level::INTEGER AS level, round((b - a) / 1000.0::DOUBLE, 9) AS merged_frac, round(a / 1000.0::DOUBLE, 9) AS remaining_frac FROM (VALUES {', '.join(map(str, _levels))}) t(level, b, a)")
+
+
+def _nation_levels(s: SparkSession, d: str) -> DataFrame:
+    """(level, n_before, n_after) of the hierarchy of customers, their nations and these nations' regions."""
+    nations, regions = _nation_region(s, d)
+    n = nations.join(regions.withColumnRenamed("module", "region"), "v").agg(F.count("*").alias("v"), F.countDistinct("module").alias("nations"), F.countDistinct("region").alias("regions"))
+    step = lambda k, a, b: F.struct(F.lit(k).alias("level"), F.col(a).alias("n_before"), F.col(b).alias("n_after"))
+    return n.select(F.inline(F.array(step(0, "v", "nations"), step(1, "nations", "regions"))))
+
+
+add(
+    "merge_rate",
+    lambda s, d: rounded(quality.merge_rate(_nation_levels(s, d)), "merged_frac", "remaining_frac"),
+    with_sql("n AS (SELECT count(*) AS v, count(DISTINCT n_nationkey) AS nations, count(DISTINCT n_regionkey) AS regions FROM customer JOIN nation ON c_nationkey = n_nationkey)", "levels AS (SELECT 0 AS level, v AS b, nations AS a, v FROM n UNION ALL SELECT 1, nations, regions, v FROM n)", "SELECT level::INTEGER AS level, round((b - a) / v::DOUBLE, 9) AS merged_frac, round(a / v::DOUBLE, 9) AS remaining_frac FROM levels"),
+)
 add("load_spread_trade", lambda s, d: rounded(cost.spread(cost.workload(P.one_d(built("trade")(s, d), 64)), "arcs"), "mean", "max_over_mean", "cv"), with_sql(q.graph("trade"), q.parted("one_d", 64), f"l AS ({q.per_part(64, 'SELECT part FROM parted', 'arcs')})", "SELECT min(arcs) AS least, max(arcs) AS most, round(avg(arcs), 9) AS mean, round(max(arcs) / avg(arcs), 9) AS max_over_mean, round(stddev_pop(arcs) / avg(arcs), 9) AS cv FROM l"))
 
 # whole runs and experiments
@@ -329,7 +342,18 @@ def _sql(s: SparkSession, d: str, text: str) -> DataFrame:
 
 
 add("sql_xlogx", lambda s, d: _sql(s, d, "SELECT c_custkey, round(xlogx(c_acctbal), 6) AS x FROM customer"), f"SELECT c_custkey, round({q.xl('c_acctbal')}, 6) AS x FROM customer")
-add("sql_move_cost", lambda s, d: _sql(s, d, "SELECT round(move_cost(2, 2, 0, 1, 2, 2, 2, 2, 14, 14), 9) AS outer_outer, round(move_cost(2, 2, 0, 1, 2, 2, 3, 3, 14, 14), 9) AS outer_inner"), "SELECT -0.483831707::DOUBLE AS outer_outer, -0.413799565::DOUBLE AS outer_inner")
+
+
+def _move_costs(s: SparkSession, d: str) -> DataFrame:
+    """The SQL function on every arc of the blocks: what it costs if a single vertex joins its neighbour."""
+    g = built("blocks")(s, d)
+    g.arcs.createOrReplaceTempView("block_arcs")
+    g.vertices.createOrReplaceTempView("block_vertices")
+    cost = f"move_cost(a.strength, a.flow, 0, w, a.strength, a.flow, b.strength, b.flow, {g.total}, {g.total})"
+    return _sql(s, d, f"SELECT src, dst, round({cost}, 9) AS delta FROM block_arcs JOIN block_vertices a ON src = a.v JOIN block_vertices b ON dst = b.v")
+
+
+add("sql_move_cost", _move_costs, with_sql(q.graph("blocks"), "assign AS (SELECT v, v AS module FROM vertices)", q.modules(), q.candidates(), "SELECT v AS src, module_to AS dst, round(delta, 9) AS delta FROM cand"))
 add("sql_lateral_top_order", lambda s, d: _sql(s, d, "SELECT c_custkey, t.o_orderkey FROM customer, LATERAL (SELECT o_orderkey FROM orders WHERE o_custkey = c_custkey ORDER BY o_totalprice DESC, o_orderkey LIMIT 1) t"), "SELECT c_custkey, t.o_orderkey FROM customer, LATERAL (SELECT o_orderkey FROM orders WHERE o_custkey = c_custkey ORDER BY o_totalprice DESC, o_orderkey LIMIT 1) t")
 add("sql_entropy_bits", lambda s, d: _sql(s, d, "SELECT c_mktsegment, round(entropy_bits(double(c_nationkey)), 6) AS bits FROM customer GROUP BY c_mktsegment"), "SELECT c_mktsegment, round(-sum(p * log2(p)), 6) AS bits FROM (SELECT c_mktsegment, c_nationkey::DOUBLE / sum(c_nationkey) OVER (PARTITION BY c_mktsegment) AS p FROM customer WHERE c_nationkey > 0) GROUP BY 1")
 add("sql_clusters", lambda s, d: _sql(s, d, "SELECT * FROM clusters(TABLE(SELECT * FROM talk_links) PARTITION BY conv)"))
