@@ -201,3 +201,24 @@ def test_registered_distributed_runs_are_not_cut_short(monkeypatch):
         with pytest.raises(Seen):
             call()
     assert len(seen) == 9 and not any({"max_sweeps", "max_levels"} & set(o) for o in seen)
+
+
+@pytest.mark.parametrize("name", ["stream_assign", "stream_sessions", "stream_coactive_links"])
+def test_streams_leave_no_rows_in_the_driver(spark, sf, name, monkeypatch):
+    from pyspark.sql.streaming import DataStreamWriter
+
+    from flowcluster import catalog
+
+    into, sinks = DataStreamWriter.format, []
+    monkeypatch.setattr(DataStreamWriter, "format", lambda self, source: sinks.append(source) or into(self, source))
+    assert not catalog.queries()[name](spark, sf).isEmpty() and "memory" not in sinks
+
+
+def test_streamed_tables_equal_the_memory_sink(spark, tmp_path):
+    rows = spark.range(50).selectExpr("id AS event_id", "timestamp_ntz'2024-01-01 00:00:00' + make_dt_interval(0, id) AS ts", "id % 3 AS user_id", "'x' AS event_type", "0D AS value", "'' AS props")
+    rows.repartition(3).write.parquet(f"{tmp_path}/e")
+    for n, mode in enumerate(("complete", "append")):
+        a = stream.to_table(stream.sessions(stream.events(spark, f"{tmp_path}/e", files_per_trigger=1), "70 minutes", "30 days"), mode)
+        b = stream.to_memory(stream.sessions(stream.events(spark, f"{tmp_path}/e", files_per_trigger=1), "70 minutes", "30 days"), f"kept_{n}", mode)
+        assert a.exceptAll(b).isEmpty() and b.exceptAll(a).isEmpty()
+    assert a.columns == b.columns and a.isEmpty()  # all sessions are still open: nothing was put out
