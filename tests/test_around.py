@@ -222,3 +222,16 @@ def test_streamed_tables_equal_the_memory_sink(spark, tmp_path):
         b = stream.to_memory(stream.sessions(stream.events(spark, f"{tmp_path}/e", files_per_trigger=1), "70 minutes", "30 days"), f"kept_{n}", mode)
         assert a.exceptAll(b).isEmpty() and b.exceptAll(a).isEmpty()
     assert a.columns == b.columns and a.isEmpty()  # all sessions are still open: nothing was put out
+
+
+def test_top_order_does_not_depend_on_the_order_of_rows(spark, tmp_path):
+    from flowcluster import catalog
+
+    nan = float("nan")
+    orders = [(1, 7, 5.0), (2, 7, 9.0), (3, 7, 9.0), (4, 8, None), (5, 8, -1.0), (6, 9, None), (7, 9, None), (8, 10, 3.0), (9, 10, nan), (10, None, 1.0), (11, 99, 1.0)]
+    spark.createDataFrame(orders, "o_orderkey long, o_custkey long, o_totalprice double").write.parquet(f"{tmp_path}/orders.parquet")
+    spark.createDataFrame([(7,), (8,), (9,), (10,), (11,), (None,)], "c_custkey long").write.parquet(f"{tmp_path}/customer.parquet")
+    spark.createDataFrame([(1, 0), (1, 1)], "conv_id long, turn int").write.parquet(f"{tmp_path}/conversations.parquet")
+    found = catalog.queries()["sql_lateral_top_order"](spark, str(tmp_path))
+    assert sorted(map(tuple, found.collect())) == [(7, 2), (8, 5), (9, 6), (10, 9)]
+    assert "row_number" not in plan_of(found)
