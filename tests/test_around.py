@@ -235,3 +235,40 @@ def test_top_order_does_not_depend_on_the_order_of_rows(spark, tmp_path):
     found = catalog.queries()["sql_lateral_top_order"](spark, str(tmp_path))
     assert sorted(map(tuple, found.collect())) == [(7, 2), (8, 5), (9, 6), (10, 9)]
     assert "row_number" not in plan_of(found)
+
+
+def coactive_toy(spark, tmp_path):
+    """Users 1, 11 and 21 are active alike, as are 2 and 12; 4 is alone in its group, and some events lack a field."""
+    seen = [(u, h, k) for u in (1, 11, 21) for h, k in ((0, "a"), (1, "b"))] + [(u, 1, "b") for u in (2, 12)] + [(3, 0, "a"), (3, 5, "a"), (4, 7, "a"), (3, 0, "a"), (None, 0, "a"), (1, 0, None), (5, None, "a")]
+    rows = spark.createDataFrame(seen, "user_id long, h int, event_type string")
+    rows.selectExpr("monotonically_increasing_id() AS event_id", "timestamp_ntz'2024-01-01 00:00:00' + make_dt_interval(0, h) AS ts", "user_id", "event_type").write.parquet(f"{tmp_path}/events.parquet")
+    return str(tmp_path)
+
+
+def test_coactive_lengths_need_no_links(spark, tmp_path, monkeypatch):
+    from flowcluster import catalog
+
+    d = coactive_toy(spark, tmp_path)
+    g = G.build(workloads.coactive(spark, d))
+    want = {"singletons": G.singleton_length(g), "one_module": G.one_module_length(g)}
+    monkeypatch.setattr(workloads, "pairs_within", None)
+    for name, length in want.items():
+        assert catalog.queries()[f"codelength_{name}_coactive"](spark, d).first()[0] == pytest.approx(length, abs=1e-9)
+
+
+def test_classes_of_coactive_users_hold_every_link(spark, tmp_path):
+    from flowcluster import catalog
+
+    d = coactive_toy(spark, tmp_path)
+    rows = catalog.queries()["links_coactive"](spark, d).collect()
+    name = {r["dst"]: (r["src"], r["w"]) for r in rows if r["kind"] == "member"}
+    links = {(r["src"], r["dst"]): r["w"] for r in rows if r["kind"] == "link"}
+    assert {u: n for u, (n, _) in name.items()} == {1: 1, 11: 1, 21: 1, 2: 2, 12: 2, 3: 3, 4: 4} and len(links) == 2
+    found = set()
+    for a in name:
+        for b in name:
+            (x, w), (y, _) = name[a], name[b]
+            w = w if x == y else links.get((min(x, y), max(x, y)))
+            if a < b and w:
+                found.add((a, b, w))
+    assert found == {tuple(r) for r in workloads.coactive(spark, d).collect()}
