@@ -272,3 +272,11 @@ def test_classes_of_coactive_users_hold_every_link(spark, tmp_path):
             if a < b and w:
                 found.add((a, b, w))
     assert found == {tuple(r) for r in workloads.coactive(spark, d).collect()}
+
+
+@pytest.mark.parametrize("name", ["efficiency", "speedup"])
+def test_time_formulas_read_a_table(spark, sf, name):
+    from flowcluster import catalog
+
+    found = catalog.queries()[name](spark, sf)
+    assert "lineitem.parquet" in plan_of(found) and found.count() == 21
