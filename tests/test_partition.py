@@ -137,3 +137,30 @@ def test_a_run_goes_on_behind_saved_levels(spark, sf, tmp_path):
         assert again.codelength == pytest.approx(whole.codelength, abs=1e-9) and again.levels == whole.levels
         assert again.assign.exceptAll(whole.assign).isEmpty()
         assert run(folder).assign.exceptAll(whole.assign).isEmpty()  # nothing is left to do
+
+
+def test_sequential_runs_have_no_bound_and_read_arcs_in_batches(spark, sf, monkeypatch):
+    from flowcluster.plans import sequential
+
+    g = G.build(workloads.blocks(spark, sf))
+    whole = sequential.run_sequential(g)
+    monkeypatch.setattr(sequential, "MAX_ARCS", 3, raising=False)
+    monkeypatch.setattr(sequential, "STEP", 7)
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "5")
+    try:
+        parts = sequential.run_sequential(g)
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    assert parts.levels == whole.levels and parts.assign.exceptAll(whole.assign).isEmpty()
+    assert G.expanded(g, G.module_stats(g, parts.assign)).first()["codelength"] == pytest.approx(parts.codelength, abs=1e-9)
+
+
+def test_given_partitions_are_as_many_as_the_arcs_call_for(spark, sf, monkeypatch):
+    from flowcluster.operators import local
+
+    g = G.build(workloads.blocks(spark, sf))
+    monkeypatch.setattr(local, "ARCS", 300)
+    monkeypatch.setattr(local, "MAX_ARCS", 600)
+    assert local.parts_for(g, 1_446, 2) == 5 and local.parts_for(g, 1_446, 8) == 8
+    found = run_distributed(g, p=2)
+    assert G.expanded(g, G.module_stats(g, found.assign)).first()["codelength"] == pytest.approx(found.codelength, abs=1e-9)
