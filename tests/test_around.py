@@ -280,3 +280,18 @@ def test_time_formulas_read_a_table(spark, sf, name):
 
     found = catalog.queries()[name](spark, sf)
     assert "lineitem.parquet" in plan_of(found) and found.count() == 21
+
+
+def test_classes_of_near_duplicates(spark, tmp_path):
+    from flowcluster import catalog
+
+    base = [f"w{i}" for i in range(40)]
+    texts = [" ".join(base)] * 30 + [" ".join([*base, *(f"x{i}" for i in range(10))])] * 20 + ["far off"] * 2 + ["alone", None]
+    d = str(tmp_path)
+    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(f"{d}/documents.parquet")
+    spark.createDataFrame([(i, 1, i % 2) for i in range(54)], "doc_id long, quality int, toxic int").write.parquet(f"{d}/labels.parquet")
+    rows = [tuple(r) for r in catalog.queries()["links_neardup"](spark, d).collect()]
+    assert [r for r in rows if r[0] == "link"] == [("link", 0, 30, 78)]
+    assert sorted(r[1:] for r in rows if r[0] == "member") == [*((0, i, 100) for i in range(30)), *((30, i, 100) for i in range(30, 50)), (50, 50, 100), (50, 51, 100), (52, 52, 100)]
+    found = {tuple(r) for r in catalog.queries()["labels_by_near_duplicates"](spark, d).select("module", "n", "toxic", "quality").collect()}
+    assert found == {(0, 50, 25, 50), (50, 2, 1, 2), (None, 2, 1, 2), (None, 54, 27, 54)}  # documents without links have no module; the last row is of all
