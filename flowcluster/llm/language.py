@@ -52,6 +52,53 @@ def subwords(word: str) -> list[int]:
     return [x % BUCKETS for x in out]
 
 
+def _byte_tables(longest: int) -> tuple[np.ndarray, np.ndarray]:
+    """The buckets of strings of zero bytes by their length, and by how many bytes follow, what a byte changes in them.
+
+    crc32 is linear but for a term of the length, and BUCKETS a power of two, so a bucket is the xor of its bytes' parts.
+    """
+    zeros = np.array([zlib.crc32(bytes(n)) % BUCKETS for n in range(longest + 1)], np.uint16)
+    parts = [[(zlib.crc32(bytes([b]) + bytes(n)) ^ zlib.crc32(bytes(n + 1))) % BUCKETS for b in range(256)] for n in range(longest)]
+    return zeros, np.array(parts, np.uint16)
+
+
+#: A character has up to four bytes.
+_ZEROS, _PARTS = _byte_tables(4 * max(GRAMS))
+
+
+def subwords_of(words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    """subwords() of many lower-cased words at once: all buckets in one array, and how many each word has."""
+    joined = f"<{'><'.join(words)}>"
+    raw = joined.encode()
+    text = np.frombuffer(raw, np.uint8)
+    chars = np.fromiter(map(len, words), np.int64, len(words)) + 2
+    begin = np.flatnonzero((text & 0xC0) != 0x80) if len(raw) > len(joined) else np.arange(len(raw))
+    begin = np.append(begin, len(raw))
+    first = np.cumsum(chars) - chars
+    edges = begin[np.append(first, len(joined))].tolist()
+    grams = [np.maximum(chars - n + 1, 0) for n in GRAMS]
+    sizes = 1 + np.sum(grams, 0)
+    at = np.cumsum(sizes) - sizes
+    out = np.empty(int(sizes.sum()), np.int64)
+    out[at] = [zlib.crc32(raw[a:b]) % BUCKETS for a, b in zip(edges, edges[1:], strict=False)]
+    at += 1
+    place = np.arange(len(joined)) - np.repeat(first, chars)
+    left = np.repeat(chars, chars) - place
+    for n, count in zip(GRAMS, grams, strict=True):
+        start = np.flatnonzero(left >= n)
+        to = np.repeat(at, count) + place[start]
+        size = begin[start + n] - begin[start]
+        for k in np.unique(size).tolist() if len(raw) > len(joined) else [n]:
+            some = size == k
+            i = begin[start[some]]
+            bucket = np.full(len(i), _ZEROS[k])
+            for j in range(k):
+                bucket ^= _PARTS[k - 1 - j][text[i + j]]
+            out[to[some]] = bucket
+        at += count
+    return out, sizes
+
+
 @dataclass
 class Model:
     """Languages, the folded table of scores for each bucket, the bias, temperature and least accepted score."""
@@ -155,11 +202,9 @@ class Predictor:
         self.sums = np.zeros((room, len(model.languages) + 1))
 
     def _learn(self, new: list[str]) -> None:
-        parts = [subwords(w) for w in new]
-        sizes = np.array([len(p) for p in parts])
-        values = self.model.table[np.array([x for p in parts for x in p])]
+        buckets, sizes = subwords_of(new)
         at = len(self.row)
-        self.sums[at : at + len(new), :-1] = np.add.reduceat(values, np.cumsum(sizes) - sizes)
+        self.sums[at : at + len(new), :-1] = np.add.reduceat(self.model.table[buckets], np.cumsum(sizes) - sizes)
         self.sums[at : at + len(new), -1] = sizes
         self.row.update(zip(new, range(at, at + len(new)), strict=True))
 

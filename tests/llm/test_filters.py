@@ -50,6 +50,24 @@ def test_language_against_the_plain_mean(spark):
     assert [s for *_, s in out] == pytest.approx([s for *_, s in sorted(want)])
 
 
+def test_language_hashes_new_words_together(monkeypatch):
+    """Scores of new words take the buckets of all at once, and these are those of each word by itself."""
+    words = ["a", "hund", "straße", "l’été", "ё", "漢字かな", "😀ok", "é", "<x>", "w" * 300, "\x00z"]
+    want = [language.subwords(w) for w in words]
+    model = language.Model(["x", "y"], np.random.default_rng(0).normal(size=(language.BUCKETS, 2)), np.zeros(2))
+    means = [model.probabilities(model.table[b].mean(0)).max() for b in want]
+
+    def one_by_one(word):
+        raise AssertionError(f"{word} is hashed alone")
+
+    monkeypatch.setattr(language, "subwords", one_by_one)
+    some = language.Predictor(model, room=8)
+    assert [some.predict(w)[1] for w in ("hund", "straße", "漢字かな")] == pytest.approx([means[1], means[2], means[5]])
+    for part in (words, words[:2], words[5:6]):
+        buckets, sizes = language.subwords_of(part)
+        assert [b.tolist() for b in np.split(buckets, np.cumsum(sizes)[:-1])] == [want[words.index(w)] for w in part]
+
+
 def test_language_without_labels(spark):
     docs = spark.createDataFrame([(1, "text", None)], "doc_id long, text string, lang string")
     assert [r["lang_pred"] for r in language.identify(docs).collect()] == ["und"]
