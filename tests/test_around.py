@@ -295,3 +295,17 @@ def test_classes_of_near_duplicates(spark, tmp_path):
     assert sorted(r[1:] for r in rows if r[0] == "member") == [*((0, i, 100) for i in range(30)), *((30, i, 100) for i in range(30, 50)), (50, 50, 100), (50, 51, 100), (52, 52, 100)]
     found = {tuple(r) for r in catalog.queries()["labels_by_near_duplicates"](spark, d).select("module", "n", "toxic", "quality").collect()}
     assert found == {(0, 50, 25, 50), (50, 2, 1, 2), (None, 2, 1, 2), (None, 54, 27, 54)}  # documents without links have no module; the last row is of all
+
+
+def test_ablations_share_their_placement(spark, sf, monkeypatch):
+    """One placement of the input graph for all variants, and the same results as runs by themselves."""
+    from flowcluster.operators import local
+    from flowcluster.plans import distributed, experiments
+
+    settle, laid = local.layout, []
+    monkeypatch.setattr(local, "layout", lambda g, parted: laid.append(g.level) or settle(g, parted))
+    variants = ("default", "one_local_sweep", "records_swap")
+    out = {r["variant"]: r for r in experiments.x12_ablation(spark, sf, variants=variants).collect()}
+    assert laid.count(0) == 1 and list(out) == list(variants)
+    r = distributed.run_distributed(experiments.graph(spark, sf, "blocks"), p=8, **experiments.ABLATIONS["records_swap"])
+    assert (out["records_swap"]["codelength"], out["records_swap"]["sweeps"]) == (pytest.approx(r.codelength, abs=1e-12), r.trace.count())
