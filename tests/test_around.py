@@ -309,3 +309,16 @@ def test_ablations_share_their_placement(spark, sf, monkeypatch):
     assert laid.count(0) == 1 and list(out) == list(variants)
     r = distributed.run_distributed(experiments.graph(spark, sf, "blocks"), p=8, **experiments.ABLATIONS["records_swap"])
     assert (out["records_swap"]["codelength"], out["records_swap"]["sweeps"]) == (pytest.approx(r.codelength, abs=1e-12), r.trace.count())
+
+
+def test_timed_runs_of_the_same_partitions_are_one(monkeypatch):
+    """A graph that calls for 29 partitions is run once for p = 2 and 8; one that calls for 4 is run for both; each is built once."""
+    from flowcluster.plans import experiments
+
+    built, ran, least = [], [], {"many": 29, "few": 4}
+    monkeypatch.setattr(experiments, "graph", lambda spark, d, name: built.append(name) or name)
+    monkeypatch.setattr(experiments, "run_distributed", lambda g, p, timed: ran.append((g, p)) or SimpleNamespace(parts=max(p, least[g])))
+    spark = SimpleNamespace(sparkContext=SimpleNamespace(applicationId="timed"))
+    found = {(n, p): experiments.timed_run(spark, "", n, p) for n in least for p in (2, 8, 40)}
+    assert ran == [("many", 2), ("many", 40), ("few", 2), ("few", 8), ("few", 40)] and built == ["many", "few"]
+    assert found["many", 2] is found["many", 8] and found["few", 8][1].parts == 8
