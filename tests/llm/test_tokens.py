@@ -104,6 +104,37 @@ def test_word_encoder_equals_the_library():
         assert mine.ids(t).tolist() == lib.encode(t or "", add_special_tokens=False).ids, t
 
 
+def test_word_encoder_keeps_no_long_words():
+    path = P.path("word_bpe_49k.json")
+    lib, mine = tokenizers.Tokenizer.from_file(path), token_store.WordEncoder(open(path).read())
+    rng = random.Random(2)
+    for _ in range(100):  # texts without white space, plain and other
+        for letters in ("abcdefgh", "日本語文字列"):
+            t = "".join(rng.choices(letters, k=5000)) + " end"
+            assert mine.ids(t).tolist() == lib.encode(t, add_special_tokens=False).ids
+    assert list(mine.cache) == ["end"]
+    assert mine.ids("end " + "x" * 101 + " end").tolist() == lib.encode("end " + "x" * 101 + " end", add_special_tokens=False).ids
+
+
+def test_word_encoder_cuts_very_long_texts(monkeypatch):
+    path = P.path("word_bpe_49k.json")
+    lib, mine = tokenizers.Tokenizer.from_file(path), token_store.WordEncoder(open(path).read())
+    split, seen = mine.split, []
+    monkeypatch.setattr(mine, "split", lambda t: seen.append(len(t)) or split(t))
+    for t in ("He'll  say: 42\n" * 150_000, "x" * 40 + "\x1c é日 <|endoftext|>\x0b" * 100_000):
+        assert mine.ids(t).tolist() == lib.encode(t, add_special_tokens=False).ids
+    assert len(seen) == 5 and max(seen) < (1 << 20) + 100
+    assert mine.ids("a" * (1 << 20) + "b c").tolist() == lib.encode("a" * (1 << 20) + "b c", add_special_tokens=False).ids
+    assert seen[5:] == [(1 << 20) + 1, 2]
+
+
+def test_portions_are_bounded():
+    every = [np.full(n, n, np.uint32) for n in [1] * 600 + [200_000] * 7 + [1 << 20, 3]]
+    lists = list(token_store.portions(iter(every)))
+    assert [len(x) for x in lists] == [512, 91, 3, 2, 1]
+    assert [len(a) for x in lists for a in x] == [len(a) for a in every] and list(token_store.portions([])) == []
+
+
 @pytest.mark.parametrize("n", [0, 1, 3, 4, 5, 1000])
 def test_variable_length_code(n):
     rng = np.random.default_rng(n)
