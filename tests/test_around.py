@@ -118,6 +118,30 @@ def test_hot_groups_in_blocks(spark):
     assert a == b and len(a) > 400
 
 
+@pytest.mark.parametrize("block, cells", [(8192, 1 << 22), (7, 50), (3, 1)])
+def test_pairs_are_counted_in_blocks(spark, monkeypatch, block, cells):
+    rows = spark.range(400).selectExpr("id % 3 AS k", "if(id % 50 = 9, null, id * id % 41) AS x", "if(id % 70 = 3, null, id % 5) AS h")
+    want = {tuple(r) for r in workloads.pairs_within(rows, ["k", "h"], "x").collect()}
+    monkeypatch.setattr(workloads, "CELLS", cells)
+    monkeypatch.setattr(workloads, "pairs_within", None)
+    found = workloads.pairs_of_blocks(rows, ["k", "h"], "x", block=block)
+    got = [tuple(r) for r in found.collect()]
+    assert set(got) == want and len(got) == len(want) > 200
+    assert "least(" not in plan_of(found)
+
+
+def test_pairs_far_fewer_than_the_matrix_are_joined(spark, monkeypatch):
+    rows = spark.range(200).selectExpr("id div 2 AS k", "id AS x")
+    monkeypatch.setattr(workloads, "_counted", None)
+    assert {tuple(r) for r in workloads.pairs_of_blocks(rows, ["k"], "x").collect()} == {(2 * i, 2 * i + 1, 1) for i in range(100)}
+
+
+def test_links_of_coactive_users_shuffle_no_pairs(spark, tmp_path):
+    from flowcluster import catalog
+
+    assert "least(" not in plan_of(catalog.queries()["links_coactive"](spark, coactive_toy(spark, tmp_path)))
+
+
 def test_sampled_arcs_are_among_the_drawn(spark, sf):
     g = G.build(workloads.geo(spark, sf))
     a, b = (relops.sample_subgraph(g, 0.5, seed=3) for _ in range(2))
