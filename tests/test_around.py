@@ -1,3 +1,4 @@
+import time
 from types import SimpleNamespace
 
 import numpy as np
@@ -248,6 +249,38 @@ def test_streamed_tables_equal_the_memory_sink(spark, tmp_path):
     assert a.columns == b.columns and a.isEmpty()  # all sessions are still open: nothing was put out
 
 
+def test_streamed_links_over_batches(spark, tmp_path, monkeypatch):
+    """A batch for each file: new users meet those of batches before once, and events of an hour that an earlier batch's watermark passed are dropped."""
+    made = "event_id long, user_id long, event_type string, at string"
+    batches = [
+        [(1, 5, "a", "00:10:00"), (2, 3, "a", "00:20:00"), (3, 3, "a", "00:59:59"), (4, 4, "b", "00:00:00"), (5, None, "a", "00:10:00"), (6, 9, None, "00:10:00")],
+        [(7, 1, "a", "00:30:00"), (8, 5, "a", "00:40:00"), (9, 8, "a", "01:00:00"), (10, 7, "b", "00:05:00")],
+        [(11, 9, "a", "00:00:01"), (12, 8, "b", "09:00:00")],
+        [(13, 2, "a", "00:15:00"), (14, 6, "b", "09:30:00"), (15, 2, "a", "09:30:00")],
+        [(16, 12, "a", "00:15:00"), (17, 11, "b", "00:30:00"), (18, 7, "b", "09:30:00")],
+    ]
+    for rows in batches:
+        spark.createDataFrame(rows, made).selectExpr("event_id", "to_timestamp_ntz('2024-01-01 ' || at) AS ts", "user_id", "event_type", "0D AS value", "'' AS props").coalesce(1).write.mode("append").parquet(f"{tmp_path}/e")
+        time.sleep(1.1)
+    for piece in (512, 2):
+        monkeypatch.setattr(stream, "PIECE", piece)
+        groups = stream.to_table(stream.coactive_groups(stream.events(spark, f"{tmp_path}/e", files_per_trigger=1)))
+        found = stream.links_of_groups(groups).selectExpr("hour(hour) AS h", "event_type", "src", "dst")
+        got = sorted(map(tuple, found.collect()))
+        alike = [(0, "a", x, y) for x in (1, 2, 3, 5, 9) for y in (1, 2, 3, 5, 9) if x < y]
+        assert got == sorted(alike + [(0, "b", 4, 7), (9, "b", 6, 7), (9, "b", 6, 8), (9, "b", 7, 8)])
+    whole = stream.to_table(stream.coactive_links(stream.events(spark, f"{tmp_path}/e", files_per_trigger=1)))
+    assert sorted(map(tuple, whole.selectExpr("hour(hour) AS h", "event_type", "src", "dst").collect())) == got
+
+
+def test_streamed_links_are_kept_as_groups(spark, sf):
+    """What a stream of links writes are its groups' users, no row for each pair."""
+    from flowcluster import catalog
+
+    plan = plan_of(catalog.queries()["stream_coactive_links"](spark, sf))
+    assert "Generate" in plan and "users" in plan
+
+
 def test_top_order_does_not_depend_on_the_order_of_rows(spark, tmp_path):
     from flowcluster import catalog
 
