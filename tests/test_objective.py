@@ -1,5 +1,6 @@
 import random
 
+import numpy as np
 import pytest
 from oracle import brute_force, codelength
 from pyspark.sql import functions as F
@@ -192,3 +193,42 @@ def test_bulk_never_raises_the_length_and_keeps_to_components(spark, sf):
     assert trace == sorted(trace, reverse=True)
     both = r.assign.join(components(links), "v").groupBy("module").agg(F.countDistinct("component").alias("n"))
     assert both.where("n > 1").isEmpty()
+
+
+@pytest.mark.parametrize("guarded", [False, True])
+def test_vertices_of_many_arcs_move_as_others_do(monkeypatch, guarded):
+    from flowcluster.operators import kernel
+
+    rng = np.random.default_rng(4)
+    n, m = 300, 9000
+    a = rng.integers(0, n, m)
+    b = np.where(rng.random(m) < 0.7, a // 20 * 20 + rng.integers(0, 20, m), rng.integers(0, n, m)) % n
+    key, w = np.unique(np.minimum(a, b)[a != b] * n + np.maximum(a, b)[a != b], return_counts=True)
+    src, dst, w = np.concatenate([key // n, key % n]), np.concatenate([key % n, key // n]), np.concatenate([w, w])
+    strength = np.bincount(src, w, n).astype(np.int64)
+    order, found = rng.permutation(n).tolist(), []
+    for many in (1 << 30, 1, 60):
+        monkeypatch.setattr(kernel, "MANY", many)
+        held = kernel.Moves(np.arange(n), src, dst, w, strength, strength, np.arange(n), np.arange(n), {v: [s, s, 1] for v, s in enumerate(strength.tolist())}, int(strength.sum()), int(strength.sum()))
+        now = held.sums
+        held.settle(order, (lambda old, new: not (now[old][2] == 1 and now[new][2] == 1) or new < old) if guarded else None)
+        found.append((held.at, held.total_exit, {k: z[:4] for k, z in now.items()}))
+    assert found[0] == found[1] == found[2] and 1 < len(set(found[0][0])) < n
+
+
+@pytest.mark.parametrize("guard", ["none", "singleton_min", "boundary_min"])
+def test_hubs_move_by_all_shares_of_their_arcs(spark, sf, guard):
+    """A hub's shares from several partitions add up; its best move is that of the bulk run's candidates."""
+    from flowcluster.operators import local, moves, partition
+    from flowcluster.plans import distributed
+    from flowcluster.sources import workloads
+
+    g = G.build(workloads.blocks(spark, sf))
+    a = G.from_labels(g, g.vertices.selectExpr("v", "v % 60 AS label"))
+    modules = G.module_stats(g, a)
+    total_exit = modules.agg(F.sum("exit")).first()[0]
+    parted = partition.delegate(g, 4, d_high=11)
+    told = local.cluster(local.layout(g, parted), a, modules, total_exit, g.total, guard=guard, sweeps=0, seed=0, sweep=0, hub_eval="global_sum")
+    found = {tuple(r) for r in distributed.hub_moves(told, total_exit, g.total, guard, 3).collect()}
+    best = moves.best(moves.candidates(g, a, modules, total_exit).join(parted.hubs.select("v"), "v"), guard=guard)
+    assert found == {tuple(r) for r in best.select("v", "module_to").collect()} and len(found) > 20
